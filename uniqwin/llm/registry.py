@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
-from uniqwin.llm import bpe, exact_dedup
+from uniqwin.llm import bpe, exact_dedup, pii, toxicity
 
 
 def queries():
     return {
+        "op1_deobfuscated_pii": pii.op1_deobfuscated_pii,
+        "op5_ordinal_toxicity": toxicity.op5_ordinal_toxicity,
         "op8_content_sort": exact_dedup.op8_content_sort,
         "op9_bpe_queue": bpe.op9_bpe_queue,
     }
