@@ -55,27 +55,29 @@ def merge_word(symbols: list[str], ranks: dict[tuple[str, str], int]) -> list[st
         return symbols
     symbols = symbols[:]
     left, right = list(range(-1, n - 1)), [*range(1, n), -1]
-    queue = [(ranks[pair], i, *pair) for i in range(n - 1) if (pair := (symbols[i], symbols[i + 1])) in ranks]
+    rank_of = ranks.get
+    queue = [(rank, i, pair) for i, pair in enumerate(zip(symbols, symbols[1:], strict=False)) if (rank := rank_of(pair)) is not None]
     heapq.heapify(queue)
     while queue:
-        _, i, a, b = heapq.heappop(queue)
+        _, i, (a, b) = heapq.heappop(queue)
         j = right[i]
         if symbols[i] != a or j < 0 or symbols[j] != b:
             continue  # stale: one of the two was merged meanwhile
-        symbols[i], symbols[j] = a + b, ""
-        right[i] = right[j]
-        if right[j] >= 0:
-            left[right[j]] = i
-        for k in (left[i], i):
-            if k >= 0 and right[k] >= 0 and (rank := ranks.get(pair := (symbols[k], symbols[right[k]]))) is not None:
-                heapq.heappush(queue, (rank, k, *pair))
+        symbols[i], symbols[j] = new, _ = a + b, ""
+        after = right[i] = right[j]
+        if after >= 0:
+            left[after] = i
+            if (rank := rank_of(pair := (new, symbols[after]))) is not None:
+                heapq.heappush(queue, (rank, i, pair))
+        if (before := left[i]) >= 0 and (rank := rank_of(pair := (symbols[before], new))) is not None:
+            heapq.heappush(queue, (rank, before, pair))
     return [s for s in symbols if s]
 
 
 class Bpe:
     """Encoder and decoder for a ``tokenizers`` file of the kind word_bpe_49k.json (white space split, word ends)."""
 
-    def __init__(self, path: str, keep: int = 250_000):
+    def __init__(self, path: str, keep: int = 400_000):
         import regex
 
         with open(path, encoding="utf-8") as f:
@@ -92,20 +94,34 @@ class Bpe:
         pattern = next(p["pattern"]["Regex"] for p in spec["pre_tokenizer"]["pretokenizers"] if p["type"] == "Split")
         self.words = regex.compile(pattern)
         self.spaces = regex.compile(f"[{SPACE}]+")
-        self.seen: dict[str, tuple[bytes, str, int]] = {}
+        self.known: dict[str, tuple[bytes, str, int]] = {}  # words
+        self.seen: dict[str, tuple[bytes, str, int]] = {}  # pieces of several words
         self.keep = keep
 
-    def chunk(self, chunk: str) -> tuple[bytes, str, int]:
-        """Ids, joined strings and number of tokens of a piece without white space."""
-        ids: list[int] = []
-        for word in self.words.findall(chunk):
-            symbols = [self.alphabet[b] for b in word.encode()]
-            symbols[-1] += self.end
-            ids += [self.vocab[s] for s in merge_word(symbols, self.ranks) if s in self.vocab]
+    def word(self, word: str) -> tuple[bytes, str, int]:
+        """Ids, joined strings and number of tokens of one word."""
+        symbols = [self.alphabet[b] for b in word.encode()]
+        symbols[-1] += self.end
+        ids = [self.vocab[s] for s in merge_word(symbols, self.ranks) if s in self.vocab]
         out = struct.pack(f"<{len(ids)}I", *ids), self.decode(ids), len(ids)
-        if len(self.seen) >= self.keep:
-            self.seen.clear()
-        if len(chunk) < 200:
+        if len(word) < 100:
+            if len(self.known) >= self.keep:
+                self.known.clear()
+            self.known[word] = out
+        return out
+
+    def chunk(self, chunk: str) -> tuple[bytes, str, int]:
+        """The same of a piece without white space, which holds one word or more."""
+        if (out := self.known.get(chunk)) is not None:
+            return out
+        words = self.words.findall(chunk)
+        if len(words) == 1:
+            return self.word(words[0])
+        parts = [p for w in words if (p := self.known.get(w) or self.word(w))[2]]
+        out = b"".join([p[0] for p in parts]), " ".join([p[1] for p in parts]), sum([p[2] for p in parts])
+        if len(chunk) < 100:
+            if len(self.seen) >= self.keep // 2:
+                self.seen.clear()
             self.seen[chunk] = out
         return out
 
@@ -116,8 +132,8 @@ class Bpe:
         """The pieces of a text without special tokens."""
         text = unicodedata.normalize("NFC", text).replace("Σ", "σ").lower()  # each character by itself: no final sigma
         odd = any(c in text for c in SEPARATORS)
-        get, chunk = self.seen.get, self.chunk
-        return [get(c) or chunk(c) for c in (self.spaces.split(text) if odd else text.split()) if c]
+        known, get, chunk = self.known.get, self.seen.get, self.chunk
+        return [known(c) or get(c) or chunk(c) for c in (self.spaces.split(text) if odd else text.split()) if c]
 
     def encode(self, text: str) -> tuple[bytes, str, int]:
         """Ids as little-endian unsigned 32-bit integers, decoded text, number of ids."""
