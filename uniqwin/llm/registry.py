@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-from uniqwin.llm import bpe, exact_dedup, pii, style_tree, templates, toxicity
+from uniqwin.llm import bpe, exact_dedup, pii, style_tree, substring_dedup, suffix_dedup, templates, toxicity
 
 
 def queries():
     return {
         "op1_deobfuscated_pii": pii.op1_deobfuscated_pii,
         "op2_site_style_tree": style_tree.op2_site_style_tree,
+        "op3_prefix_free": suffix_dedup.op3_prefix_free,
+        "op4_seed_extend": substring_dedup.op4_seed_extend,
         "op5_ordinal_toxicity": toxicity.op5_ordinal_toxicity,
         "op6_template_decontamination": templates.op6_template_decontamination,
         "op8_content_sort": exact_dedup.op8_content_sort,
