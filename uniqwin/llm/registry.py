@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from uniqwin.llm import bpe, exact_dedup, pii, style_tree, substring_dedup, suffix_dedup, templates, toxicity
+from uniqwin.llm import bpe, exact_dedup, jaccard_join, pii, style_tree, substring_dedup, suffix_dedup, templates, toxicity
 
 
 def queries():
@@ -13,6 +13,7 @@ def queries():
         "op4_seed_extend": substring_dedup.op4_seed_extend,
         "op5_ordinal_toxicity": toxicity.op5_ordinal_toxicity,
         "op6_template_decontamination": templates.op6_template_decontamination,
+        "op7_token_groups": jaccard_join.op7_token_groups,
         "op8_content_sort": exact_dedup.op8_content_sort,
         "op9_bpe_queue": bpe.op9_bpe_queue,
     }
