@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from uniqwin.llm import bpe, exact_dedup, jaccard_join, pii, style_tree, substring_dedup, suffix_dedup, templates, toxicity
+from uniqwin.llm import bpe, exact_dedup, jaccard_join, line_dedup, pii, style_tree, substring_dedup, suffix_dedup, templates, toxicity
 
 
 def queries():
@@ -16,6 +16,7 @@ def queries():
         "op7_token_groups": jaccard_join.op7_token_groups,
         "op8_content_sort": exact_dedup.op8_content_sort,
         "op9_bpe_queue": bpe.op9_bpe_queue,
+        "op10_fuzzy_lines": line_dedup.op10_fuzzy_lines,
     }
 
 
