@@ -77,11 +77,17 @@ def exact_groups(docs: DataFrame) -> DataFrame:
 
 def drop_exact(docs: DataFrame) -> DataFrame:
     """The rows of ``docs``, all columns, without all but one of each group of equal texts."""
-    stays = exact_groups(docs).filter("kept").select(F.col("doc_id").alias("_id"), F.col("text_sha256").alias("_sha"), F.col("n_points").alias("_n"))
+    stays = exact_groups(docs)
+    stays = stays.filter("doc_id = keep_id OR (doc_id IS NULL AND keep_id IS NULL)").groupBy("text_sha256").agg(
+        F.max(F.when(F.col("kept"), F.struct("n_points", "doc_id"))).alias("best"), F.count(F.lit(1)).alias("n_same")
+    )
+    stays = materialise(stays.select(F.col("text_sha256").alias("_sha"), F.col("best.doc_id").alias("_id"), F.col("best.n_points").alias("_n"), "n_same"), "stays")
     text = F.coalesce(F.col("text"), F.lit(""))
-    marked = docs.withColumns({"_sha": F.sha2(normalise(text).cast("binary"), 256), "_n": F.length(text).cast("long"), "_copy": F.monotonically_increasing_id()})
-    found = marked.join(stays.withColumnRenamed("_sha", "_s").withColumnRenamed("_n", "_m"), F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_sha") == F.col("_s")) & (F.col("_n") == F.col("_m")))
-    return found.dropDuplicates(["doc_id", "_sha"]).select(*docs.columns)
+    marked = docs.withColumns({"_sha": F.sha2(normalise(text).cast("binary"), 256), "_points": F.length(text).cast("long")})
+    found = marked.join(stays.drop("n_same").hint("merge"), "_sha").filter(F.col("doc_id").cast("long").eqNullSafe(F.col("_id")) & (F.col("_points") == F.col("_n")))
+    if stays.filter("n_same > 1").limit(1).count():  # one doc_id has equal texts twice
+        found = found.dropDuplicates(["_sha"])
+    return found.select(*docs.columns)
 
 
 def op8_content_sort(spark, sf_dir):

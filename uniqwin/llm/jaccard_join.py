@@ -134,7 +134,7 @@ def composite_tokens(texts: DataFrame, k: int, percent: int) -> DataFrame:
 def links(tokens: list[np.ndarray], side: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
     """Linked pairs (i, j) of sets of different sides, or of all sets where there is one side.
 
-    Sets in order of size; the token-group matrix of subgroups bounds what has to be counted.
+    Similar sets should be neighbours; the token-group matrix of subgroups bounds what has to be counted.
     """
     n = len(tokens)
     size = np.array([len(t) for t in tokens], dtype=np.int64)
@@ -223,9 +223,10 @@ def linked_sets(texts: DataFrame, sets: DataFrame, k: int, percent: int) -> Data
     sketches = materialise(texts.join(wanted.hint("merge"), "doc_id").select("doc_id", "text", "set").mapInArrow(tokens_of, "set long, tokens binary").dropDuplicates(["set"]), "tokens")
 
     def compare(frame: pd.DataFrame) -> pd.DataFrame:
-        order = np.lexsort((frame["set"].to_numpy(), frame["tokens"].map(len).to_numpy()))
+        tokens = [np.frombuffer(t, dtype=rolling.U64) for t in frame["tokens"]]
+        order = np.argsort(np.array([t[0] for t in tokens]), kind="stable")  # near copies mostly share their smallest token
+        tokens = [tokens[i] for i in order]
         keys, side = frame["set"].to_numpy()[order], frame["side"].to_numpy()[order]
-        tokens = [np.frombuffer(t, dtype=rolling.U64) for t in frame["tokens"].to_numpy()[order]]
         label = forest(len(tokens), *links(tokens, side, percent))
         tied = np.flatnonzero(label != np.arange(len(label)))
         return pd.DataFrame({"a": keys[tied], "b": keys[label[tied]]})

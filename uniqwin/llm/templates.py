@@ -172,7 +172,7 @@ SCHEMA = "doc_id long, item_id long, covered_tokens long, item_tokens long, verb
 
 def template_matches(docs: DataFrame, benchmark: DataFrame, cover: int = COVER, block: int = BLOCK) -> DataFrame:
     """(doc_id, item_id, covered_tokens, item_tokens, verbatim) of every contaminated document and item."""
-    items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).distinct()
+    items = benchmark_items(benchmark)
     rows = doc_texts(docs)
 
     def side(index: Index) -> DataFrame:
@@ -186,25 +186,49 @@ def template_matches(docs: DataFrame, benchmark: DataFrame, cover: int = COVER,
 
         return rows.mapInArrow(run, SCHEMA)
 
-    out, held, size = None, [], 0
+    parts = [side(Index(held)) for held in blocks(items, block)] or [side(Index([]))]
+    out = parts[0]
+    for part in parts[1:]:
+        out = out.unionByName(part)
+    return out
 
-    def add() -> None:
-        nonlocal out, held, size
-        part = side(Index(held))
-        out, held, size = part if out is None else out.unionByName(part), [], 0
 
-    for item in items.orderBy("item_id", "text").toLocalIterator():  # one block at a time on the driver
+def blocks(items: DataFrame, block: int) -> Iterator[list[tuple[int, str]]]:
+    """The items in lists of at most about ``block`` windows; the driver holds one list at a time."""
+    held, size = [], 0
+    for item in items.orderBy("item_id", "text").toLocalIterator():
         held.append((item["item_id"], item["text"]))
         size += 1 + len(item["text"]) // 2
         if size >= block:
-            add()
-    if held or out is None:
-        add()
-    return out
+            yield held
+            held, size = [], 0
+    if held:
+        yield held
+
+
+def benchmark_items(benchmark: DataFrame) -> DataFrame:
+    return benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).distinct()
 
 
-def contaminated_ids(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    return template_matches(docs, benchmark).select("doc_id").distinct()
+def drop_contaminated(docs: DataFrame, benchmark: DataFrame, cover: int = COVER, block: int = BLOCK) -> DataFrame:
+    """The rows of ``docs``, all columns, that hold no benchmark item; one narrow pass per block of items."""
+    place = docs.columns.index("text")
+
+    def side(docs: DataFrame, index: Index) -> DataFrame:
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                keep = np.ones(batch.num_rows, dtype=bool)
+                for at, buf, offsets in rolling.slices(batch.column(place)):
+                    for row, _, covered, size, _ in index.matches(buf, offsets):
+                        if covered >= min(cover, size):
+                            keep[at + row] = False
+                yield batch.filter(pa.array(keep))
+
+        return docs.mapInArrow(run, docs.schema)
+
+    for held in blocks(benchmark_items(benchmark), block):
+        docs = side(docs, Index(held))
+    return docs
 
 
 def op6_template_decontamination(spark, sf_dir):

@@ -203,6 +203,18 @@ def grade(docs: DataFrame, model: Ordinal) -> DataFrame:
     return doc_texts(docs).mapInArrow(run, "doc_id long, expected_severity double, severity long, p_toxic double, toxic boolean")
 
 
+def drop_toxic(docs: DataFrame, model: Ordinal) -> DataFrame:
+    """The rows of ``docs``, all columns, that the model doesn't reject; no shuffle."""
+    place = docs.columns.index("text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            toxic = [model.at_least(model.score(buf, offsets))[:, 0] >= 0.5 for _, buf, offsets in rolling.slices(batch.column(place))]
+            yield batch.filter(pa.array(~np.concatenate(toxic))) if toxic else batch
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def op5_ordinal_toxicity(spark, sf_dir):
     """Severity of every document, and whether it is rejected."""
     docs = table(spark, sf_dir, "documents")
