@@ -274,4 +274,4 @@ def find_occurrences(seqs: DataFrame, patterns: list[str]) -> DataFrame:
     """(seq_id, pattern, pos): every start of every pattern; a fixed short list of patterns."""
     text = seqs.select("seq_id", "text", F.explode(F.array(*map(F.lit, patterns))).alias("pattern")).filter("pattern <> '' AND contains(text, pattern)")
     starts = F.filter(F.sequence(F.lit(1), F.length("text") - F.length("pattern") + 1), lambda p: F.col("text").substr(p, F.length("pattern")) == F.col("pattern"))
-    return text.select("seq_id", "pattern", F.explode(starts).cast("long").alias("pos"))
+    return text.select("seq_id", "pattern", F.explode(starts).alias("pos")).withColumn("pos", F.col("pos").cast("long"))
