@@ -14,7 +14,7 @@ LONGEST = 2_000
 
 def all_windows(seqs: DataFrame) -> DataFrame:
     """(seq_id, start, len, content, n): every window with the number of its occurrences."""
-    guarded = seqs.select("seq_id", F.when(F.length("text") <= LONGEST, F.col("text")).otherwise(F.raise_error(F.lit(f"the native engine takes sequences of up to {LONGEST} symbols"))).alias("text")).filter("text <> ''")
+    guarded = seqs.select("seq_id", F.when(F.coalesce(F.length("text"), F.lit(0)) <= LONGEST, F.col("text")).otherwise(F.raise_error(F.lit(f"the native engine takes sequences of up to {LONGEST} symbols"))).alias("text")).filter("text <> ''")
     starts = guarded.select("seq_id", "text", F.explode(F.sequence(F.lit(1), F.length("text"))).alias("start"))
     windows = starts.select("seq_id", "start", F.explode(F.sequence(F.lit(1), F.length("text") - F.col("start") + 1)).alias("len"), "text")
     content = windows.select("seq_id", F.col("start").cast("long").alias("start"), F.col("len").cast("long").alias("len"), F.col("text").substr(F.col("start"), F.col("len")).alias("content"))
