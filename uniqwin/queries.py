@@ -10,6 +10,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
+from uniqwin import relational, sql
 from uniqwin.operators import apps, encode, native, stats
 from uniqwin.operators import windows as W
 from uniqwin.plans import distributed
@@ -232,9 +233,13 @@ QUERIES = {
 }
 
 
+QUERIES["kernels_sql_events"] = (lambda s, d: sql.lateral_kernels(EV(s, d)), enumerated(EVENTS) + "SELECT seq_id, start, stop FROM ker")
+QUERIES |= relational.QUERIES
+
+
 def queries():
     return {k: q for k, (q, _) in QUERIES.items()}
 
 
 def oracle_sql():
-    return {k: sql for k, (_, sql) in QUERIES.items() if sql}
+    return {k: text for k, (_, text) in QUERIES.items() if text}
