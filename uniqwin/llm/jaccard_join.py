@@ -5,12 +5,12 @@ keeps the union of its members' tokens, and only (query, group) pairs whose over
 threshold are opened and compared in full. It works on two levels:
 
 * Over the corpus, the matrix holds composite tokens. Two sets of Jaccard similarity t differ in
-  at most (1 - t) / (1 + t) * (|x| + |y|) tokens, so if the tokens are dealt by hash to one part
-  more than that, some part is equal in both. A part's content, hashed, is a composite token: linked
-  sets have one in common, unlike sets practically never do. The number of parts
-  depends on size, so a set deals its tokens for its own class of sizes and for the
-  class below. Sets that share composite tokens, directly or through others, form a group; no
-  link can leave a group.
+  at most (1 - t) / (1 + t) * (|x| + |y|) tokens, so if the tokens are dealt by hash to about as many
+  parts, many parts are equal in both (see ``dealing``: a linked pair lacks one with a chance of
+  e**-21). A part's content, hashed, is a composite token; parts of very few tokens are left out, as
+  unlike sets could have them in common. The number of parts depends on size, so a set
+  deals its tokens for its own class of sizes and for the class below. Sets that share
+  composite tokens, directly or through others, form a group, which no link leaves.
 * Inside a group, members are put into blocks of bounded numbers of sets and tokens. Within
   a pair of blocks, subgroups of 64 neighbours have their unions as rows of the matrix; the overlap
   of a query with a union bounds its overlap with every member, and only members of qualifying
@@ -25,10 +25,11 @@ included; repeated rows are linked as equal sets. A text of fewer words than a s
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -36,10 +37,10 @@ from pyspark.sql import functions as F
 from uniqwin.llm import rolling
 from uniqwin.llm.common import doc_texts, materialise, table
 from uniqwin.llm.components import components
+from uniqwin.llm.groups import grouped_links
 
 #: A link needs 100 * intersection >= PERCENT * union.
 PERCENT, SHINGLE = 90, 3
-BLOCK_SETS, BLOCK_TOKENS, SUBGROUP, COLUMNS = 2048, 400_000, 64, 2048
 
 
 def shingles(buf: np.ndarray, offsets: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -68,11 +69,41 @@ def size_classes(percent: int, most: int) -> np.ndarray:
     return np.array([*bounds, bounds[-1] * 100 // percent + 1], dtype=np.int64)
 
 
-def parts_of(percent: int, bounds: np.ndarray) -> np.ndarray:
-    """Parts for each class as the smaller set's: one more than the largest difference of a linked pair."""
-    smaller = bounds[1:] - 1
-    both = smaller + smaller * 100 // percent
-    return both * (100 - percent) // (100 + percent) + 1
+#: Expected number of equal large parts of a pair just at the threshold: e**-21 is the chance that it has none.
+SURE = 21.0
+
+
+@lru_cache(maxsize=64)
+def dealing(percent: int, classes: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(parts, repeats, least): into how many parts a set deals its tokens, how many times, and from which size a part counts.
+
+    For a class as the smaller set's. A linked pair differs in at most ``most`` tokens, so of p parts
+    about p * exp(-most / p) are equal, and those of at least ``least`` tokens count. The
+    fewest parts are taken with which SURE of them can be expected; where no number of parts gives that,
+    the dealing is repeated.
+    """
+    bounds = size_classes(percent, 1)
+    while len(bounds) <= classes:
+        bounds = np.append(bounds, bounds[-1] * 100 // percent + 1)
+    out = []
+    for smaller in bounds[1 : classes + 1] - 1:
+        both = smaller + smaller * 100 // percent
+        most = both * (100 - percent) // (100 + percent)
+        p = np.arange(1, max(2, int(1.3 * most)) + 2)
+        mean = (both - most) / 2 / p
+        equal = p * np.exp(-most / p)
+        best = None
+        for least in (3, 2, 1):
+            few = np.exp(-mean) * sum(mean**i / math.factorial(i) for i in range(least))
+            good = equal * (1 - few)
+            repeats = np.ceil((SURE if smaller > 40 else 1.5 * SURE) / np.maximum(good, 1e-9))
+            i = int(np.argmin(repeats * p))
+            cost = repeats[i] * p[i]
+            if best is None or cost < 0.8 * best[0]:
+                best = (cost, p[i], repeats[i], least)
+        out.append(best[1:])
+    parts, repeats, least = (np.array(x, dtype=np.int64) for x in zip(*out, strict=True))
+    return parts, repeats, least
 
 
 def set_digests(owner: np.ndarray, token: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -109,104 +140,39 @@ def composite_tokens(texts: DataFrame, k: int, percent: int) -> DataFrame:
                 owner, token = shingles(buf, offsets, k)
                 size, key, _ = set_digests(owner, token, n)
                 bounds = size_classes(percent, int(size.max(initial=0)))
-                parts = parts_of(percent, bounds)
+                parts, repeats, least = dealing(percent, len(bounds) - 1)
                 own = np.searchsorted(bounds, size, side="right") - 1
                 first = np.zeros(n, dtype=bool)
                 first[np.unique(key, return_index=True)[1]] = True
                 for shift in (0, 1):
                     kind = own - shift
                     use = first & (kind >= 0)
-                    count = np.where(use, parts[np.maximum(kind, 0)], 0)
-                    base = np.append(0, np.cumsum(count))
-                    inside = use[owner]
-                    who, what = owner[inside], token[inside]
-                    place = base[who] + ((what >> rolling.U64(20)) % count[who].astype(rolling.U64)).astype(np.int64)
-                    total = np.zeros(base[-1], dtype=rolling.U64)
-                    np.add.at(total, place, rolling.mix(what))
-                    row = np.repeat(np.arange(n), count)
-                    number = np.arange(base[-1]) - base[row]
-                    total = rolling.mix(total ^ rolling.mix((kind[row].astype(rolling.U64) << rolling.U64(32)) + number.astype(rolling.U64)))
-                    yield pa.RecordBatch.from_arrays([pa.array(rolling.signed(total)), pa.array(rolling.signed(key[row]))], ["part", "set"])
+                    times = np.where(use, repeats[np.maximum(kind, 0)], 0)
+                    for again in range(int(times.max(initial=0))):
+                        count = np.where(times > again, parts[np.maximum(kind, 0)], 0)
+                        base = np.append(0, np.cumsum(count))
+                        inside = count[owner] > 0
+                        who, what = owner[inside], token[inside]
+                        dealt = rolling.mix(what ^ rolling.U64(again)) if again else what
+                        place = base[who] + (((dealt >> rolling.U64(32)) * count[who].astype(rolling.U64)) >> rolling.U64(32)).astype(np.int64)
+                        total = np.zeros(base[-1], dtype=rolling.U64)
+                        np.add.at(total, place, rolling.mix(what))
+                        row = np.repeat(np.arange(n), count)
+                        full = np.flatnonzero(np.bincount(place, minlength=base[-1]) >= least[kind[row]])
+                        row, number, total = row[full], full - base[row[full]], total[full]
+                        name = ((kind[row] * 64 + again).astype(rolling.U64) << rolling.U64(32)) + number.astype(rolling.U64)
+                        yield pa.RecordBatch.from_arrays([pa.array(rolling.signed(rolling.mix(total ^ rolling.mix(name)))), pa.array(rolling.signed(key[row]))], ["part", "set"])
 
     return texts.mapInArrow(run, "part long, set long")
 
 
-def links(tokens: list[np.ndarray], side: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
-    """Linked pairs (i, j) of sets of different sides, or of all sets where there is one side.
-
-    Similar sets should be neighbours; the token-group matrix of subgroups bounds what has to be counted.
-    """
-    n = len(tokens)
-    size = np.array([len(t) for t in tokens], dtype=np.int64)
-    row = np.repeat(np.arange(n), size)
-    names, column = np.unique(np.concatenate(tokens), return_inverse=True) if n else (np.zeros(0), np.zeros(0, dtype=np.int64))
-    shared = np.bincount(column, minlength=len(names)) > 1
-    renamed = np.cumsum(shared) - 1
-    keep = shared[column]
-    row, column = row[keep], renamed[column[keep]]
-    order = np.argsort(column, kind="stable")
-    row, column = row[order], column[order]
-    cuts = np.searchsorted(column, np.arange(0, int(shared.sum()) + COLUMNS, COLUMNS))
-    groups = [np.arange(a, min(a + SUBGROUP, n)) for a in range(0, n, SUBGROUP)]
-
-    def dense(c: int) -> np.ndarray:
-        m = np.zeros((n, COLUMNS), dtype=np.float32)
-        m[row[cuts[c] : cuts[c + 1]], column[cuts[c] : cuts[c + 1]] - c * COLUMNS] = 1
-        return m
-
-    bound = np.zeros((n, len(groups)), dtype=np.float32)
-    for c in range(len(cuts) - 1):
-        m = dense(c)
-        bound += m @ np.stack([m[g].max(axis=0) for g in groups]).T
-    # overlap >= percent% of the union, which is no smaller than the query and than any member
-    least = np.maximum(size[:, None], np.array([size[g].min() for g in groups])[None, :])
-    opened = 100 * bound.astype(np.int64) >= percent * least
-    common = np.zeros((n, n), dtype=np.float32)
-    queries = [np.flatnonzero(opened[:, k] & (np.arange(n) <= g[-1])) for k, g in enumerate(groups)]
-    for c in range(len(cuts) - 1):
-        m = dense(c)
-        for q, g in zip(queries, groups, strict=True):
-            if len(q):
-                common[q[:, None], g[None, :]] += m[q] @ m[g].T
-    i, j = np.nonzero(np.triu(common, 1))
-    both = common[i, j].astype(np.int64)
-    linked = 100 * both >= percent * (size[i] + size[j] - both)
-    i, j = i[linked], j[linked]
-    if len(np.unique(side)) > 1:
-        across = side[i] != side[j]
-        i, j = i[across], j[across]
-    return i, j
-
-
-def forest(n: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
-    """Smallest member of each node's component."""
-    label = np.arange(n)
-    while True:
-        low = np.minimum(label[i], label[j])
-        new = label.copy()
-        np.minimum.at(new, i, low)
-        np.minimum.at(new, j, low)
-        new = new[new]
-        if np.array_equal(new, label):
-            return label
-        label = new
-
-
 def linked_sets(texts: DataFrame, sets: DataFrame, k: int, percent: int) -> DataFrame:
     """(set, component): components of linked sets of more than one member."""
     part = Window.partitionBy("part")
     edges = composite_tokens(texts, k, percent).select(F.col("set").alias("a"), F.min("set").over(part).alias("b")).filter("a <> b").distinct()
-    groups = materialise(components(edges), "groups")
+    groups = materialise(components(materialise(edges, "candidates", free=True)), "groups")
     members = sets.filter("n_shingles > 0").groupBy("set").agg(F.min("doc_id").alias("doc_id"), F.max("n_shingles").alias("n")).join(groups.withColumnRenamed("node", "set"), "set")
-    along = Window.partitionBy("component").orderBy("n", "set").rowsBetween(Window.unboundedPreceding, 0)
-    block = (F.floor(F.sum("n").over(along) / BLOCK_TOKENS) + F.floor((F.row_number().over(Window.partitionBy("component").orderBy("n", "set")) - 1) / BLOCK_SETS)).cast("long")
-    placed = materialise(members.withColumn("block", block), "members")
-    blocks = placed.groupBy("component", "block").agg(F.min("n").alias("low"), F.max("n").alias("high"))
-    other = blocks.select("component", F.col("block").alias("block2"), F.col("low").alias("low2"))
-    pairs = blocks.join(other, "component").filter((F.col("block") <= F.col("block2")) & (100 * F.col("high") >= percent * F.col("low2"))).select("component", "block", "block2")
-    roles = pairs.select("component", "block", "block2", F.explode(F.array_distinct(F.array("block", "block2"))).alias("side"))
-    roles = roles.join(placed.select("component", F.col("block").alias("side"), "set"), ["component", "side"])
-
+    placed = materialise(members, "members")
     wanted = placed.select("doc_id", "set")
 
     def tokens_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -220,19 +186,13 @@ def linked_sets(texts: DataFrame, sets: DataFrame, k: int, percent: int) -> Data
                 right = np.flatnonzero(rolling.signed(key) == want[at : at + n])
                 yield pa.RecordBatch.from_arrays([pa.array(want[at + right]), pa.array([token[cut[r] : cut[r + 1]].tobytes() for r in right], pa.binary())], ["set", "tokens"])
 
-    sketches = materialise(texts.join(wanted.hint("merge"), "doc_id").select("doc_id", "text", "set").mapInArrow(tokens_of, "set long, tokens binary").dropDuplicates(["set"]), "tokens")
+    sketches = materialise(texts.join(wanted.hint("merge"), "doc_id").select("doc_id", "text", "set").mapInArrow(tokens_of, "set long, tokens binary").dropDuplicates(["set"]), "tokens", free=True)
 
-    def compare(frame: pd.DataFrame) -> pd.DataFrame:
-        tokens = [np.frombuffer(t, dtype=rolling.U64) for t in frame["tokens"]]
-        order = np.argsort(np.array([t[0] for t in tokens]), kind="stable")  # near copies mostly share their smallest token
-        tokens = [tokens[i] for i in order]
-        keys, side = frame["set"].to_numpy()[order], frame["side"].to_numpy()[order]
-        label = forest(len(tokens), *links(tokens, side, percent))
-        tied = np.flatnonzero(label != np.arange(len(label)))
-        return pd.DataFrame({"a": keys[tied], "b": keys[label[tied]]})
+    def decode(cells: list[bytes]) -> list[np.ndarray]:
+        return [np.frombuffer(c, dtype=rolling.U64) for c in cells]
 
-    found = roles.join(sketches.hint("merge"), "set").groupBy("component", "block", "block2").applyInPandas(compare, "a long, b long")
-    return components(found).select(F.col("node").alias("set"), "component")
+    found = grouped_links(placed.select("component", F.col("set").alias("id"), "n"), sketches.select(F.col("set").alias("id"), F.col("tokens").alias("data")), decode, percent)
+    return components(materialise(found, "links", free=True)).select(F.col("node").alias("set"), "component")
 
 
 def jaccard_components(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
