@@ -12,9 +12,9 @@ from pyspark.sql import functions as F
 
 _FALLBACK: dict[str, str] = {}
 
-#: Rows up to which a side may be broadcast; at the few tens of bytes a row of
-#: the tables below this is a bound of a few megabytes. Beyond it both sides shuffle.
-BROADCAST_ROWS = 200_000
+#: Rows up to which a side may be broadcast; its rows here are a few tens of bytes, so this
+#: is a bound of some tens of megabytes. Beyond it both sides shuffle.
+BROADCAST_ROWS = 600_000
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -15,7 +15,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-BLOCK_SETS, BLOCK_TOKENS, SUBGROUP, COLUMNS = 1024, 400_000, 64, 2048
+BLOCK_SETS, BLOCK_TOKENS, SUBGROUP, COLUMNS, FEW, SHARE_SETS = 1024, 400_000, 64, 2048, 24, 500
 
 
 def links(tokens: list[np.ndarray], side: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
@@ -81,29 +81,56 @@ def forest(n: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
         label = new
 
 
+def few_links(tokens: list[np.ndarray], percent: int) -> np.ndarray:
+    """Smallest member of each set's component, for a handful of sets: pair by pair, but for pairs that are connected already."""
+    label = np.arange(len(tokens))
+    for j in range(1, len(tokens)):
+        for i in range(j):
+            x, y = tokens[i], tokens[j]
+            if label[i] != label[j] and 100 * min(len(x), len(y)) >= percent * max(len(x), len(y)):
+                both = len(np.intersect1d(x, y, assume_unique=True))
+                if 100 * both >= percent * (len(x) + len(y) - both):
+                    low, high = sorted((label[i], label[j]))
+                    label[label == high] = low
+    return label
+
+
 def grouped_links(members: DataFrame, data: DataFrame, decode: Callable[[list[bytes]], list[np.ndarray]], percent: int) -> DataFrame:
     """(a, b): links that connect all linked members of each group.
 
     ``members``: (component, id, n) with the exact set size n; ``data``: (id, data), from which
-    ``decode`` makes the sorted distinct tokens.
+    ``decode`` makes the sorted distinct tokens. Groups of up to ``FEW`` members share tasks;
+    larger ones have tasks of their own, one per pair of blocks.
     """
     order = Window.partitionBy("component").orderBy("n", "id")
     along = order.rowsBetween(Window.unboundedPreceding, 0)
     block = (F.floor(F.sum("n").over(along) / BLOCK_TOKENS) + F.floor((F.row_number().over(order) - 1) / BLOCK_SETS)).cast("long")
-    placed = members.select("component", "id", "n", block.alias("block"))
-    blocks = placed.groupBy("component", "block").agg(F.min("n").alias("low"), F.max("n").alias("high"))
+    placed = members.select("component", "id", "n", block.alias("block"), F.count(F.lit(1)).over(Window.partitionBy("component")).alias("size"), F.max("n").over(Window.partitionBy("component")).alias("most"))
+    placed = placed.withColumn("few", (F.col("size") <= FEW) & (F.col("size") * F.col("most") <= BLOCK_TOKENS))
+    large = placed.filter("NOT few")
+    blocks = large.groupBy("component", "block").agg(F.min("n").alias("low"), F.max("n").alias("high"))
     other = blocks.select("component", F.col("block").alias("block2"), F.col("low").alias("low2"))
     pairs = blocks.join(other, "component").filter((F.col("block") <= F.col("block2")) & (100 * F.col("high") >= percent * F.col("low2"))).select("component", "block", "block2")
     roles = pairs.select("component", "block", "block2", F.explode(F.array_distinct(F.array("block", "block2"))).alias("side"))
-    roles = roles.join(placed.select("component", F.col("block").alias("side"), "id"), ["component", "side"])
+    roles = roles.join(large.select("component", F.col("block").alias("side"), "id"), ["component", "side"]).select("component", "block", "block2", "side", "id", F.lit(-1).cast("long").alias("share"))
+    shares = max(16, members.count() // SHARE_SETS)
+    shared = placed.filter("few").select("component", F.lit(0).cast("long").alias("block"), F.lit(0).cast("long").alias("block2"), F.lit(0).cast("long").alias("side"), "id", F.pmod(F.xxhash64("component"), F.lit(shares)).alias("share"))
+    task = F.when(F.col("share") < 0, F.col("component")).otherwise(F.lit(0))
 
     def compare(frame: pd.DataFrame) -> pd.DataFrame:
-        tokens = decode(list(frame["data"]))
-        order = np.argsort(np.array([t[0] for t in tokens]), kind="stable")  # near copies mostly share their smallest token
-        tokens = [tokens[i] for i in order]
-        keys, side = frame["id"].to_numpy()[order], frame["side"].to_numpy()[order]
-        label = forest(len(tokens), *links(tokens, side, percent))
-        tied = np.flatnonzero(label != np.arange(len(label)))
-        return pd.DataFrame({"a": keys[tied], "b": keys[label[tied]]})
-
-    return roles.join(data.hint("merge"), "id").groupBy("component", "block", "block2").applyInPandas(compare, "a long, b long")
+        out = []
+        for _, own in frame.groupby("component", sort=False):
+            tokens = decode(list(own["data"]))
+            keys, side = own["id"].to_numpy(), own["side"].to_numpy()
+            if own["share"].iat[0] >= 0:
+                label = few_links(tokens, percent)
+            else:
+                near = np.argsort(np.array([t[0] for t in tokens]), kind="stable")  # near copies mostly share their smallest token
+                tokens, keys, side = [tokens[i] for i in near], keys[near], side[near]
+                label = forest(len(tokens), *links(tokens, side, percent))
+            tied = np.flatnonzero(label != np.arange(len(label)))
+            out.append((keys[tied], keys[label[tied]]))
+        return pd.DataFrame({"a": np.concatenate([a for a, _ in out]), "b": np.concatenate([b for _, b in out])})
+
+    rows = roles.unionByName(shared).join(data.hint("merge"), "id").withColumn("task", task)
+    return rows.groupBy("share", "task", "block", "block2").applyInPandas(compare, "a long, b long")
