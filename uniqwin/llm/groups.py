@@ -88,7 +88,8 @@ def few_links(tokens: list[np.ndarray], percent: int) -> np.ndarray:
         for i in range(j):
             x, y = tokens[i], tokens[j]
             if label[i] != label[j] and 100 * min(len(x), len(y)) >= percent * max(len(x), len(y)):
-                both = len(np.intersect1d(x, y, assume_unique=True))
+                at = np.searchsorted(x, y)
+                both = int((x[np.minimum(at, len(x) - 1)] == y).sum())
                 if 100 * both >= percent * (len(x) + len(y) - both):
                     low, high = sorted((label[i], label[j]))
                     label[label == high] = low
@@ -118,19 +119,21 @@ def grouped_links(members: DataFrame, data: DataFrame, decode: Callable[[list[by
     task = F.when(F.col("share") < 0, F.col("component")).otherwise(F.lit(0))
 
     def compare(frame: pd.DataFrame) -> pd.DataFrame:
+        order = np.argsort(frame["component"].to_numpy(), kind="stable")
+        component, keys, side = (frame[c].to_numpy()[order] for c in ("component", "id", "side"))
+        tokens = decode(list(frame["data"].to_numpy()[order]))
+        cuts = np.flatnonzero(np.append(True, component[1:] != component[:-1]))
         out = []
-        for _, own in frame.groupby("component", sort=False):
-            tokens = decode(list(own["data"]))
-            keys, side = own["id"].to_numpy(), own["side"].to_numpy()
-            if own["share"].iat[0] >= 0:
-                label = few_links(tokens, percent)
+        for a, b in zip(cuts, np.append(cuts[1:], len(component)), strict=True):
+            if frame["share"].iat[0] >= 0:
+                label = few_links(tokens[a:b], percent)
+                at = np.arange(a, b)
             else:
-                near = np.argsort(np.array([t[0] for t in tokens]), kind="stable")  # near copies mostly share their smallest token
-                tokens, keys, side = [tokens[i] for i in near], keys[near], side[near]
-                label = forest(len(tokens), *links(tokens, side, percent))
+                at = a + np.argsort(np.array([t[0] for t in tokens[a:b]]), kind="stable")  # near copies mostly share their smallest token
+                label = forest(b - a, *links([tokens[i] for i in at], side[at], percent))
             tied = np.flatnonzero(label != np.arange(len(label)))
-            out.append((keys[tied], keys[label[tied]]))
-        return pd.DataFrame({"a": np.concatenate([a for a, _ in out]), "b": np.concatenate([b for _, b in out])})
+            out.append((keys[at[tied]], keys[at[label[tied]]]))
+        return pd.DataFrame({"a": np.concatenate([x for x, _ in out]), "b": np.concatenate([y for _, y in out])})
 
     rows = roles.unionByName(shared).join(data.hint("merge"), "id").withColumn("task", task)
     return rows.groupBy("share", "task", "block", "block2").applyInPandas(compare, "a long, b long")
