@@ -1,8 +1,8 @@
 """Longest matches and what follows from them, for whole batches at once.
 
 The longest match of a position is the length of the longest string that starts there and
-occurs more than ``max_occ`` times in its sequence. Suffixes are ranked by doubling: at level h
-those that agree in 2**h symbols share a rank, and only they are sorted again. The ranks
+occurs more than ``max_occ`` times in its sequence. Suffixes are ranked by up to eight symbols
+packed in one key, then by doubling: those that agree share a rank, and only they are sorted again. The ranks
 of all levels are kept, so that the common prefix of two neighbours in the final order is found by
 descending the levels. All sequences of a batch are ranked together, apart by their row.
 """
@@ -14,55 +14,91 @@ import numpy as np
 from uniqwin.functions.sequences import Batch
 
 
-def _regroup(rank: np.ndarray, at: np.ndarray, second: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Positions ``at``, which share ranks, in order of (rank, second), and their new ranks: the place of the first of their equals."""
-    order = np.lexsort((second, rank[at]))
-    at, second = at[order], second[order]
+def _regroup(rank: np.ndarray, at: np.ndarray, second: np.ndarray, limit: int) -> tuple[np.ndarray, np.ndarray]:
+    """Positions ``at``, which share ranks, in order of (rank, second), and their new ranks: the place of the first of their equals.
+
+    ``second`` is at least -1 and below ``limit``; the two fit one 64-bit key.
+    """
+    key = rank[at] * (limit + 1) + (second + 1)
+    order = np.argsort(key)
+    at, key = at[order], key[order]
     old = rank[at]
     place = np.arange(len(at))
     head = np.ones(len(at), dtype=bool)
     head[1:] = old[1:] != old[:-1]
-    split = head.copy()
-    split[1:] |= second[1:] != second[:-1]
+    split = np.ones(len(at), dtype=bool)
+    split[1:] = key[1:] != key[:-1]
     first_old = np.maximum.accumulate(np.where(head, place, 0))
     first_new = np.maximum.accumulate(np.where(split, place, 0))
     return at, old + first_new - first_old
 
 
-def suffix_ranks(batch: Batch) -> tuple[np.ndarray, list[np.ndarray]]:
-    """Positions in order of (row, suffix), and the ranks of each level: level h tells apart by 2**h symbols."""
+def _packed(batch: Batch) -> tuple[np.ndarray, int, int]:
+    """Keys of the next ``size`` symbols of every position, ``bits`` each, 0 beyond the end of the row; size is a power of two."""
+    _, code = np.unique(batch.codes, return_inverse=True)
+    code = code.astype(np.int64) + 1
+    bits = int(code.max()).bit_length()
+    room = 62 - len(batch.offsets).bit_length()
+    size = 8
+    while size > 1 and size * bits > room:
+        size //= 2
+    key, n, left = code.copy(), batch.n, batch.ends - np.arange(batch.n)
+    have = 1
+    while have < size:
+        shifted = np.zeros(n, dtype=np.int64)
+        shifted[: max(n - have, 0)] = key[have:]
+        shifted[left <= have] = 0
+        key = (key << (bits * have)) | shifted
+        have *= 2
+    return key, size, bits
+
+
+def suffix_ranks(batch: Batch) -> tuple[np.ndarray, list[np.ndarray], tuple[np.ndarray, int, int]]:
+    """Positions in order of (row, suffix), the ranks of each level (level h tells apart by size * 2**h symbols), and the packed keys."""
     n, ends = batch.n, batch.ends
-    everything = np.arange(n)
-    rank = np.searchsorted(batch.rows, batch.rows, side="left").astype(np.int64)  # rows are in order: the row's first place
-    at, new = _regroup(rank, everything, batch.codes)
-    rank = rank.copy()
-    rank[at] = new
-    levels, step = [rank], 1
+    packed, size, bits = _packed(batch)
+    # rows are in order, so the row's number sorts like its first place
+    order = np.argsort((batch.rows << (size * bits)) | packed)
+    split = np.ones(n, dtype=bool)
+    split[1:] = (packed[order][1:] != packed[order][:-1]) | (batch.rows[order][1:] != batch.rows[order][:-1])
+    rank = np.empty(n, dtype=np.int64)
+    rank[order] = np.maximum.accumulate(np.where(split, np.arange(n), 0))
+    levels, step = [rank], size
+    at = np.arange(n)
     while True:
-        count = np.bincount(rank, minlength=n)
-        at = np.flatnonzero(count[rank] > 1)
+        count = np.bincount(rank[at], minlength=n) if len(at) < n else np.bincount(rank, minlength=n)
+        at = at[count[rank[at]] > 1]
         if not len(at):
             break
         after = at + step
         second = np.where(after < ends[at], rank[np.minimum(after, n - 1)], -1)
-        at, new = _regroup(rank, at, second)
+        at, new = _regroup(rank, at, second, n)
         rank = rank.copy()
         rank[at] = new
         levels.append(rank)
         step *= 2
-    return np.argsort(rank), levels
+    place = np.empty(n, dtype=np.int64)
+    place[rank] = np.arange(n)
+    return place, levels, (packed, size, bits)
 
 
-def neighbour_prefixes(batch: Batch, order: np.ndarray, levels: list[np.ndarray]) -> np.ndarray:
+def neighbour_prefixes(batch: Batch, order: np.ndarray, levels: list[np.ndarray], keys: tuple[np.ndarray, int, int]) -> np.ndarray:
     """Common prefix of each suffix in ``order`` with the one before it; 0 for the first and between rows."""
-    i, j, ends = order[:-1], order[1:], batch.ends
+    packed, size, bits = keys
+    i, j = order[:-1], order[1:]
+    end_i, end_j, last = batch.ends[i], batch.ends[j], batch.n - 1
     length = np.zeros(len(i), dtype=np.int64)
-    apart = batch.rows[i] != batch.rows[j]
+    together = batch.rows[i] == batch.rows[j]
+    live = np.flatnonzero(together & (levels[0][i] == levels[0][j]))  # only these share a whole packed key
     for h in range(len(levels) - 1, -1, -1):
-        a, b = i + length, j + length
-        inside = (a < ends[i]) & (b < ends[j]) & ~apart
-        same = inside & (levels[h][np.minimum(a, batch.n - 1)] == levels[h][np.minimum(b, batch.n - 1)])
-        length[same] += 1 << h
+        a, b = i[live] + length[live], j[live] + length[live]
+        same = (a < end_i[live]) & (b < end_j[live]) & (levels[h][np.minimum(a, last)] == levels[h][np.minimum(b, last)])
+        length[live[same]] += size << h
+    a, b = i + length, j + length
+    inside = together & (a < end_i) & (b < end_j)
+    differ = packed[np.minimum(a, last)] ^ packed[np.minimum(b, last)]
+    for k in range(size):
+        length += inside & ((differ >> (bits * (size - 1 - k))) == 0)
     return np.append(0, length)
 
 
@@ -70,8 +106,8 @@ def match_lengths(batch: Batch, max_occ: int = 1) -> np.ndarray:
     n = batch.n
     if not n:
         return np.zeros(0, dtype=np.int64)
-    order, levels = suffix_ranks(batch)
-    prefix = neighbour_prefixes(batch, order, levels)
+    order, levels, keys = suffix_ranks(batch)
+    prefix = neighbour_prefixes(batch, order, levels, keys)
     # a string with more than max_occ occurrences fills max_occ + 1 neighbours, so max_occ steps between them
     low = np.full(n + 2 * max_occ, 0, dtype=np.int64)
     low[max_occ : max_occ + n - 1] = prefix[1:]

@@ -4,12 +4,13 @@ from __future__ import annotations
 
 from collections.abc import Iterator, Sequence
 from dataclasses import dataclass
+from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
 
-#: Symbols that a kernel call takes at once, but for longer single sequences.
-SLICE_SYMBOLS = 1_000_000
+#: Symbols that a kernel call takes at once, but for longer single sequences; so few that its arrays stay in the CPU's caches.
+SLICE_SYMBOLS = 60_000
 
 
 @dataclass
@@ -23,16 +24,16 @@ class Batch:
     def n(self) -> int:
         return len(self.codes)
 
-    @property
+    @cached_property
     def rows(self) -> np.ndarray:
         return np.repeat(np.arange(len(self.offsets) - 1), np.diff(self.offsets))
 
-    @property
+    @cached_property
     def ends(self) -> np.ndarray:
         """For each symbol, where its sequence ends."""
         return np.repeat(self.offsets[1:], np.diff(self.offsets))
 
-    @property
+    @cached_property
     def begins(self) -> np.ndarray:
         return np.repeat(self.offsets[:-1], np.diff(self.offsets))
 

@@ -23,10 +23,13 @@ def stats_words(seqs: DataFrame) -> DataFrame:
 def concordance(seqs: DataFrame, keywords: list[str]) -> DataFrame:
     """(seq_id, pos, word, start, stop, len, n_words, snippet): the shortest unique context of each occurrence, widened to whole words."""
     points = keyword_points(seqs, keywords)
-    found = W.answers(seqs).join(points, ["seq_id", "pos"])
-    spans = stats.word_span(found, stats_words(seqs))
-    text = spans.join(seqs.select("seq_id", "text"), "seq_id")
-    return text.select("seq_id", "pos", "word", "start", "stop", "len", "n_words", F.col("text").substr(F.col("start").cast("int"), F.col("len").cast("int")).alias("snippet"))
+    found = W.answers_at(seqs, points).join(points, ["seq_id", "pos"])
+    text = found.join(seqs.select("seq_id", "text"), "seq_id")
+    snippet = F.col("text").substr(F.col("start").cast("int"), F.col("len").cast("int"))
+    cut = text.withColumn("snippet", snippet)
+    # every piece between spaces is a part of another word
+    n_words = F.size(F.filter(F.split("snippet", " "), lambda w: w != "")).cast("long")
+    return cut.select("seq_id", "pos", "word", "start", "stop", "len", n_words.alias("n_words"), "snippet")
 
 
 def keyword_profile(found: DataFrame) -> DataFrame:
@@ -65,7 +68,7 @@ def ambiguous_share(snippets: DataFrame) -> DataFrame:
 def event_context(seqs: DataFrame, symbol: str) -> DataFrame:
     """Leftmost answers at the positions that hold a symbol, with the context itself."""
     points = W.find_occurrences(seqs, [symbol]).select("seq_id", "pos")
-    joined = W.answers(seqs).join(points, ["seq_id", "pos"]).join(seqs.select("seq_id", "text"), "seq_id")
+    joined = W.answers_at(seqs, points).join(seqs.select("seq_id", "text"), "seq_id")
     return joined.select("seq_id", "pos", "start", "stop", "len", F.col("text").substr(F.col("start").cast("int"), F.col("len").cast("int")).alias("context"))
 
 

@@ -12,6 +12,7 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -133,6 +134,36 @@ def answers(seqs: DataFrame, mode: str = "leftmost", max_occ: int = 1, engine: s
     return per_sequence(seqs, kernel, model.ANSWERS)
 
 
+def answers_at(seqs: DataFrame, queries: DataFrame, max_occ: int = 1, engine: str = "array") -> DataFrame:
+    """Leftmost answers at the ``queries`` (seq_id, pos) only, in closed form: (seq_id, pos, start, stop, len, kind).
+
+    Positions out of range have no row; a repeated query has one.
+    """
+    column = symbols_column(seqs)
+    asked = queries.select("seq_id", "pos").distinct().groupBy("seq_id").agg(F.sort_array(F.collect_list("pos")).alias("asked"))
+    joined = seqs.select(F.col("seq_id").cast("long").alias("seq_id"), column).join(asked, "seq_id").select("seq_id", column, "asked")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for rows in batches:
+            for at, batch in slices(rows.column(1)):
+                first, last = _kernels(batch, engine, max_occ)
+                n = len(batch.offsets) - 1
+                cells = rows.column(2).slice(at, n)
+                row = np.repeat(np.arange(n), pa.compute.list_value_length(cells).to_numpy(zero_copy_only=False))
+                pos = cells.flatten().to_numpy(zero_copy_only=False)
+                fits = (pos >= 1) & (pos <= np.diff(batch.offsets)[row])
+                row, pos = row[fits], pos[fits]
+                p = batch.offsets[row] + pos - 1
+                start, stop, kind = matches.Answers(first, last, p, batch.begins[p], batch.ends[p]).leftmost()
+                out = _located(batch, start, stop)
+                yield pa.RecordBatch.from_arrays(
+                    [rows.column(0).take(pa.array(row + at)), *(pa.array(c) for c in (pos, out["start"], out["stop"], out["len"])), pa.array(model.KINDS).take(pa.array(kind))],
+                    ["seq_id", "pos", "start", "stop", "len", "kind"],
+                )
+
+    return joined.mapInArrow(run, model.ANSWERS)
+
+
 def depth(seqs: DataFrame, engine: str = "array") -> DataFrame:
     """How many kernels cover each position."""
 
