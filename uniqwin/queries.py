@@ -19,15 +19,19 @@ from uniqwin.streaming import prefix
 
 EVENTS = "SELECT user_id AS seq_id, string_agg(upper(substr(event_type, 1, 1)), '' ORDER BY ts, event_id) AS text FROM events GROUP BY user_id"
 ITEMS = "SELECT item_id AS seq_id, text FROM benchmark"
+NORMAL_ITEMS = r"SELECT item_id AS seq_id, trim(regexp_replace(lower(text), '[^\p{L}]+', ' ', 'g')) AS text FROM benchmark"
 
 
-def enumerated(sequences: str, k: int = 1) -> str:
-    """Common table expressions over all windows: forward (fwd), backward (bwd), kernels (ker), answers (ans)."""
+def enumerated(sequences: str, k: int = 1, piece: str = "substring(text, start, len)") -> str:
+    """Common table expressions over all windows: forward (fwd), backward (bwd), kernels (ker), answers (ans).
+
+    ``piece`` is a window's content; text may also be a list of words.
+    """
     return f"""
 WITH s AS ({sequences}),
 st AS (SELECT seq_id, text, length(text) AS n, unnest(range(1, length(text) + 1)) AS start FROM s WHERE length(text) > 0),
 w AS (SELECT seq_id, start, unnest(range(1, n - start + 2)) AS len, text FROM st),
-c AS (SELECT seq_id, start, len, substring(text, start, len) AS content FROM w),
+c AS (SELECT seq_id, start, len, {piece} AS content FROM w),
 rare AS (SELECT seq_id, content FROM c GROUP BY ALL HAVING count(*) <= {k}),
 u AS (SELECT c.seq_id, start, len FROM c JOIN rare USING (seq_id, content)),
 fwd AS (SELECT seq_id, start, min(start + len - 1) AS stop, min(len) AS len FROM u GROUP BY seq_id, start),
@@ -206,8 +210,8 @@ QUERIES = {
     "answers_all_benchmark": (lambda s, d: _sel(W.answers(BM(s, d), "all")), enumerated(ITEMS) + f"{_A} ans"),
     "length_hist_benchmark": (lambda s, d: stats.length_histogram(W.answers(BM(s, d))), enumerated(ITEMS) + "SELECT seq_id, len, count(*) AS positions FROM lft GROUP BY ALL"),
     "signatures_benchmark": (_signatures, "WITH c AS (SELECT item_id % 4 AS grp, len, substring(text, start, len) AS content FROM (SELECT item_id, text, len, unnest(range(1, length(text) - len + 2)) AS start FROM benchmark, range(1, 9) t(len))), o AS (SELECT len, content, min(grp) AS grp FROM c GROUP BY len, content HAVING count(DISTINCT grp) = 1) SELECT grp AS \"group\", len, content FROM o QUALIFY len = min(len) OVER (PARTITION BY grp)"),
-    "word_span_benchmark": (_word_span, None),
-    "word_answers_benchmark": (_word_answers, None),
+    "word_span_benchmark": (_word_span, enumerated(NORMAL_ITEMS) + "SELECT l.seq_id, l.pos, len(list_filter(string_split(substring(s.text, l.start, l.len), ' '), lambda w: w <> '')) AS n_words FROM lft l JOIN s USING (seq_id)"),
+    "word_answers_benchmark": (_word_answers, enumerated(f"SELECT seq_id, string_split(text, ' ') AS text FROM ({NORMAL_ITEMS}) WHERE text <> ''", 1, "array_to_string(text[start : start + len - 1], ' ')") + f"{_A} lft"),
     "kernels_docs": (lambda s, d: W.kernels(DOC(s, d)), None),
     "answers_runs_docs": (lambda s, d: W.runs(DOC(s, d)), None),
     "length_hist_docs": (lambda s, d: stats.run_histogram(W.runs(DOC(s, d))), None),
@@ -215,7 +219,7 @@ QUERIES = {
     "sequence_stats_docs": (lambda s, d: stats.sequence_stats(DOC(s, d)), "SELECT doc_id AS seq_id, length(text) AS n, (SELECT count(DISTINCT c) FROM (SELECT unnest(string_split(text, '')) AS c) WHERE c <> '') AS alphabet, len(list_filter(string_split(text, ' '), lambda w: w <> '')) AS n_words FROM documents"),
     "concordance_docs": (_concordance, None),
     "keyword_profile_docs": (_profile, None),
-    "tree_size_events": (_tree_size, None),
+    "tree_size_events": (_tree_size, enumerated(EVENTS) + "SELECT seq_id, n + 1 + coalesce(b, 0) AS edges, n + 1 AS leaves FROM (SELECT seq_id, length(text) AS n FROM s) LEFT JOIN (SELECT seq_id, count(*) AS b FROM (SELECT c.seq_id, content FROM c JOIN s USING (seq_id) GROUP BY c.seq_id, content HAVING count(DISTINCT substring(text, start + len, 1)) > 1) GROUP BY seq_id) USING (seq_id)"),
     "null_uniform_benchmark": (_null_depths("uniform"), None),
     "null_frequencies_benchmark": (_null_depths("frequencies"), None),
     "null_chain_benchmark": (_null_depths("chain"), None),
@@ -235,6 +239,7 @@ QUERIES = {
 
 QUERIES["kernels_sql_events"] = (lambda s, d: sql.lateral_kernels(EV(s, d)), enumerated(EVENTS) + "SELECT seq_id, start, stop FROM ker")
 QUERIES |= relational.QUERIES
+QUERIES["rel_join_interval"] = (relational.join_interval, enumerated(EVENTS) + "SELECT k.seq_id, count(*) AS overlaps FROM ker k JOIN bwd b ON b.seq_id = k.seq_id AND k.start <= b.stop AND b.start <= k.stop GROUP BY k.seq_id")
 
 
 def queries():
