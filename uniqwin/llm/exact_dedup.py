@@ -3,9 +3,9 @@
 Normalised texts are range-partitioned by sampled splitters, sorted inside the
 partitions (Spark's sort spills to disk), and a pass over each sorted partition
 compares every text in full with its neighbour. The splitter key is
-(text, n_points, doc_id), so that a group of copies as large as a third of the
-table is cut over as many partitions as its size asks for; the few groups that cross
-a cut are put together again by one row per group and partition.
+(first characters, hash of the text, n_points, doc_id): equal texts lie together, and a group of
+copies as large as a third of the table is cut over as many partitions as its size asks
+for; groups that cross a cut are put together again by the digest of their text.
 
 Null texts count as empty. Of equal texts, the row with the most code points in the
 original stays, then the smallest doc_id, then any one of fully equal rows. An empty
@@ -27,6 +27,9 @@ from uniqwin.llm.common import doc_texts, materialise, table
 #: The characters that equality ignores: space and \\x09-\\x0D.
 BLANK = " \t\n\x0b\x0c\r"
 
+#: Characters of a text that the splitters of the range partition know.
+SPLITTER = 24
+
 ROWS = "uid long, doc_id long, n_points long, text_sha256 string"
 
 
@@ -58,7 +61,8 @@ def _neighbours(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def content_sorted(docs: DataFrame) -> DataFrame:
     """(uid, doc_id, n_points, text_sha256) in content order; uid numbers the rows in that order."""
     keyed = doc_texts(docs).select(normalise(F.col("text")).alias("norm"), (-F.length("text")).cast("long").alias("shorter"), "doc_id")
-    ranged = keyed.repartitionByRange("norm", "shorter", "doc_id").sortWithinPartitions("norm", "shorter", "doc_id")
+    # splitters are sampled on the first bytes and a hash of the text, so that long texts don't go to the driver
+    ranged = keyed.repartitionByRange(F.substring("norm", 1, SPLITTER), F.xxhash64("norm"), "shorter", "doc_id").sortWithinPartitions("norm", "shorter", "doc_id")
     rows = ranged.select(F.col("norm").cast("binary").alias("norm"), (-F.col("shorter")).alias("n_points"), "doc_id")
     return rows.mapInArrow(_neighbours, ROWS)
 
@@ -70,7 +74,8 @@ def exact_groups(docs: DataFrame) -> DataFrame:
         F.count(F.lit(1)).alias("group_size"),
         F.min(F.struct((-F.col("n_points")).alias("shorter"), "doc_id", "uid")).alias("best"),
     )
-    return rows.join(groups, "text_sha256").select(
+    groups = materialise(groups, "exact-groups")  # a table, so that a skewed join with it can be split
+    return rows.join(groups.hint("merge"), "text_sha256").select(
         "doc_id", F.col("best.doc_id").alias("keep_id"), "group_size", (F.col("uid") == F.col("best.uid")).alias("kept"), "text_sha256", "n_points"
     )
 
