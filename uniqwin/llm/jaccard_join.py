@@ -201,8 +201,9 @@ def jaccard_components(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT
     sets = materialise(documents_sets(texts, k), "sets")
     found = linked_sets(texts, sets, k, percent)
     labelled = sets.select("doc_id", "n_shingles", "set").join(found.withColumnRenamed("component", "_c"), "set", "left").withColumn("component", F.coalesce("_c", "set"))
-    least = labelled.filter("n_shingles > 0").groupBy("component").agg(F.min("doc_id").alias("least"))
-    return labelled.join(least, "component", "left").select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("least")).otherwise(F.col("doc_id")).alias("component_id"))
+    labelled = materialise(labelled, "labelled")
+    least = materialise(labelled.filter("n_shingles > 0").groupBy("component").agg(F.min("doc_id").alias("least")), "least")  # tables, so that a skewed join can be split
+    return labelled.join(least.hint("merge"), "component", "left").select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("least")).otherwise(F.col("doc_id")).alias("component_id"))
 
 
 def drop_linked(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
