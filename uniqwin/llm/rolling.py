@@ -11,7 +11,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
-SLICE = 1 << 20
+SLICE = 1 << 18
 U64 = np.uint64
 
 #: Odd multipliers of the two polynomial hashes modulo 2**64, and their inverses (fixed values).
@@ -44,7 +44,7 @@ def powers(n: int, which: int, inverse: bool = False) -> np.ndarray:
         have = np.full(max(n, SLICE + 4096), base, dtype=U64)
         have[0] = 1
         have = np.multiply.accumulate(have)
-        if n <= 4 * SLICE:
+        if n <= 8 * SLICE:
             _POWERS[which, inverse] = have
     return have[:n]
 
