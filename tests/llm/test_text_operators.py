@@ -85,6 +85,13 @@ def test_main_text_of_articles(spark):
     assert style_tree.main_text(pages.limit(0)).count() == 0
 
 
+def test_class_names_in_context():
+    text = lambda html: style_tree.page_text(html, "", frozenset())
+    page = '<header class="site-header">S</header><div class="content has-sidebar"><article class="post category-social"><div class="entry-header"><h1>T</h1></div><p>a</p><div class="ad-box">x</div></article></div><section id="comments"><article class="comment"><p>c</p></article></section>'
+    assert text(page) == "T\na"
+    assert text('<div class="page-header">S</div><div class="text"><p>b</p></div>') == "b"
+
+
 def test_shared_branches_go_without_an_article(spark, monkeypatch):
     html = '<body><div class="top">Same everywhere</div><div class="text"><p>Own words of page {i}</p></div><div class="bottom">Same below</div></body>'
     pages = spark.createDataFrame([(i, "http://h.example/", html.replace("{i}", str(i))) for i in range(8)], "page_id long, url string, html string")

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from uniqwin.llm import bpe, exact_dedup, jaccard_join, line_dedup, pii, style_tree, substring_dedup, suffix_dedup, templates, toxicity
+from uniqwin.llm import bpe, exact_dedup, jaccard_join, line_dedup, oracles, pii, style_tree, substring_dedup, suffix_dedup, templates, toxicity
 
 
 def queries():
@@ -21,4 +21,4 @@ def queries():
 
 
 def oracle_sql():
-    return {"op8_content_sort": exact_dedup.ORACLE_OP8}
+    return {"op3_prefix_free": oracles.OP3, "op4_seed_extend": oracles.OP4, "op7_token_groups": oracles.OP7, "op8_content_sort": exact_dedup.ORACLE_OP8}

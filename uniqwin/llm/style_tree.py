@@ -52,10 +52,17 @@ CLOSES_P = BLOCKS - {"html", "body"}
 SAME = {"li": {"ul", "ol", "menu"}, "dt": {"dl"}, "dd": {"dl"}, "tr": {"table", "tbody", "thead", "tfoot"}, "td": {"tr", "table"}, "th": {"tr", "table"}, "option": {"select"}}
 #: Words of class and id names that tell a branch's part in the page (fixed values).
 HINT = re.compile(
-    r"(?:^|[-_ ])(?:ad|ads|adv|advert|adverts|advertisement|advertising|adsense|adbox|banner|promo|promotion|sponsor|sponsored|nav|navbar|navigation|menu|breadcrumb|breadcrumbs|header|masthead|topbar|footer|foot|colophon|sidebar|side|aside|widget|widgets|related|recommended|recommendations|cookie|cookies|consent|gdpr|notice|notices|notification|popup|modal|overlay|newsletter|subscribe|subscription|signup|login|share|sharing|social|comment|comments|commentlist|respond|disqus|discussion|replies|reply|search|pager|pagination|toolbar|legal|copyright|disclaimer|skip|hidden|tags|metadata)(?:$|[-_ 0-9])",
+    r"(?:^|[-_ ])(?:ad|ads|adv|advert|adverts|advertisement|advertising|adsense|adbox|banner|promo|promotion|sponsor|sponsored|nav|navbar|navigation|menu|breadcrumb|breadcrumbs|topbar|footer|foot|colophon|sidebar|side|aside|widget|widgets|related|recommended|recommendations|cookie|cookies|consent|gdpr|notice|notices|notification|popup|modal|overlay|newsletter|subscribe|subscription|signup|login|share|sharing|social|comment|comments|commentlist|respond|disqus|discussion|replies|reply|search|pager|pagination|toolbar|legal|copyright|disclaimer|skip|hidden|tags|metadata)(?:$|[-_ 0-9])",
     re.I,
 )
 
+#: Outside of an article also these; inside they hold its title.
+HEAD_HINT = re.compile(r"(?:^|[-_ ])(?:header|masthead)(?:$|[-_ 0-9])", re.I)
+#: What makes an article element a comment or a teaser; its other classes are those of the article.
+MAIN_HINT = re.compile(r"(?:^| )(?:comment|comments|reply|related|teaser|promo|ad|advert|sponsored)(?:$|[-_ 0-9])", re.I)
+#: "has-sidebar" and the like speak of a neighbour.
+SPEAKS_OF = re.compile(r"(?:^| )(?:has|with|no|without|is|not)[-_][^ ]*", re.I)
+
 TOKEN = re.compile(
     rf"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<(?P<raw>{RAW})\b(?:[^>\"']|\"[^\"]*\"|'[^']*')*>(?:.*?</(?P=raw)\s*[^>]*>|.*\Z)|<(?P<end>/?)(?P<tag>[a-zA-Z][^\s/>]*)(?P<attrs>(?:[^>\"']|\"[^\"]*\"|'[^']*'|[\"'])*)>|<[!?/][^>]*>",
     re.S | re.I,
@@ -151,7 +158,13 @@ def parse(page: str) -> tuple[list[tuple[str, str, bool, bool]], list[tuple[str,
         top = stack[-1]
         a = attributes(m["attrs"])
         name = f"{a.get('class', '')} {a.get('id', '')}".strip()
-        hinted = bool(name and HINT.search(name)) and tag not in ("body", "html", *MAIN)
+        if tag in ("body", "html") or not name:
+            hinted = False
+        elif tag in MAIN:
+            hinted = bool(MAIN_HINT.search(name))
+        else:
+            name = SPEAKS_OF.sub("", name)
+            hinted = bool(HINT.search(name)) or (not top.main and bool(HEAD_HINT.search(name)))
         noise = top.noise or (tag in NOISE and not (tag == "header" and top.main)) or hinted or a.get("role", "").lower() in ROLES or "hidden" in a or a.get("aria-hidden") == "true"
         main = (top.main and not noise) or ((tag in MAIN or a.get("role") == "main") and not noise)
         path = f"{top.path}/{tag}.{'.'.join(sorted(a.get('class', '').split()))}" if tag in BLOCKS else top.path
