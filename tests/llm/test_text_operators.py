@@ -185,6 +185,36 @@ def test_templates(spark, text, hit):
     assert templates.drop_contaminated(docs, items).count() == (1 if hit else 2)
 
 
+LONG_ITEM = (
+    "A farmer keeps 48 sheep and 12 goats on the hill, sells some of them each spring at the market, buys hay with the money, "
+    "and then counts again: in autumn there are 48 sheep left beside the old stone barn."
+)
+SHORT_ITEM = "the quick brown fox jumps over a lazy dog while seven small birds watch it from some tall tree"
+TWICE = "one two three four five six seven eight stop one two three four five six seven eight"
+KEPT = "in the morning Alice gave Bob some apples, then Alice asked Bob to bring them home, while Bob told Alice about a boat, and later they met Carol there and saw Carol go home again"
+
+
+@pytest.mark.parametrize(
+    ("item", "text", "hit"),
+    [
+        (LONG_ITEM, LONG_ITEM.replace("48 sheep left", "31 sheep left"), True),  # one of two equal numbers
+        (LONG_ITEM, LONG_ITEM.replace("keeps 48", "keeps 31"), True),
+        (SHORT_ITEM, SHORT_ITEM.replace("dog while", "dog just while"), True),  # two diagonals
+        (SHORT_ITEM, SHORT_ITEM.replace("while ", ""), True),
+        (SHORT_ITEM, "the quick brown fox jumps over a lazy cat", False),
+        (TWICE, "one two three four five six seven eight", False),  # eight tokens, not twice eight
+        (KEPT, KEPT.replace("Alice", "Dora").replace("Bob", "Emil").replace("saw Carol", "saw Frida"), True),
+        (ITEM, "A train leaves Munich at 7 and drives 300 miles to Bremen, and then Robert drives 45 miles home to Cologne.", False),
+        (KEPT, KEPT.replace("Alice", "Dora") + ". " + KEPT.replace("Alice", "Gerda"), True),  # two assignments
+    ],
+)
+def test_templates_with_changed_inserted_and_deleted_words(item, text, hit):
+    index = templates.Index([(5, item)])
+    raw = text.encode()
+    rows = [r for r in index.matches(np.frombuffer(raw, dtype=np.uint8), np.array([0, len(raw)])) if r[2] >= min(templates.COVER, r[3])]
+    assert bool(rows) == hit
+
+
 def test_benchmark_blocks_and_empty_tables(spark):
     words = "alpha beta gamma delta epsilon zeta eta theta iota kappa lambda mu nu xi".split()
     items = spark.createDataFrame([(i, " ".join(words[i % 7 :] + [f"tail{chr(97 + i)}"] * 3)) for i in range(9)], "item_id long, text string")

@@ -3,10 +3,15 @@
 A text becomes a template: lower-cased words, with numbers (and a unit after
 one) and names (capitalised words that don't begin a sentence) replaced by typed
 placeholders, neighbouring placeholders of one type being one. Windows of ``WINDOW``
-template tokens of the benchmark are hash-joined with all windows of all documents. Matches of
-an item that lie on one diagonal are chained; a chain's slots must be consistent: wherever the
-item has one value twice, so has the document, and the same for names the other way round. A
-document is contaminated by an item if consistent matches cover at least ``COVER`` of its
+template tokens of the benchmark are hash-joined with all windows of all documents. The equal
+windows of an item and a document must agree on one assignment of values: wherever the item has
+one value twice, so has the document, and the same for names the other way round. A window
+that contradicts the assignment is left out, the others count, on whatever diagonal they lie, so
+an inserted, deleted or changed word costs its own windows only; a token of either side is
+counted once. Windows without a changed value always agree. An assignment that changes values is begun
+by the windows of one diagonal, and if some of these contradict it, it stands only if more slots repeat
+a value as they should than break it, for otherwise nothing shows that values were replaced. A
+document is contaminated by an item if agreeing windows cover at least ``COVER`` of its
 template tokens, or the whole item if that is shorter. That finds verbatim passages as
 well as re-parameterised ones.
 
@@ -93,16 +98,6 @@ class Template:
         return self.buf[self.start[i] : self.stop[i]].tobytes()
 
 
-def consistent(pairs: list[tuple[int, bytes, bytes]]) -> bool:
-    """pairs: (placeholder, item's value, document's value). Each item value maps to one document value; names also back."""
-    there: dict[tuple[int, bytes], bytes] = {}
-    back: dict[bytes, bytes] = {}
-    for kind, a, b in pairs:
-        if there.setdefault((kind, a), b) != b or (kind == int(NAME) and back.setdefault(b, a) != a):
-            return False
-    return True
-
-
 class Index:
     """Windows of a block of benchmark items, sorted by hash, with what the slot check needs."""
 
@@ -150,21 +145,93 @@ class Index:
                     yield int(s[may[i]]), int(self.owner[j]), int(self.place[j])
 
     def matches(self, buf: np.ndarray, offsets: np.ndarray) -> list[tuple[int, int, int, int, bool]]:
-        """(row, item_id, covered tokens, item's tokens, verbatim) of the consistent chains of each row and item."""
+        """(row, item_id, covered tokens, item's tokens, verbatim) of the consistent windows of each row and item."""
         t = Template(buf, offsets)
-        diagonals: dict[tuple[int, int, int], set[int]] = {}
+        chains: dict[tuple[int, int], dict[int, list[int]]] = {}
         for at, item, place in self.hits(t):
             code = self.codes[item]
             width = min(WINDOW, len(code))
             if np.array_equal(t.code[at : at + width], code[place : place + width]):
-                diagonals.setdefault((int(t.rows[at]), item, at - place), set()).update(range(place, place + width))
-        best: dict[tuple[int, int], tuple[int, int, int, int, bool]] = {}
-        for (row, item, shift), covered in diagonals.items():
-            slots = [(int(self.codes[item][p]), self.slots[item][p], t.value(shift + p)) for p in sorted(covered) if p in self.slots[item]]
-            if consistent(slots):
-                found = (row, int(self.ids[item]), len(covered), len(self.codes[item]), all(a == b for _, a, b in slots))
-                best[row, item] = max(best.get((row, item), found), found, key=lambda x: (x[2], x[4]))
-        return [best[k] for k in sorted(best)]
+                chains.setdefault((int(t.rows[at]), item), {}).setdefault(at - place, []).append(place)
+        out = []
+        for (row, item), diagonals in sorted(chains.items()):
+            covered, verbatim = self.best(t, item, diagonals)
+            if covered:
+                out.append((row, int(self.ids[item]), covered, len(self.codes[item]), verbatim))
+        return out
+
+    def best(self, t: Template, item: int, diagonals: dict[int, list[int]]) -> tuple[int, bool]:
+        """Most tokens of an item that one assignment of values covers, and whether it changes no value.
+
+        ``diagonals``: places in the item of the equal windows, by the shift to the document.
+        """
+        size, kinds, values = len(self.codes[item]), self.codes[item], self.slots[item]
+        width = min(WINDOW, size)
+        tokens = {shift: {p for place in places for p in range(place, place + width)} for shift, places in diagonals.items()}
+        chains = {}
+        for shift in sorted(tokens, key=lambda s: (-len(tokens[s]), s)):
+            places = sorted(set(diagonals[shift]))
+            there = {p: t.value(shift + p) for p in tokens[shift] if p in values}
+            chains[shift] = [(place, [(p, int(kinds[p]), values[p], there[p]) for p in range(place, place + width) if p in values]) for place in places]
+        same = Assignment(width)
+        for shift, windows in chains.items():
+            for place, slots in windows:
+                if all(a == b for _, _, a, b in slots):
+                    same.add(shift, place, slots)
+        found = (len(same.item), True)
+        done: set[int] = set()
+        for seed in chains:
+            if found[0] == size:
+                break
+            if seed in done:
+                continue
+            taken = Assignment(width)
+            for place, slots in chains[seed]:
+                taken.add(seed, place, slots)
+            if not taken.stands():
+                continue
+            for shift, windows in chains.items():
+                if shift != seed and all([taken.add(shift, place, slots) for place, slots in windows]):
+                    done.add(shift)
+            found = max(found, (len(taken.item), taken.verbatim))
+        return found
+
+
+class Assignment:
+    """Windows that agree on one value of the document for each value of the item, and the tokens they pair."""
+
+    def __init__(self, width: int):
+        self.width = width
+        self.there: dict[tuple[int, bytes], bytes] = {}
+        self.back: dict[bytes, bytes] = {}
+        self.item: set[int] = set()
+        self.document: set[int] = set()
+        self.first: dict[tuple[int, bytes], int] = {}
+        self.kept: set[int] = set()
+        self.broken: set[int] = set()
+        self.verbatim = True
+
+    def add(self, shift: int, place: int, slots: list[tuple[int, int, bytes, bytes]]) -> bool:
+        """Takes a window unless its slots (token, placeholder, item's value, document's value) contradict those taken."""
+        there, back = dict(self.there), dict(self.back)
+        wrong = [p for p, kind, a, b in slots if there.setdefault((kind, a), b) != b or (kind == int(NAME) and back.setdefault(b, a) != a)]
+        if wrong:
+            self.broken.update(wrong)
+            return False
+        self.there, self.back = there, back
+        for p, kind, a, b in slots:
+            if self.first.setdefault((kind, a), p) != p:
+                self.kept.add(p)
+            self.verbatim &= a == b
+        for p in range(place, place + self.width):  # a token of either side is paired once
+            if p not in self.item and shift + p not in self.document:
+                self.item.add(p)
+                self.document.add(shift + p)
+        return True
+
+    def stands(self) -> bool:
+        """Nothing contradicts it, or fewer slots do than repeat a value as they should."""
+        return not self.broken or len(self.kept) > len(self.broken)
 
 
 SCHEMA = "doc_id long, item_id long, covered_tokens long, item_tokens long, verbatim boolean"
