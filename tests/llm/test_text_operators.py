@@ -92,6 +92,23 @@ def test_class_names_in_context():
     assert text('<div class="page-header">S</div><div class="text"><p>b</p></div>') == "b"
 
 
+@pytest.mark.parametrize(
+    ("tag", "text"),
+    [
+        ('style="overflow:hidden"', "a\nb"),
+        ('href="/a/hidden-valley"', "a\nb"),
+        ("title='The hidden cost' data-role=\"menu\" aria-label='class=\"sidebar\"'", "a\nb"),
+        ('class="text" class="sidebar"', "a\nb"),
+        ('id="sidebar" width="300"', "b"),
+        ('class="x" HIDDEN', "b"),
+        ("data-x=1 role=navigation", "b"),
+        ('aria-hidden = "true"', "b"),
+    ],
+)
+def test_attributes_are_whole_pairs(tag, text):
+    assert style_tree.page_text(f"<body><div {tag}><p>a</p></div><div><p>b</p></div></body>", "", frozenset()) == text
+
+
 def test_shared_branches_go_without_an_article(spark, monkeypatch):
     html = '<body><div class="top">Same everywhere</div><div class="text"><p>Own words of page {i}</p></div><div class="bottom">Same below</div></body>'
     pages = spark.createDataFrame([(i, "http://h.example/", html.replace("{i}", str(i))) for i in range(8)], "page_id long, url string, html string")

@@ -67,7 +67,8 @@ TOKEN = re.compile(
     rf"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<(?P<raw>{RAW})\b(?:[^>\"']|\"[^\"]*\"|'[^']*')*>(?:.*?</(?P=raw)\s*[^>]*>|.*\Z)|<(?P<end>/?)(?P<tag>[a-zA-Z][^\s/>]*)(?P<attrs>(?:[^>\"']|\"[^\"]*\"|'[^']*'|[\"'])*)>|<[!?/][^>]*>",
     re.S | re.I,
 )
-ATTRIBUTE = re.compile(r"(?P<name>class|id|role|hidden|aria-hidden)(?:\s*=\s*(?:\"(?P<a>[^\"]*)\"|'(?P<b>[^']*)'|(?P<c>[^\s>]+)))?", re.I)
+#: One whole attribute, so that no value is searched for names.
+ATTRIBUTE = re.compile(r"(?P<name>[^\s/>=]+)(?:\s*=\s*(?:\"(?P<a>[^\"]*)\"|'(?P<b>[^']*)'|(?P<c>[^\s>]+)))?")
 SPACES = re.compile(r"\s+")
 
 
@@ -81,7 +82,10 @@ class Node:
 
 
 def attributes(text: str) -> dict[str, str]:
-    return {m["name"].lower(): m["a"] or m["b"] or m["c"] or "" for m in ATTRIBUTE.finditer(text)} if text and not text.isspace() else {}
+    out: dict[str, str] = {}
+    for m in ATTRIBUTE.finditer(text):
+        out.setdefault(m["name"].lower(), m["a"] or m["b"] or m["c"] or "")  # the first of a name counts
+    return out
 
 
 def parse(page: str) -> tuple[list[tuple[str, str, bool, bool]], list[tuple[str, str]]]:
