@@ -282,6 +282,21 @@ def test_band_recall_at_the_threshold():
     assert min(hits.values()) >= 0.97 * n
 
 
+def test_repeated_words_of_very_different_lengths(spark):
+    words = "alpha beta gamma delta epsilon zeta eta theta iota kappa lambda mu".split()
+    pairs = [("-" * 40, "-" * 120), ("word " * 8, "word " * 40), (" ".join(words), " ".join(words * 30)), ("=" * 9, "=" * 20_000)]
+    for pair in pairs:
+        raw = [p.encode() for p in pair]
+        one, other = line_dedup.distinct_shingles(raw)
+        assert len(np.intersect1d(one, other)) * 100 >= line_dedup.PERCENT * len(np.union1d(one, other))
+        buf = "\n".join(pair).encode()
+        line, band = line_dedup.signatures(line_dedup.Lines(np.frombuffer(buf, dtype=np.uint8), np.array([0, len(buf)])))
+        assert np.intersect1d(band[line == 0], band[line == 1]).size
+    docs = spark.createDataFrame([(2 * i + j, text) for i, pair in enumerate(pairs) for j, text in enumerate(pair)], "doc_id long, text string")
+    left = {r["doc_id"]: r["text"] for r in line_dedup.drop_lines(docs).collect()}
+    assert all(left[2 * i] == pair[0] and left[2 * i + 1] == "" for i, pair in enumerate(pairs))
+
+
 # ---- components ----
 
 
