@@ -104,6 +104,20 @@ def test_jaccard_components(spark, texts, k, percent):
     assert sorted(r["doc_id"] for r in kept.collect()) == sorted({r["component_id"] for r in rows.values()})
 
 
+def test_rows_without_or_with_one_doc_id(spark):
+    words = [f"w{i}" for i in range(200)]
+    near, other, third = " ".join(words), " ".join(words[:-1]), " ".join(words[:-2])
+    clean = [" ".join(f"{c}{i}" for i in range(50)) for c in "xyz"]
+    rows = [(None, clean[0], 0), (None, clean[1], 1), (5, near, 2), (5, other, 3), (None, third, 4), (6, clean[2], 5), (None, "", 6), (None, None, 7), (8, "", 8)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, tag int")
+    kept = jaccard_join.drop_linked(docs, 5, 80)
+    assert kept.columns == docs.columns
+    tags = sorted(r["tag"] for r in kept.collect())
+    assert len(set(tags) & {2, 3}) == 1 and [t for t in tags if t not in (2, 3)] == [0, 1, 5, 6, 7, 8]
+    lone = spark.createDataFrame([(None, near, 0), (None, other, 1), (9, clean[0], 2)], "doc_id long, text string, tag int")
+    assert len({r["tag"] for r in jaccard_join.drop_linked(lone, 5, 80).collect()} & {0, 1}) == 1
+
+
 def test_links_by_matrix(monkeypatch):
     rng = np.random.default_rng(3)
     monkeypatch.setattr(groups, "COLUMNS", 7)
