@@ -7,8 +7,9 @@ says (with none: by one space).
 
 The file's pipeline is followed exactly: special tokens are cut out of the raw text, the
 rest is brought to NFC, white space collapsed, lower-cased, split into words, mapped to the
-byte alphabet and merged. Words recur, so each Python worker keeps a bounded table of
-the words it has seen; a full table is emptied, which costs time, never results.
+byte alphabet and merged. Words recur, so a task keeps tables of the words and pieces it has
+seen, of at most ``KEEP`` bytes each; a full table is emptied, which costs time, never results,
+and both are emptied at the end of a partition. A worker that Spark keeps holds the vocabulary alone.
 
 Null texts count as empty; empty texts have no tokens. Nothing is truncated.
 """
@@ -26,13 +27,16 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from uniqwin.llm.common import doc_texts, table
+from uniqwin.llm.common import doc_texts, lean, table
 
 #: White space by Unicode's White_Space property (fixed values).
 SPACE = "\t-\r \x85\xa0  -     　"
 #: What str.split() takes for white space although the property doesn't hold.
 SEPARATORS = "\x1c\x1d\x1e\x1f"
 
+#: Bytes of a table of words, and what an entry takes beside its strings (measured: dict slot, tuple, int, three objects).
+KEEP, ENTRY = 16_000_000, 330
+
 SCHEMA = "doc_id long, n_tokens long, ids binary, ids_sha256 string, decoded string, decoded_sha256 string"
 
 
@@ -77,7 +81,7 @@ def merge_word(symbols: list[str], ranks: dict[tuple[str, str], int]) -> list[st
 class Bpe:
     """Encoder and decoder for a ``tokenizers`` file of the kind word_bpe_49k.json (white space split, word ends)."""
 
-    def __init__(self, path: str, keep: int = 400_000):
+    def __init__(self, path: str, keep: int = KEEP):
         import regex
 
         with open(path, encoding="utf-8") as f:
@@ -96,7 +100,20 @@ class Bpe:
         self.spaces = regex.compile(f"[{SPACE}]+")
         self.known: dict[str, tuple[bytes, str, int]] = {}  # words
         self.seen: dict[str, tuple[bytes, str, int]] = {}  # pieces of several words
-        self.keep = keep
+        self.keep, self.held = keep, {id(self.known): 0, id(self.seen): 0}
+
+    def remember(self, table: dict[str, tuple[bytes, str, int]], key: str, out: tuple[bytes, str, int]) -> None:
+        size = ENTRY + len(key) + len(out[0]) + 2 * len(out[1])
+        if self.held[id(table)] + size > self.keep:
+            table.clear()
+            self.held[id(table)] = 0
+        table[key] = out
+        self.held[id(table)] += size
+
+    def forget(self) -> None:
+        for table in (self.known, self.seen):
+            table.clear()
+            self.held[id(table)] = 0
 
     def word(self, word: str) -> tuple[bytes, str, int]:
         """Ids, joined strings and number of tokens of one word."""
@@ -105,9 +122,7 @@ class Bpe:
         ids = [self.vocab[s] for s in merge_word(symbols, self.ranks) if s in self.vocab]
         out = struct.pack(f"<{len(ids)}I", *ids), self.decode(ids), len(ids)
         if len(word) < 100:
-            if len(self.known) >= self.keep:
-                self.known.clear()
-            self.known[word] = out
+            self.remember(self.known, word, out)
         return out
 
     def chunk(self, chunk: str) -> tuple[bytes, str, int]:
@@ -120,9 +135,7 @@ class Bpe:
         parts = [p for w in words if (p := self.known.get(w) or self.word(w))[2]]
         out = b"".join([p[0] for p in parts]), " ".join([p[1] for p in parts]), sum([p[2] for p in parts])
         if len(chunk) < 100:
-            if len(self.seen) >= self.keep // 2:
-                self.seen.clear()
-            self.seen[chunk] = out
+            self.remember(self.seen, chunk, out)
         return out
 
     def decode(self, ids) -> str:
@@ -174,7 +187,7 @@ def encode_documents(docs: DataFrame, path: str | None = None, full: bool = True
                 cols = [pa.array([r[k] for r in rows], kind) for k, kind in enumerate(kinds)]
                 yield pa.RecordBatch.from_arrays([batch.column(0), *cols], ["doc_id", "n_tokens", "ids", "ids_sha256", "decoded", "decoded_sha256"])
 
-    return doc_texts(docs).mapInArrow(run, SCHEMA)
+    return doc_texts(docs).mapInArrow(lean(run, lambda: loaded(path).forget()), SCHEMA)
 
 
 def op9_bpe_queue(spark, sf_dir):

@@ -3,15 +3,15 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
 import gc
-import tempfile
 import uuid
+from collections.abc import Callable, Iterator
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-_FALLBACK: dict[str, str] = {}
-
 #: Rows up to which a side may be broadcast; its rows here are a few tens of bytes, so this
 #: is a bound of some tens of megabytes. Beyond it both sides shuffle.
 BROADCAST_ROWS = 600_000
@@ -27,15 +27,29 @@ def doc_texts(docs: DataFrame) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or a temporary one where that is unset (tests)."""
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    if not base:
-        if "dir" not in _FALLBACK:
-            _FALLBACK["dir"] = tempfile.mkdtemp(prefix="uniqwin-")
-        base = _FALLBACK["dir"]
+    """The folder that driver and executors share: spark.checkpoint.dir, or a folder of the warehouse, which they share too, where that is unset."""
+    base = spark.conf.get("spark.checkpoint.dir", None) or f"{spark.conf.get('spark.sql.warehouse.dir').rstrip('/')}/_uniqwin"
     return base.rstrip("/")
 
 
+Batches = Iterator[pa.RecordBatch]
+
+
+def lean(run: Callable[[Batches], Batches], done: Callable[[], None] = lambda: None) -> Callable[[Batches], Batches]:
+    """``run``, and after its partition the worker, which Spark keeps, gives its free memory back; ``done`` empties its tables."""
+
+    def wrapped(batches: Batches) -> Batches:
+        yield from run(batches)
+        done()
+        gc.collect()
+        pa.default_memory_pool().release_unused()
+        trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+        if trim:
+            trim(0)
+
+    return wrapped
+
+
 def _remove(spark: SparkSession, path: str) -> None:
     try:
         jvm = spark.sparkContext._jvm

@@ -22,7 +22,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from uniqwin.llm.common import doc_texts, materialise, table
+from uniqwin.llm.common import doc_texts, lean, materialise, table
 
 #: The characters that equality ignores: space and \\x09-\\x0D.
 BLANK = " \t\n\x0b\x0c\r"
@@ -64,7 +64,7 @@ def content_sorted(docs: DataFrame) -> DataFrame:
     # splitters are sampled on the first bytes and a hash of the text, so that long texts don't go to the driver
     ranged = keyed.repartitionByRange(F.substring("norm", 1, SPLITTER), F.xxhash64("norm"), "shorter", "doc_id").sortWithinPartitions("norm", "shorter", "doc_id")
     rows = ranged.select(F.col("norm").cast("binary").alias("norm"), (-F.col("shorter")).alias("n_points"), "doc_id")
-    return rows.mapInArrow(_neighbours, ROWS)
+    return rows.mapInArrow(lean(_neighbours), ROWS)
 
 
 def exact_groups(docs: DataFrame) -> DataFrame:

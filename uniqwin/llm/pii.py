@@ -24,7 +24,7 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from uniqwin.llm.common import doc_texts, table
+from uniqwin.llm.common import doc_texts, lean, table
 
 KINDS = ("email", "ip", "card", "phone")
 
@@ -318,7 +318,7 @@ def personal_data(docs: DataFrame) -> DataFrame:
             names = ["doc_id", *(f"n_{k}" for k in KINDS), "base_sha256", "spans", "n_added"]
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array([r[i] for r in rows], kind) for i, kind in enumerate(kinds))], names)
 
-    return doc_texts(docs).mapInArrow(run, SCHEMA)
+    return doc_texts(docs).mapInArrow(lean(run), SCHEMA)
 
 
 def op1_deobfuscated_pii(spark, sf_dir):

@@ -32,7 +32,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from uniqwin.llm.common import materialise, table
+from uniqwin.llm.common import lean, materialise, table
 
 #: Share of content in a node's importance; the rest is presentation.
 CONTENT = 0.9
@@ -208,7 +208,7 @@ def style_counts(pages: DataFrame) -> DataFrame:
                 [pa.array([r[0][i] for r in rows], kind) for i, kind in enumerate((pa.int64(), pa.int64(), pa.int32()))] + [pa.array([r[1] for r in rows], pa.int64())], ["node", "feature", "kind", "n"]
             )
 
-    return pages.mapInArrow(run, "node long, feature long, kind int, n long").groupBy("node", "feature", "kind").agg(F.sum("n").alias("n"))
+    return pages.mapInArrow(lean(run), "node long, feature long, kind int, n long").groupBy("node", "feature", "kind").agg(F.sum("n").alias("n"))
 
 
 def importance(counts: DataFrame) -> DataFrame:
@@ -248,8 +248,8 @@ def main_text(pages: DataFrame, low: float = LOW, least_pages: int = LEAST_PAGES
 
     schema = "page_id long, url string, text string, n_chars long"
     if low_nodes is not None:
-        return rows.mapInArrow(clean, schema)
-    return with_nodes(rows, removed).mapInArrow(clean, schema)
+        return rows.mapInArrow(lean(clean), schema)
+    return with_nodes(rows, removed).mapInArrow(lean(clean), schema)
 
 
 #: Removed style nodes up to which every task gets them all (8 bytes each); beyond it they are joined to their pages.
@@ -264,7 +264,7 @@ def with_nodes(rows: DataFrame, removed: DataFrame) -> DataFrame:
             pairs = [(p, n) for p, url, page in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True) for n in {key(host(url), b[0]) for b in parse(page.as_py() or "")[0]}]
             yield pa.RecordBatch.from_arrays([pa.array([p for p, _ in pairs], pa.int64()), pa.array([n for _, n in pairs], pa.int64())], ["page_id", "node"])
 
-    lists = rows.mapInArrow(nodes, "page_id long, node long").join(removed.hint("merge"), "node").groupBy("page_id").agg(F.collect_set("node").alias("gone"))
+    lists = rows.mapInArrow(lean(nodes), "page_id long, node long").join(removed.hint("merge"), "node").groupBy("page_id").agg(F.collect_set("node").alias("gone"))
     return rows.join(lists.hint("merge"), "page_id", "left")
 
 
