@@ -53,6 +53,37 @@ def find(parent, a):
     return a
 
 
+def twins(n=1024):
+    """Two strings of a and b that collide under every polynomial hash modulo a power of two."""
+    one = "a"
+    while len(one) < n:
+        one += one.translate(str.maketrans("ab", "ba"))
+    return one, one.translate(str.maketrans("ab", "ba"))
+
+
+def test_twins_have_different_hashes(spark):
+    one, other = twins()
+    buf = np.frombuffer((one + other).encode(), dtype=np.uint8)
+    starts, stops = np.array([0, 1024]), np.array([1024, 2048])
+    for which in (0, 1):
+        for h in (rolling.byte_prefix(buf, which).of(starts, stops), rolling.names(buf, starts, stops, which)):
+            assert h[0] != h[1]
+    docs = spark.createDataFrame([(1, f"{one} is here now"), (2, f"{other} is here now"), (3, " ".join([one] * 13)), (4, " ".join([other] * 13))], DOCS)
+    assert {r["doc_id"]: r["component_id"] for r in jaccard_join.jaccard_components(docs).collect()} == {i: i for i in range(1, 5)}
+    assert {r["n_removed"] for r in substring_dedup.drop_passages(docs).collect()} == {0}
+    lines = line_dedup.Lines(np.frombuffer(f"{one}\n{other}".encode(), dtype=np.uint8), np.array([0, 2049]))
+    assert lines.ids[0] != lines.ids[1]
+    want = brute_bytes([r["text"] for r in docs.orderBy("doc_id").collect()], 40)
+    assert [tuple(r)[1:] for r in suffix_dedup.drop_repeats(docs, 40, 10).orderBy("doc_id").collect()] == want
+
+
+def test_prime_arithmetic():
+    rng = random.Random(1)
+    pairs = [(rng.randrange(rolling.PRIME), rng.randrange(rolling.PRIME)) for _ in range(500)] + [(rolling.PRIME - 1, rolling.PRIME - 1), (0, 5)]
+    a, b = (np.array(x, dtype=np.uint64) for x in zip(*pairs))
+    assert rolling.times(a, b).tolist() == [x * y % rolling.PRIME for x, y in pairs]
+
+
 # ---- exact ----
 
 

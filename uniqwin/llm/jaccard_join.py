@@ -35,7 +35,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from uniqwin.llm import rolling
-from uniqwin.llm.common import doc_texts, materialise, table
+from uniqwin.llm.common import doc_texts, lean, materialise, table
 from uniqwin.llm.components import components
 from uniqwin.llm.groups import grouped_links
 
@@ -47,12 +47,13 @@ def shingles(buf: np.ndarray, offsets: np.ndarray, k: int) -> tuple[np.ndarray,
     """Sorted distinct (row, token) of the texts of a slice."""
     lower = rolling.LOWER[buf]
     starts, stops, rows = rolling.words(lower, offsets)
-    words = rolling.Prefix(rolling.byte_prefix(lower).of(starts, stops))
+    words = rolling.names(lower, starts, stops)
     cut = rolling.ends(rows, len(offsets) - 1)
     at = np.flatnonzero(rows[: len(rows) - k + 1] == rows[k - 1 :]) if len(rows) >= k else np.zeros(0, dtype=np.int64)
     short = np.flatnonzero((np.diff(cut) > 0) & (np.diff(cut) < k))
-    owner = np.concatenate([rows[at], short])
-    token = np.concatenate([words.of(at, at + k), words.of(cut[short], cut[short + 1])])
+    few = [short[np.diff(cut)[short] == n] for n in range(1, k)]
+    owner = np.concatenate([rows[at], *few])
+    token = np.concatenate([rolling.grams(words, at, k), *(rolling.grams(words, cut[f], n) for n, f in enumerate(few, 1))])
     bits = rolling.U64(max(1, int(len(offsets)).bit_length()))
     order = np.argsort((owner.astype(rolling.U64) << (rolling.U64(64) - bits)) | (token >> bits))
     owner, token = owner[order], token[order]
@@ -127,7 +128,7 @@ def documents_sets(texts: DataFrame, k: int) -> DataFrame:
                 size, one, two = set_digests(*shingles(buf, offsets, k), n)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, n), pa.array(size), pa.array(rolling.signed(one)), pa.array(rolling.signed(two))], ["doc_id", "n_shingles", "set", "set2"])
 
-    return texts.mapInArrow(run, "doc_id long, n_shingles long, set long, set2 long")
+    return texts.mapInArrow(lean(run), "doc_id long, n_shingles long, set long, set2 long")
 
 
 def composite_tokens(texts: DataFrame, k: int, percent: int) -> DataFrame:
@@ -163,7 +164,7 @@ def composite_tokens(texts: DataFrame, k: int, percent: int) -> DataFrame:
                         name = ((kind[row] * 64 + again).astype(rolling.U64) << rolling.U64(32)) + number.astype(rolling.U64)
                         yield pa.RecordBatch.from_arrays([pa.array(rolling.signed(rolling.mix(total ^ rolling.mix(name)))), pa.array(rolling.signed(key[row]))], ["part", "set"])
 
-    return texts.mapInArrow(run, "part long, set long")
+    return texts.mapInArrow(lean(run), "part long, set long")
 
 
 def linked_sets(texts: DataFrame, sets: DataFrame, k: int, percent: int) -> DataFrame:
@@ -186,7 +187,7 @@ def linked_sets(texts: DataFrame, sets: DataFrame, k: int, percent: int) -> Data
                 right = np.flatnonzero(rolling.signed(key) == want[at : at + n])
                 yield pa.RecordBatch.from_arrays([pa.array(want[at + right]), pa.array([token[cut[r] : cut[r + 1]].tobytes() for r in right], pa.binary())], ["set", "tokens"])
 
-    sketches = materialise(texts.join(wanted.hint("merge"), "doc_id").select("doc_id", "text", "set").mapInArrow(tokens_of, "set long, tokens binary").dropDuplicates(["set"]), "tokens", free=True)
+    sketches = materialise(texts.join(wanted.hint("merge"), "doc_id").select("doc_id", "text", "set").mapInArrow(lean(tokens_of), "set long, tokens binary").dropDuplicates(["set"]), "tokens", free=True)
 
     def decode(cells: list[bytes]) -> list[np.ndarray]:
         return [np.frombuffer(c, dtype=rolling.U64) for c in cells]

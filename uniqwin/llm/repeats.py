@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from uniqwin.llm import rolling
-from uniqwin.llm.common import doc_texts, materialise
+from uniqwin.llm.common import doc_texts, lean, materialise
 
 LOW32 = rolling.U64(0xFFFF_FFFF)
 
@@ -52,7 +52,7 @@ def byte_units(buf: np.ndarray, offsets: np.ndarray) -> Units:
 
 def word_units(buf: np.ndarray, offsets: np.ndarray) -> Units:
     starts, stops, rows = rolling.words(buf, offsets)
-    symbols = rolling.byte_prefix(buf, 0).of(starts, stops), rolling.byte_prefix(buf, 1).of(starts, stops)
+    symbols = rolling.names(buf, starts, stops, 0), rolling.names(buf, starts, stops, 1)
     return Units(rows, rolling.Prefix(symbols[0], 0), rolling.Prefix(symbols[1], 1), starts, stops)
 
 
@@ -113,7 +113,7 @@ def scan(texts: DataFrame, rule: Rule) -> DataFrame:
                     [pa.array(rolling.signed(seed[begin])), pa.array(rolling.signed(key[begin])), pa.array(ids[at + row[begin]]), pa.array(count.astype(np.int32))], ["seed", "reach", "doc_id", "n"]
                 )
 
-    return texts.mapInArrow(run, "seed long, reach long, doc_id long, n int")
+    return texts.mapInArrow(lean(run), "seed long, reach long, doc_id long, n int")
 
 
 def classify(rows: DataFrame, rule: Rule) -> DataFrame:
@@ -156,7 +156,7 @@ def expand(touched: DataFrame, rule: Rule) -> DataFrame:
                     [pa.array(rolling.signed(one[begin])), pa.array(rolling.signed(two[begin])), pa.array(ids[at + row[begin]]), pa.array(count)], ["window", "window2", "doc_id", "n"]
                 )
 
-    return touched.filter("size(compare) > 0").select("doc_id", "text", "compare").mapInArrow(run, "window long, window2 long, doc_id long, n int")
+    return touched.filter("size(compare) > 0").select("doc_id", "text", "compare").mapInArrow(lean(run), "window long, window2 long, doc_id long, n int")
 
 
 def listed(row: np.ndarray, key: np.ndarray, lists: pa.Array, at: int) -> np.ndarray:
@@ -218,4 +218,4 @@ def marked(docs: DataFrame, rule: Rule, write: Callable[[bytes, np.ndarray, Unit
                 cols = [pa.array([r[c] for r in rows]) if rows else pa.array([], pa.int64()) for c in range(len(names) - 1)]
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, len(rows)), *cols], names)
 
-    return ready.mapInArrow(run, schema)
+    return ready.mapInArrow(lean(run), schema)

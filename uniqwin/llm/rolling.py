@@ -14,8 +14,10 @@ import pyarrow as pa
 SLICE = 1 << 18
 U64 = np.uint64
 
-#: Odd multipliers of the two polynomial hashes modulo 2**64, and their inverses (fixed values).
-BASES = (0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93)
+#: Modulus of the prefix hashes, a prime of 61 bits, and their two bases (fixed values).
+PRIME = (1 << 61) - 1
+BASES = (0x1E3779B97F4A7C15, 0x16E8FEB86659FD93)
+_P, _LOW29, _LOW32 = U64(PRIME), U64((1 << 29) - 1), U64((1 << 32) - 1)
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -32,41 +34,111 @@ def signed(x: np.ndarray) -> np.ndarray:
     return x.view(np.int64)
 
 
-_BYTES = [mix(np.arange(1 + 1000 * k, 257 + 1000 * k, dtype=U64)) for k in range(2)]
+def reduced(x: np.ndarray) -> np.ndarray:
+    """64-bit values modulo the prime."""
+    x = (x & _P) + (x >> U64(61))
+    return np.where(x >= _P, x - _P, x)
+
+
+def times(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Products modulo the prime, by halves of 29 and 32 bits, as 2**61 counts as 1."""
+    ah, al, bh, bl = a >> U64(32), a & _LOW32, b >> U64(32), b & _LOW32
+    middle = ah * bl
+    middle += al * bh
+    ah *= bh
+    ah <<= U64(3)
+    al *= bl
+    ah += middle >> U64(29)
+    ah += (middle & _LOW29) << U64(32)
+    ah += al & _P
+    ah += al >> U64(61)
+    return reduced(ah)
+
+
+_BYTES = [reduced(mix(np.arange(1 + 1000 * k, 257 + 1000 * k, dtype=U64))) for k in range(2)]
 _POWERS: dict[tuple[int, bool], np.ndarray] = {}
 
 
 def powers(n: int, which: int, inverse: bool = False) -> np.ndarray:
-    """base**0 .. base**(n-1) modulo 2**64, or of the base's inverse."""
+    """base**0 .. base**(n-1) modulo the prime, or of the base's inverse. Those of a slice are kept, at most 8 MB in all."""
     have = _POWERS.get((which, inverse))
     if have is None or len(have) < n:
-        base = BASES[which] if not inverse else pow(BASES[which], -1, 1 << 64)
-        have = np.full(max(n, SLICE + 4096), base, dtype=U64)
-        have[0] = 1
-        have = np.multiply.accumulate(have)
-        if n <= 8 * SLICE:
+        base = BASES[which] if not inverse else pow(BASES[which], -1, PRIME)
+        size = max(n, SLICE + 4096)
+        have = np.ones(1, dtype=U64)
+        while len(have) < size:
+            step = U64(pow(base, len(have), PRIME))
+            have = np.concatenate([have, times(have, np.broadcast_to(step, have.shape))])
+        have = have[:size].copy()
+        if n <= SLICE + 4096:
             _POWERS[which, inverse] = have
     return have[:n]
 
 
 class Prefix:
-    """Hashes of ranges of a sequence of 64-bit symbols, each in constant time."""
+    """Hashes of ranges of a sequence of 64-bit symbols, each in constant time: a polynomial modulo a prime.
+
+    (Modulo a power of two, whole families of strings collide for every base.)
+    """
 
     def __init__(self, symbols: np.ndarray, which: int = 0):
         n = len(symbols)
         self.which = which
+        terms = times(reduced(symbols), powers(n, which))
+        high, low = np.cumsum(terms >> U64(32), dtype=U64), np.cumsum(terms & _LOW32, dtype=U64)
         self.sums = np.zeros(n + 1, dtype=U64)
-        np.cumsum(symbols * powers(n, which), out=self.sums[1:])
+        self.sums[1:] = reduced((high >> U64(29)) + ((high & _LOW29) << U64(32)) + reduced(low))
 
     def of(self, start: np.ndarray, stop: np.ndarray) -> np.ndarray:
         inverse = powers(len(self.sums), self.which, True)
-        return mix((self.sums[stop] - self.sums[start]) * inverse[start] + (stop - start).astype(U64))
+        value = times(reduced(self.sums[stop] + (_P - self.sums[start])), inverse[start])
+        return mix(value + ((stop - start).astype(U64) << U64(40)))
 
 
 def byte_prefix(buf: np.ndarray, which: int = 0) -> Prefix:
     return Prefix(_BYTES[which][buf], which)
 
 
+_MASKS = np.array([(1 << (8 * i)) - 1 for i in range(9)], dtype=U64)
+
+
+def eights(buf: np.ndarray) -> np.ndarray:
+    """The eight bytes from every place on as one number, zeros after the end."""
+    padded = np.concatenate([buf, np.zeros(8, dtype=np.uint8)])
+    return np.ndarray((len(buf) + 1,), dtype="<u8", buffer=padded.data, strides=(1,))
+
+
+def names(buf: np.ndarray, starts: np.ndarray, stops: np.ndarray, which: int = 0) -> np.ndarray:
+    """A 64-bit hash of each byte range, whatever its length: the sum of its scrambled eights, each with its place, scrambled."""
+    size = stops - starts
+    count = (size + 7) >> 3
+    cut = np.append(0, np.cumsum(count))
+    block = np.arange(cut[-1]) - np.repeat(cut[:-1], count)
+    at = np.repeat(starts, count) + 8 * block
+    value = eights(buf)[at] & _MASKS[np.minimum(8, np.repeat(stops, count) - at)]
+    total = np.zeros(cut[-1] + 1, dtype=U64)
+    np.cumsum(mix(value + mix(block.astype(U64) + U64(0x51_7C_C1B7 + 0x2722_0A94 * which))), out=total[1:])
+    return mix(total[cut[1:]] - total[cut[:-1]] + (size.astype(U64) << U64(20)))
+
+
+def grams(symbols: np.ndarray, at: np.ndarray, k: int) -> np.ndarray:
+    """A hash of the k symbols from each place on, for a small k."""
+    total = np.full(len(at), k, dtype=U64)
+    for j in range(k):
+        total += mix(symbols[at + j] + U64(0x9E37_79B9_7F4A_7C15 * (j + 1) % (1 << 64)))
+    return mix(total)
+
+
+def short_ranges(buf: np.ndarray, starts: np.ndarray, stops: np.ndarray) -> np.ndarray:
+    """A hash of each byte range of at most 32 bytes."""
+    eight, size = eights(buf), stops - starts
+    total = mix(eight[starts] & _MASKS[np.minimum(8, size)])
+    for j in range(8, int(size.max(initial=0)), 8):
+        more = np.flatnonzero(size > j)
+        total[more] = mix(total[more] * U64(0x9E37_79B9_7F4A_7C15) + (eight[starts[more] + j] & _MASKS[np.minimum(8, size[more] - j)]))
+    return mix(total + size.astype(U64))
+
+
 def slices(column: pa.Array, limit: int = SLICE) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
     """(first row, bytes, offsets of the rows in them) for runs of whole rows; nulls are empty."""
     if column.null_count:

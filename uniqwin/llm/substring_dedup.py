@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from uniqwin.llm.common import doc_texts, table
+from uniqwin.llm.common import doc_texts, lean, table
 from uniqwin.llm.repeats import Rule, marked, word_units
 
 LENGTH, SEED = 13, 5
@@ -52,7 +52,7 @@ def _words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def drop_passages(docs: DataFrame, length: int = LENGTH, seed: int = SEED) -> DataFrame:
     """One row per row of ``docs``: doc_id, n_words, n_removed, kept_sha256."""
-    base = doc_texts(docs).mapInArrow(_words, "doc_id long, n_words long, base_sha256 string")
+    base = doc_texts(docs).mapInArrow(lean(_words), "doc_id long, n_words long, base_sha256 string")
     changed = removed_passages(docs, length, seed).drop("spans").dropDuplicates(["doc_id", "base_sha256"])
     return base.join(changed.withColumnRenamed("kept_sha256", "left_sha256").hint("merge"), ["doc_id", "base_sha256"], "left").select(
         "doc_id", "n_words", F.coalesce("n_removed", F.lit(0)).alias("n_removed"), F.coalesce("left_sha256", "base_sha256").alias("kept_sha256")

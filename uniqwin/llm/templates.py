@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from uniqwin.llm import rolling
-from uniqwin.llm.common import doc_texts, table
+from uniqwin.llm.common import doc_texts, lean, table
 
 WINDOW, COVER, LEAST = 8, 13, 4
 BLOCK = 500_000
@@ -48,7 +48,7 @@ def _unit_hashes() -> np.ndarray:
     raw = "\0".join(UNITS).encode()
     buf = np.frombuffer(raw, dtype=np.uint8)
     stops = np.append(np.flatnonzero(buf == 0), len(buf))
-    return np.sort(rolling.byte_prefix(buf).of(np.append(0, stops[:-1] + 1), stops))
+    return np.sort(rolling.names(buf, np.append(0, stops[:-1] + 1), stops))
 
 
 UNIT_HASHES = _unit_hashes()
@@ -68,7 +68,7 @@ class Template:
         n = len(starts)
         first = np.ones(n, dtype=bool)  # of its text
         first[1:] = rows[1:] != rows[:-1]
-        self.plain = rolling.byte_prefix(lower).of(starts, stops)
+        self.plain = rolling.names(lower, starts, stops)
         digits = np.concatenate([[0], np.cumsum(DIGIT[buf])])
         number = digits[stops] > digits[starts]
         after = np.zeros(n, dtype=bool)
@@ -110,7 +110,6 @@ class Index:
         for at, buf, offsets in rolling.slices(texts):
             t = Template(buf, offsets)
             cut = rolling.ends(t.rows, len(offsets) - 1)
-            prefix = rolling.Prefix(t.code)
             for k in range(len(offsets) - 1):
                 a, b = int(cut[k]), int(cut[k + 1])
                 self.codes.append(t.code[a:b])
@@ -118,7 +117,7 @@ class Index:
                 width = min(WINDOW, b - a)
                 if b - a >= LEAST:
                     s = np.arange(a, b - width + 1)
-                    hashes.append(prefix.of(s, s + width))
+                    hashes.append(rolling.grams(t.code, s, width))
                     owner.append(np.full(len(s), at + k))
                     place.append(s - a)
                     length.append(np.full(len(s), width))
@@ -132,12 +131,11 @@ class Index:
 
     def hits(self, t: Template) -> Iterator[tuple[int, int, int]]:
         """(token of the slice, item number, token of the item) of every equal window."""
-        prefix = rolling.Prefix(t.code)
         for width in self.widths:
             if len(t.code) < width:
                 continue
             s = np.flatnonzero(t.rows[: len(t.rows) - width + 1] == t.rows[width - 1 :])
-            h = prefix.of(s, s + width)
+            h = rolling.grams(t.code, s, width)
             may = np.flatnonzero(self.bitmap[(h & rolling.U64((1 << 20) - 1)).astype(np.int64)])
             lo, hi = np.searchsorted(self.hashes, h[may], "left"), np.searchsorted(self.hashes, h[may], "right")
             for i in np.flatnonzero(hi > lo):
@@ -251,7 +249,7 @@ def template_matches(docs: DataFrame, benchmark: DataFrame, cover: int = COVER,
                 kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.bool_())
                 yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in found], kind) for i, kind in enumerate(kinds)], ["doc_id", "item_id", "covered_tokens", "item_tokens", "verbatim"])
 
-        return rows.mapInArrow(run, SCHEMA)
+        return rows.mapInArrow(lean(run), SCHEMA)
 
     parts = [side(Index(held)) for held in blocks(items, block)] or [side(Index([]))]
     out = parts[0]
@@ -291,7 +289,7 @@ def drop_contaminated(docs: DataFrame, benchmark: DataFrame, cover: int = COVER,
                             keep[at + row] = False
                 yield batch.filter(pa.array(keep))
 
-        return docs.mapInArrow(run, docs.schema)
+        return docs.mapInArrow(lean(run), docs.schema)
 
     for held in blocks(benchmark_items(benchmark), block):
         docs = side(docs, Index(held))

@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from uniqwin.llm import rolling
-from uniqwin.llm.common import doc_texts, table
+from uniqwin.llm.common import doc_texts, lean, table
 
 SAMPLE = 8000
 FEATURES = 2048
@@ -40,11 +40,10 @@ def features(buf: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarr
     """Row and 64-bit id of every feature occurrence, and the words of each row."""
     buf = rolling.LOWER[buf]
     starts, stops, rows = rolling.words(buf, offsets, rolling.NON_WORD)
-    prefix = rolling.byte_prefix(buf)
-    ids, owner = [prefix.of(starts, stops)], [rows]
+    ids, owner = [rolling.names(buf, starts, stops)], [rows]
     for k in PREFIXES:
         long = stops - starts > k
-        ids.append(prefix.of(starts[long], starts[long] + k) ^ rolling.U64(k))
+        ids.append(rolling.short_ranges(buf, starts[long], starts[long] + k) ^ rolling.U64(k))
         owner.append(rows[long])
     return np.concatenate(owner), np.concatenate(ids), np.bincount(rows, minlength=len(offsets) - 1)
 
@@ -150,7 +149,7 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, n_features:
     n_bad, n_good = sizes.get(True, 0), sizes.get(False, 0)
     if not n_bad or not n_good:
         return nothing
-    stats = rows.mapInArrow(presence, "id long, n long, bad long").groupBy("id").agg(F.sum("n").alias("n"), F.sum("bad").alias("bad")).filter("n >= 4")
+    stats = rows.mapInArrow(lean(presence), "id long, n long, bad long").groupBy("id").agg(F.sum("n").alias("n"), F.sum("bad").alias("bad")).filter("n >= 4")
     share = F.lit(n_bad / (n_bad + n_good))
     chi = F.pow(F.col("bad") - F.col("n") * share, 2) / (F.col("n") * share * (1 - share))
     lift = F.log(((F.col("bad") + 0.5) / (n_bad + 1)) / ((F.col("n") - F.col("bad") + 0.5) / (n_good + 1)))
@@ -178,7 +177,7 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, n_features:
                     ["grade", "places", "counts"],
                 )
 
-    sampled = rows.mapInArrow(chosen, "grade long, places array<int>, counts array<int>").collect()  # at most ``sample`` rows
+    sampled = rows.mapInArrow(lean(chosen), "grade long, places array<int>, counts array<int>").collect()  # at most ``sample`` rows
     lengths = np.array([len(r["places"]) for r in sampled])
     owner = np.repeat(np.arange(len(sampled)), lengths)
     places = np.fromiter((p for r in sampled for p in r["places"]), dtype=np.int64, count=int(lengths.sum()))
@@ -200,7 +199,7 @@ def grade(docs: DataFrame, model: Ordinal) -> DataFrame:
                     ["doc_id", "expected_severity", "severity", "p_toxic", "toxic"],
                 )
 
-    return doc_texts(docs).mapInArrow(run, "doc_id long, expected_severity double, severity long, p_toxic double, toxic boolean")
+    return doc_texts(docs).mapInArrow(lean(run), "doc_id long, expected_severity double, severity long, p_toxic double, toxic boolean")
 
 
 def drop_toxic(docs: DataFrame, model: Ordinal) -> DataFrame:
@@ -212,7 +211,7 @@ def drop_toxic(docs: DataFrame, model: Ordinal) -> DataFrame:
             toxic = [model.at_least(model.score(buf, offsets))[:, 0] >= 0.5 for _, buf, offsets in rolling.slices(batch.column(place))]
             yield batch.filter(pa.array(~np.concatenate(toxic))) if toxic else batch
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(lean(run), docs.schema)
 
 
 def op5_ordinal_toxicity(spark, sf_dir):
