@@ -1,8 +1,10 @@
 """PII, style tree, toxicity, templates, BPE: small cases against plain rules."""
 
 import hashlib
+import random
 import re
 import struct
+import time
 
 import numpy as np
 import pytest
@@ -30,6 +32,10 @@ DOCS = "doc_id long, text string"
         ("４１１１ 1111 1111 1111", "card", "４１１１ 1111 1111 1111"),
         ("x 4111 1111 1111 one one one one", "card", "4111 1111 1111 one one one one"),
         ("zero​width@ex​ample.org", "email", "zero​width@ex​ample.org"),
+        ("mail me at jane dot doe at mail dot example dot org", "email", "jane dot doe at mail dot example dot org"),
+        ("please write to jane at example.com today", "email", "jane at example.com"),
+        ("j.doe at mail.example.com. More", "email", "j.doe at mail.example.com"),
+        ("one   [at]   two   [dot]   com", "email", "one   [at]   two   [dot]   com"),
     ],
 )
 def test_disguised_identifiers(text, kind, found):
@@ -37,12 +43,30 @@ def test_disguised_identifiers(text, kind, found):
     assert [text[a:b] for a, b in pii.added(text, base)[kind]] == [found]
 
 
-@pytest.mark.parametrize("text", ["Look at the sky. It is dot and at", "One two three, and then four five.", "été où l'œil à la fenêtre", "see section 4.2.1 at page 7.", "", "un deux ou trois"])
+@pytest.mark.parametrize("text", ["Look at the sky. It is dot and at", "One two three, and then four five.", "été où l'œil à la fenêtre", "see section 4.2.1 at page 7.", "", "un deux ou trois", "Meet at example.com tomorrow", "one" + " " * 200 + "x"])
 def test_plain_text_has_no_spans(text):
     base = pii.find(text)
     assert not any(base.values()) and not any(pii.added(text, base).values())
 
 
+@pytest.mark.parametrize("piece", ["1", " ", ".", "a.", "1.", "(", "+", "@", "a@", "[", "one ", "a at ", "a dot ", "x at b dot c ", "l1", "+1 ", "\t\n", "&#", "1 dot ", "double "])
+def test_long_runs_take_linear_time(piece):
+    began = time.perf_counter()
+    for text in (piece * (300_000 // len(piece)), "one " + piece * (300_000 // len(piece)) + "x", ("0 " + piece * 50 + "x ") * (300_000 // (50 * len(piece)))):
+        pii.added(text, pii.find(text))
+    assert time.perf_counter() - began < 30
+
+
+def test_base_spans_of_random_strings():
+    rng = random.Random(5)
+    for _ in range(4000):
+        text = "".join(rng.choice("12.. @a+-(){") for _ in range(rng.randint(0, 40)))
+        found = pii.find(text)
+        assert found["email"] == [m.span() for m in re.finditer(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", text)]
+        assert found["ip"] == [m.span() for m in re.finditer(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", text) if all(int(p) <= 255 for p in m[0].split("."))]
+        pii.added(text, found)
+
+
 def test_base_spans_follow_the_patterns(spark):
     texts = ["a@b.c@d.e f@g", "x.y+z@mail-1.example.co.uk, (a@b.c)", "1.2.3.4.5 999.1.1.1 1.2.3.256 01.002.3.4", "4111 1111 1111 1111 and 4111-1111-1111-1112 12345678901234567890", "+1 (206) 555-0100. +12 +123456789012345678", "é a@b.c 😀 +44 20 7946 0958", None, ""]
     docs = spark.createDataFrame(list(enumerate(texts)), DOCS).withColumn("spans", F.lit("other"))

@@ -6,7 +6,11 @@ Base spans come from four patterns on the text as it is. Then transducers rewrit
 keep, for every rewritten piece, where it came from. The same patterns run on the
 rewritten text; a match that holds a rewritten piece is mapped back to the source characters
 and added. Base spans always stay; an added span equal to or inside a base span of its
-kind is not repeated.
+kind is not repeated. All patterns and scanners pass over a text in time that grows with its length alone:
+runs are taken whole (possessive) and only looked at from their beginning.
+
+"name at host.tld" without any said dot is an address only if the name isn't a mere word, or a word such as
+"mail" or "contact" stands before it. Where the host of one "at" is the name of the next, the next one counts.
 
 Offsets are code points, end exclusive. Null and empty texts have no spans. Texts
 are read whole; a text without any disguise skips the rewriting.
@@ -30,7 +34,7 @@ KINDS = ("email", "ip", "card", "phone")
 
 #: The patterns of the four kinds (fixed values).
 EMAIL = re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
-IP = re.compile(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)")
+IP = re.compile(r"(?<![0-9])[0-9]++(\.[0-9]++)(\.[0-9]++)(\.[0-9]++)")
 CARD = re.compile(r"[0-9]([\x20-]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 
@@ -64,23 +68,26 @@ TLDS = "com|org|net|edu|gov|mil|int|info|biz|io|ai|co|eu|uk|us|de|fr|es|at|ch|it
 
 _AT, _DOT = r"(?:at|ät|arroba|arobase|@)", r"(?:dot|punkt|punto|point|period|\.)"
 _OPEN, _CLOSE = r"[\[({<«]", r"[\])}>»]"
-BRACKETED = re.compile(rf"\s*{_OPEN}\s*(?:(?P<at>{_AT})|(?P<dot>{_DOT})|(?P<dash>dash|hyphen|minus|-)|(?P<line>underscore|_)|(?P<plus>plus|\+))\s*{_CLOSE}\s*", re.I)
+BRACKETED = re.compile(rf"(?:(?<!\s)\s++)?{_OPEN}\s*+(?:(?P<at>{_AT})|(?P<dot>{_DOT})|(?P<dash>dash|hyphen|minus|-)|(?P<line>underscore|_)|(?P<plus>plus|\+))\s*+{_CLOSE}\s*+", re.I)
 REFERENCE = re.compile(r"&(?:#[0-9]{1,7}|#[xX][0-9a-fA-F]{1,6}|commat|period|nbsp|hyphen|plus|lowbar);|%40")
-PLAIN = re.compile(
-    rf"(?<![A-Za-z0-9])[A-Za-z0-9][A-Za-z0-9_%+-]*(?:(?:\s+(?:dot|DOT|punto|punkt|point)\s+|\.)[A-Za-z0-9_%+-]+)*"
-    rf"(?P<at>\s+(?:at|AT|At|arroba|arobase)\s+|\s+@\s*|@\s+)"
-    rf"[A-Za-z0-9-]+(?:(?P<said>(?:\s+(?:dot|DOT|Dot|punto|punkt|point)\s+[A-Za-z0-9-]+|\.[A-Za-z0-9-]+)*\s+(?:dot|DOT|Dot|punto|punkt|point)\s+[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*)|(?:\.[A-Za-z0-9-]+)*\.(?:{TLDS})(?![A-Za-z0-9-]))"
-)
-SAID_DOT = re.compile(r"\s+(?:dot|punto|punkt|point)\s+", re.I)
-SPACED = re.compile(r"(?<=[A-Za-z0-9])\s*(?P<dot>\.)\s+(?=[a-z]{2,}\b)|(?<=[A-Za-z0-9])\s+(?P<dot2>\.)\s*(?=[A-Za-z0-9])")
+#: The "at" between name and host, and the host after it, dots said or written.
+AT_WORD = re.compile(r"(?<!\s)\s++(?:(?P<word>at|AT|At|arroba|arobase)\s++|@\s*+)|@\s++")
+HOST = re.compile(r"[A-Za-z0-9-]++(?:(?:\s++(?:dot|DOT|Dot|punto|punkt|point)\s++|\.)[A-Za-z0-9-]++)++")
+TLD = re.compile(rf"\.(?:{TLDS})(?![A-Za-z0-9-])")
+SAID_DOT = re.compile(r"(?<!\s)\s++(?:dot|punto|punkt|point)\s++", re.I)
+NAME_PART = LOCAL - {"."}
+DOT_WORDS = ("dot", "DOT", "punto", "punkt", "point")
+#: Words that announce an address (fixed values).
+CUE = re.compile(r"(?:mail|contact|write|reach|address|kontakt|schreib|adress|correo|courriel|escrib)\w*\W{1,3}(?:\w+\W{1,3}){0,3}$", re.I)
 _WORD = "|".join(sorted(map(re.escape, DIGITS), key=len, reverse=True))
 #: A run of at least four digits, of which some are words.
 SPELLED = re.compile(
-    rf"(?<!\w)(?:(?:plus|\+)[\s.,-]*)?(?:(?:double|triple)\s+)?(?:{_WORD}|[0-9]+)(?:(?:[\s,()./-]+|\s*\b(?:dot|point|punto|punkt|dash|hyphen|minus)\b\s*)+(?:(?:double|triple)\s+)?(?:{_WORD}|[0-9]+)){{3,}}(?!\w)",
+    rf"(?<!\w)(?:(?:plus|\+)[\s.,-]*+)?(?:(?:double|triple)\s++)?(?:{_WORD}|[0-9]++)(?:(?:[\s,()./-]++|\b(?:dot|point|punto|punkt|dash|hyphen|minus)\b)++(?:(?:double|triple)\s++)?(?:{_WORD}|[0-9]++)){{3,}}(?!\w)",
     re.I,
 )
 SPELLED_PART = re.compile(rf"(?P<many>double|triple)\s+(?P<what>{_WORD}|[0-9])|(?P<word>{_WORD})(?!\w)|(?P<plus>plus)[\s.,-]*|\s*\b(?P<dot>dot|point|punto|punkt)\b\s*|\s*\b(?P<dash>dash|hyphen|minus)\b\s*|(?P<gap>\s*,\s*|\s+)", re.I)
-MIXED = re.compile(r"(?<![A-Za-z])[0-9OolI|SBZ+(][0-9OolI|SBZ .()+-]{6,}[0-9OolI|SBZ](?![A-Za-z])")
+MIXED = re.compile(r"[0-9OolI|SBZ .()+-]{8,}+")
+MIXED_FIRST, MIXED_LAST = frozenset("0123456789OolI|SBZ+("), frozenset("0123456789OolI|SBZ")
 HAS_WORD = re.compile(rf"\b(?:{_WORD})\b", re.I)
 
 
@@ -175,27 +182,70 @@ def bracketed(text: str) -> list[tuple[int, int, str]]:
     return [(m.start(), m.end(), names[m.lastgroup]) for m in BRACKETED.finditer(text)]
 
 
-_AT_WORD = re.compile(r"\s(?:at|arroba|arobase|@)\s|\w@\s|\s@\w", re.I)
+def name_start(text: str, stop: int, free: int) -> int:
+    """Where the name that stops at ``stop`` starts: words joined by dots, written or said."""
+    start = at = stop
+    while True:
+        while at > free and text[at - 1] in NAME_PART:
+            at -= 1
+        if at == start:
+            break
+        start = at
+        if at > free and text[at - 1] == ".":
+            at -= 1
+        else:
+            while at > free and text[at - 1].isspace():
+                at -= 1
+            word = next((w for w in DOT_WORDS if at < start and text.endswith(w, free, at) and at - len(w) > free and text[at - len(w) - 1].isspace()), None)
+            if word is None:
+                break
+            at -= len(word)
+            while at > free and text[at - 1].isspace():
+                at -= 1
+        if at == free or text[at - 1] not in NAME_PART:
+            break
+        start = at  # a word precedes; it is taken by the next turn
+    while start < stop and not (text[start].isascii() and text[start].isalnum()):
+        start += 1
+    return start
 
 
 def said(text: str) -> list[tuple[int, int, str]]:
     """At and dot words of "name at host dot tld"."""
+    found: list[tuple[int, int, int, int]] = []
+    free = 0
+    for m in AT_WORD.finditer(text):
+        start = name_start(text, m.start(), free)
+        host = HOST.match(text, m.end()) if start < m.start() else None
+        free = m.end()
+        if host is None:
+            continue
+        stop = host.end()
+        if not SAID_DOT.search(host[0]):
+            tlds = [t.end() for t in TLD.finditer(host[0])]
+            if not tlds or (m["word"] and text[start : m.start()].isalpha() and not CUE.search(text, max(0, start - 60), start)):
+                continue
+            stop = m.end() + tlds[-1]
+        if found and found[-1][3] == m.start():
+            found.pop()  # its host is this one's name
+        found.append((start, m.start(), m.end(), stop))
     out = []
-    for m in PLAIN.finditer(text) if _AT_WORD.search(text) and ("." in text or SAID_DOT.search(text)) else ():
-        out += [(m.start() + d.start(), m.start() + d.end(), ".") for d in SAID_DOT.finditer(m[0][: m.start("at") - m.start()])]
-        out.append((*m.span("at"), "@"))
-        out += [(m.end("at") + d.start(), m.end("at") + d.end(), ".") for d in SAID_DOT.finditer(text[m.end("at") : m.end()])]
+    for start, at, host, stop in found:
+        out += [(start + d.start(), start + d.end(), ".") for d in SAID_DOT.finditer(text[start:at])]
+        out.append((at, host, "@"))
+        out += [(host + d.start(), host + d.end(), ".") for d in SAID_DOT.finditer(text[host:stop])]
     return out
 
 
+#: A host after an @, dots said or written.
+AFTER = re.compile(r"@[A-Za-z0-9-]++(?:(?:\s++(?:dot|punto|punkt|point)\s++|\.)[A-Za-z0-9-]++)++", re.I)
+
+
 def said_hosts(text: str) -> list[tuple[int, int, str]]:
     """Dot words after an @ that stands in the text: "name@host dot tld"."""
-    out, at = [], text.find("@")
-    follow = re.compile(r"@[A-Za-z0-9-]+(?:(?:\s+(?:dot|punto|punkt|point)\s+|\.)[A-Za-z0-9-]+)+", re.I)
-    while at >= 0:
-        if m := follow.match(text, at):
-            out += [(at + d.start(), at + d.end(), ".") for d in SAID_DOT.finditer(m[0])]
-        at = text.find("@", at + 1)
+    out = []
+    for m in AFTER.finditer(text):
+        out += [(m.start() + d.start(), m.start() + d.end(), ".") for d in SAID_DOT.finditer(m[0])]
     return out
 
 
@@ -220,8 +270,13 @@ def letters(text: str) -> list[tuple[int, int, str]]:
     """Letters that stand for digits inside of runs that are mostly digits."""
     out = []
     for run in MIXED.finditer(text):
-        if sum(c.isdigit() for c in run[0]) >= 5:
-            out += [(run.start() + i, run.start() + i + 1, LETTERS[c]) for i, c in enumerate(run[0]) if c in LETTERS]
+        a, b = run.span()
+        while a < b and (text[a] not in MIXED_FIRST or (a and text[a - 1].isascii() and text[a - 1].isalpha())):
+            a += 1
+        while b > a and (text[b - 1] not in MIXED_LAST or (b < len(text) and text[b].isascii() and text[b].isalpha())):
+            b -= 1
+        if b - a >= 8 and sum(c.isdigit() for c in text[a:b]) >= 5:
+            out += [(i, i + 1, LETTERS[text[i]]) for i in range(a, b) if text[i] in LETTERS]
     return out
 
 
@@ -259,23 +314,33 @@ def find(text: str) -> dict[str, list[tuple[int, int]]]:
     return out
 
 
+def inside(spans: list[tuple[int, int]], start: int, stop: int) -> bool:
+    """Whether a span is in one of sorted spans that don't overlap."""
+    at = bisect_right(spans, (start, 1 << 62)) - 1
+    return at >= 0 and stop <= spans[at][1]
+
+
 def added(text: str, base: dict[str, list[tuple[int, int]]]) -> dict[str, list[tuple[int, int]]]:
     """Spans that only show in the rewritten text."""
     out: dict[str, list[tuple[int, int]]] = {k: [] for k in KINDS}
+    known = {k: [base[k]] for k in KINDS}
 
     def collect(chain: Chain, kinds: tuple[str, ...]) -> None:
         if not chain.steps:
             return
         found = find(chain.text)
         for kind in kinds:
+            new: list[tuple[int, int]] = []
             for a, b in found[kind]:
                 start, stop, changed = chain.back(a, b)
                 while stop > start and text[stop - 1].isspace():
                     stop -= 1
                 while start < stop and text[start].isspace():
                     start += 1
-                if changed and not any(s <= start and stop <= e for s, e in base[kind] + out[kind]):
-                    out[kind].append((start, stop))
+                if changed and not any(inside(spans, start, stop) for spans in known[kind]):
+                    new.append((start, stop))
+            known[kind].append(sorted(new))
+            out[kind] += new
 
     first = Chain(text)
     for rule in (characters, references, bracketed):
