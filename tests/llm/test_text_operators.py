@@ -1,6 +1,7 @@
 """PII, style tree, toxicity, templates, BPE: small cases against plain rules."""
 
 import hashlib
+import math
 import random
 import re
 import struct
@@ -142,6 +143,53 @@ def test_shared_branches_go_without_an_article(spark, monkeypatch):
     assert {r["page_id"]: r["text"] for r in style_tree.main_text(pages).collect()} == want
 
 
+def test_importance_and_removal_equal_brute_force(spark):
+    rng = random.Random(12)
+    shared = [f"shared line {i}" for i in range(6)]
+    rows = []
+    for i in range(60):
+        site, own = f"h{i % 3}.example", lambda: "own " + "".join(rng.choice("abcdefgh") for _ in range(12))
+        box = shared[0] if rng.random() < 0.9 else own()
+        inner = "".join(f"<p>{own()}</p>" for _ in range(rng.randint(1, 4))) + f'<div class="zz">{box}</div><p>{rng.choice(shared[2:4])}</p>'
+        body = f"<article><h1>{own()}</h1>{inner}</article>" if i % 2 else f'<div class="body">{inner}</div>'
+        rows.append((i, f"https://{site}/{i}", f'<body><div class="t{i % 2}">{rng.choice(shared[:5])}</div>{body}<div class="q">{shared[5]}</div><div class="ad">{own()}</div></body>'))
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string")
+    contents, shapes, on = {}, {}, {}
+    parsed = {i: (style_tree.host(url), *style_tree.parse(html)) for i, url, html in rows}
+    for i, (site, blocks, kinds) in parsed.items():
+        for node, feature, kind in {(b.node(site), b.text, 0) for b in blocks} | {(style_tree.key(site, path), shape, 1) for path, shape in kinds}:
+            (shapes if kind else contents).setdefault(node, {}).setdefault(feature, set()).add(i)
+            on.setdefault(node, set()).add(i)
+    want = {}
+    for node, seen in on.items():
+        m, parts = len(seen), []
+        for features in (contents.get(node), shapes.get(node)):
+            counts = [len(f) for f in (features or {}).values()]
+            parts.append(1 - sum(n * math.log(n) for n in counts) / sum(counts) / math.log(m) if m > 1 and counts else (1.0 if m == 1 else 0.0))
+        want[node] = style_tree.CONTENT * parts[0] + (1 - style_tree.CONTENT) * parts[1] if node in contents else parts[1]
+    got = {r["node"]: r["importance"] for r in style_tree.importance(style_tree.style_counts(pages)).collect()}
+    assert got == pytest.approx(want)
+    low = {n for n, v in want.items() if v < style_tree.LOW and len(on[n]) >= style_tree.LEAST_PAGES}
+    rows = {r["page_id"]: r for r in style_tree.main_text(pages).collect()}
+    for i, (site, blocks, _) in parsed.items():
+        inside = any(b.main for b in blocks)
+        left = [b for b in blocks if not (b.node(site) in low and (not b.main or "zz" in b.path)) and "ad" not in b.path.split(".") and (b.main or not inside)]
+        assert rows[i]["text"] == "\n".join(b.text for b in left)
+        assert rows[i]["n_blocks"] == len(blocks)
+    boxes = [b for site, blocks, _ in parsed.values() for b in blocks if b.main and b.styled and b.node(site) in low]
+    assert boxes and not any(b.noise for b in boxes)  # of unknown class, inside of articles
+    assert not any("shared line 5" in r["text"] for r in rows.values())
+
+
+def test_odd_pages_take_linear_time():
+    odd = ["<a " + '"' * 10_001, "<a " * 340_000, "<!-" * 340_000, "<script " * 100_000, "<script>" + "</script" * 100_000, "<b>" * 100_000 + "</i>" * 100_000 + "<hr>" * 100_000]
+    odd += ["<x><div>" + "<b>" * 100_000 + "</x>" * 100_000, "<div>" * 100_000, "<a " + "x= " * 200_000, "<table>" + "<tr><td>a<th>b" * 30_000, "<!--" * 100_000]
+    began = time.perf_counter()
+    for page in odd:
+        style_tree.sifted(page, "", frozenset())
+    assert time.perf_counter() - began < 60
+
+
 def test_importance_is_entropy_based(spark):
     html = "<body><div class=a>same</div><div class=b>own {i}</div></body>"
     pages = spark.createDataFrame([(i, "http://h.example/", html.replace("{i}", str(i))) for i in range(4)], "page_id long, url string, html string")

@@ -5,18 +5,22 @@ Two things are counted at a node: the texts found there (content) and the
 sequence of child tags (presentation), each by the number of pages that have it. A text that
 m_f of the node's m pages share has entropy log(m_f) / log(m): 0 if it is one page's own, 1
 if it is on all. A node's importance is one minus the mean entropy, content and presentation
-weighted. Branches of low importance are removed from each page, as are branches whose
-tag, role or class says what they are (menus, headers, footers, sidebars, notices,
-adverts, forms, comments). Where a page has an article or main element, the text is what is
-inside; that element itself and plain paragraphs in it are kept, however often
-other pages repeat them, since copies of an article are articles too.
+weighted. The tree holds all blocks of a page, and branches of low importance are removed from each page,
+inside of article and main elements too. There, only branches with a class of their own are at stake: the
+article itself and its bare paragraphs are kept however often other pages repeat them, since copies of an article
+are articles too. What is shown on few pages, or differs from page to page, the tree cannot tell from
+the article; of the blocks that it leaves, those go whose tag, role or class name says what they are
+(menus, headers, footers, sidebars, notices, adverts, forms, reader comments), and on a page with an article or
+main element those outside of it. Where the tree would leave nothing of a page, its decisions for that page are dropped.
 
 Counts are summed inside each batch before the shuffle, so a host with a third of all pages
 sends one row per distinct text and batch. The tree comes back to the pages by a join on
 host that broadcasts only a counted small tree.
 
 Null or empty html gives empty text; a url without host joins the pages of the empty host;
-a page's text does not depend on row order; repeated rows are pages of their own.
+a page's text does not depend on row order; repeated rows are pages of their own, also with null page_id. An empty
+table gives an empty result; columns other than page_id, url and html are ignored. A page is read in time that grows
+with its length alone: an unclosed tag, quote or comment reaches to the end of the page.
 """
 
 from __future__ import annotations
@@ -63,8 +67,9 @@ MAIN_HINT = re.compile(r"(?:^| )(?:comment|comments|reply|related|teaser|promo|a
 #: "has-sidebar" and the like speak of a neighbour.
 SPEAKS_OF = re.compile(r"(?:^| )(?:has|with|no|without|is|not)[-_][^ ]*", re.I)
 
+_INSIDE = r"(?:[^>\"']++|\"[^\"]*+\"|'[^']*+'|[\"'])*+"
 TOKEN = re.compile(
-    rf"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<(?P<raw>{RAW})\b(?:[^>\"']|\"[^\"]*\"|'[^']*')*>(?:.*?</(?P=raw)\s*[^>]*>|.*\Z)|<(?P<end>/?)(?P<tag>[a-zA-Z][^\s/>]*)(?P<attrs>(?:[^>\"']|\"[^\"]*\"|'[^']*'|[\"'])*)>|<[!?/][^>]*>",
+    rf"<!--(?:.*?-->|.*+)|<!\[CDATA\[(?:.*?\]\]>|.*+)|<(?P<raw>{RAW})(?![^\s/>]){_INSIDE}(?:>|\Z)(?:.*?</(?P=raw)(?![^\s/>])[^>]*+(?:>|\Z)|.*+)|<(?P<end>/?)(?P<tag>[a-zA-Z][^\s/>]*+)(?P<attrs>{_INSIDE})(?:>|\Z)|<[!?/][^>]*+(?:>|\Z)",
     re.S | re.I,
 )
 #: One whole attribute, so that no value is searched for names.
@@ -78,9 +83,28 @@ class Node:
     path: str
     noise: bool
     main: bool
+    styled: bool = False
     children: list[str] = field(default_factory=list)
 
 
+@dataclass(frozen=True)
+class Block:
+    """A run of text of one style node: its path, whether names mark it, whether it is in the main element, and there below a class."""
+
+    path: str
+    text: str
+    noise: bool
+    main: bool
+    styled: bool
+
+    def node(self, site: str) -> int:
+        return key(site, self.path, "marked") if self.noise else key(site, self.path)
+
+
+#: Characters of a path that are kept; a longer one goes on from its hash.
+PATH = 2000
+
+
 def attributes(text: str) -> dict[str, str]:
     out: dict[str, str] = {}
     for m in ATTRIBUTE.finditer(text):
@@ -88,20 +112,23 @@ def attributes(text: str) -> dict[str, str]:
     return out
 
 
-def parse(page: str) -> tuple[list[tuple[str, str, bool, bool]], list[tuple[str, str]]]:
-    """Blocks as (style path, text, in noise, in main) in page order, and (style path, child tags) of elements."""
+def parse(page: str) -> tuple[list[Block], list[tuple[str, str]]]:
+    """The blocks in page order, and (style path, child tags) of elements."""
     stack = [Node("", "", False, False)]
-    blocks: list[tuple[str, str, bool, bool]] = []
+    blocks: list[Block] = []
     shapes: list[tuple[str, str]] = []
     parts: list[str] = []
     where: list[Node] = [stack[0]]
+    opened: dict[str, list[int]] = {}  # places in the stack by tag
+    outer: list[int] = [0]  # places of the block elements
 
     def flush() -> None:
         if parts:
             text = " ".join(entities.unescape("".join(parts)).split())
             parts.clear()
             if text:
-                blocks.append((where[0].path, text, where[0].noise, where[0].main))
+                at = where[0]
+                blocks.append(Block(at.path, text, at.noise, at.main, at.styled))
 
     def add(text: str) -> None:
         if not parts or (where[0].path != stack[-1].path and not text.isspace() and all(p.isspace() for p in parts)):
@@ -114,11 +141,16 @@ def parse(page: str) -> tuple[list[tuple[str, str, bool, bool]], list[tuple[str,
     def close(depth: int) -> None:
         while len(stack) > depth:
             node = stack.pop()
+            opened[node.tag].pop()
             if node.tag in BLOCKS:
+                outer.pop()
                 flush()
             if node.children:
                 shapes.append((node.path, " ".join(node.children)))
 
+    def last(tags) -> int:
+        return max((opened[t][-1] for t in tags if opened.get(t)), default=0)
+
     at = 0
     for m in TOKEN.finditer(page):
         if m.start() > at:
@@ -132,31 +164,22 @@ def parse(page: str) -> tuple[list[tuple[str, str, bool, bool]], list[tuple[str,
         if m["end"]:
             if tag in BLOCKS:
                 flush()
-            for i in range(len(stack) - 1, 0, -1):
-                if stack[i].tag == tag:
-                    close(i)
-                    break
-                if tag not in BLOCKS and stack[i].tag in BLOCKS:
-                    break  # a stray inline end
+            place = last((tag,))
+            if place and (tag in BLOCKS or place > outer[-1]):  # else a stray inline end
+                close(place)
             continue
         if tag == "br":
             add(" ")
             continue
         if tag in CLOSES_P:
             flush()
-            for i in range(len(stack) - 1, 0, -1):
-                if stack[i].tag == "p":
-                    close(i)
-                    break
-                if stack[i].tag in BLOCKS:
-                    break
+            if stack[outer[-1]].tag == "p":
+                close(outer[-1])
             if tag in SAME:
-                for i in range(len(stack) - 1, 0, -1):
-                    if stack[i].tag == tag or (tag in ("dt", "dd") and stack[i].tag in ("dt", "dd")) or (tag in ("td", "th") and stack[i].tag in ("td", "th")):
-                        close(i)
-                        break
-                    if stack[i].tag in SAME[tag]:
-                        break
+                like = next((pair for pair in (("dt", "dd"), ("td", "th")) if tag in pair), (tag,))
+                place = last(like)
+                if place > last(SAME[tag]):
+                    close(place)
         if tag in VOID:
             continue
         top = stack[-1]
@@ -172,12 +195,17 @@ def parse(page: str) -> tuple[list[tuple[str, str, bool, bool]], list[tuple[str,
         noise = top.noise or (tag in NOISE and not (tag == "header" and top.main)) or hinted or a.get("role", "").lower() in ROLES or "hidden" in a or a.get("aria-hidden") == "true"
         main = (top.main and not noise) or ((tag in MAIN or a.get("role") == "main") and not noise)
         path = f"{top.path}/{tag}.{'.'.join(sorted(a.get('class', '').split()))}" if tag in BLOCKS else top.path
-        if tag in BLOCKS and (not top.children or top.children[-1] != tag) and len(top.children) < 64:
+        if len(path) > PATH:
+            path = f"#{key(path)}"
+        if tag in BLOCKS and (not top.children or top.children[-1] != tag):
             top.children.append(tag)
         if not m["attrs"].endswith("/") or tag in BLOCKS:
-            stack.append(Node(tag, path, noise, main))
+            opened.setdefault(tag, []).append(len(stack))
+            if tag in BLOCKS:
+                outer.append(len(stack))
+            stack.append(Node(tag, path, noise, main, top.styled or (top.main and tag in BLOCKS and bool(a.get("class")))))
     if at < len(page):
-        add(page[at:].split("<")[0] if re.match(r"<[a-zA-Z/!]", page[at:]) else page[at:])
+        add(page[at:])
     flush()
     close(1)
     return blocks, shapes
@@ -201,7 +229,7 @@ def style_counts(pages: DataFrame) -> DataFrame:
             for url, page in zip(batch.column(1).to_pylist(), batch.column(2), strict=True):
                 site = host(url)
                 blocks, shapes = parse(page.as_py() or "")
-                own = {(key(site, path), key(text), 0) for path, text, noise, _ in blocks if not noise} | {(key(site, path), key(shape), 1) for path, shape in shapes}
+                own = {(b.node(site), key(b.text), 0) for b in blocks} | {(key(site, path), key(shape), 1) for path, shape in shapes}
                 seen.update(own | {(node, 0, 2) for node in {n for n, _, _ in own}})
             rows = list(seen.items())
             yield pa.RecordBatch.from_arrays(
@@ -224,14 +252,24 @@ def importance(counts: DataFrame) -> DataFrame:
     return by.select("node", "pages", F.when(content, CONTENT * part[0] + (1 - CONTENT) * part[1]).otherwise(part[1]).alias("importance"))
 
 
-def page_text(page: str, site: str, low: frozenset[int]) -> str:
+def sifted(page: str, site: str, low: frozenset[int]) -> tuple[str, int, int, int]:
+    """Main text, number of blocks, and how many of them went by the tree and by names."""
     blocks, _ = parse(page)
-    inside = any(main for _, _, noise, main in blocks if not noise)
-    return "\n".join(text for path, text, noise, main in blocks if not noise and (main if inside else key(site, path) not in low))
+    inside = any(b.main and not b.noise for b in blocks)
+    named = [b.noise or (inside and not b.main) for b in blocks]
+    gone = [b.node(site) in low and (not b.main or b.styled) for b in blocks]
+    if all(g or n for g, n in zip(gone, named, strict=True)):
+        gone = [False] * len(blocks)
+    text = "\n".join(b.text for b, g, n in zip(blocks, gone, named, strict=True) if not g and not n)
+    return text, len(blocks), sum(gone), sum(n and not g for g, n in zip(gone, named, strict=True))
+
+
+def page_text(page: str, site: str, low: frozenset[int]) -> str:
+    return sifted(page, site, low)[0]
 
 
 def main_text(pages: DataFrame, low: float = LOW, least_pages: int = LEAST_PAGES) -> DataFrame:
-    """Per row of ``pages``: page_id, url, text, n_chars."""
+    """Per row of ``pages``: page_id, url, text, n_chars, and numbers of blocks: all, removed by the tree, of the rest removed by names."""
     rows = pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), F.col("html").cast("string").alias("html"))
     nodes = importance(style_counts(rows)).filter((F.col("importance") < low) & (F.col("pages") >= least_pages)).select("node")
     removed = materialise(nodes, "style-tree")
@@ -243,10 +281,11 @@ def main_text(pages: DataFrame, low: float = LOW, least_pages: int = LEAST_PAGES
         for batch in batches:
             have = [frozenset(x or ()) for x in batch.column(3).to_pylist()] if batch.num_columns > 3 else [low_nodes] * batch.num_rows
             urls = batch.column(1).to_pylist()
-            texts = [page_text(page.as_py() or "", host(url), gone) for url, page, gone in zip(urls, batch.column(2), have, strict=True)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], ["page_id", "url", "text", "n_chars"])
+            rows = [sifted(page.as_py() or "", host(url), gone) for url, page, gone in zip(urls, batch.column(2), have, strict=True)]
+            cells = [pa.array([r[0] for r in rows], pa.string()), pa.array([len(r[0]) for r in rows], pa.int64()), *(pa.array([r[i] for r in rows], pa.int64()) for i in (1, 2, 3))]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *cells], ["page_id", "url", "text", "n_chars", "n_blocks", "n_by_tree", "n_by_names"])
 
-    schema = "page_id long, url string, text string, n_chars long"
+    schema = "page_id long, url string, text string, n_chars long, n_blocks long, n_by_tree long, n_by_names long"
     if low_nodes is not None:
         return rows.mapInArrow(lean(clean), schema)
     return with_nodes(rows, removed).mapInArrow(lean(clean), schema)
@@ -261,11 +300,11 @@ def with_nodes(rows: DataFrame, removed: DataFrame) -> DataFrame:
 
     def nodes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            pairs = [(p, n) for p, url, page in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True) for n in {key(host(url), b[0]) for b in parse(page.as_py() or "")[0]}]
+            pairs = [(p, n) for p, url, page in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True) for n in {b.node(host(url)) for b in parse(page.as_py() or "")[0]}]
             yield pa.RecordBatch.from_arrays([pa.array([p for p, _ in pairs], pa.int64()), pa.array([n for _, n in pairs], pa.int64())], ["page_id", "node"])
 
     lists = rows.mapInArrow(lean(nodes), "page_id long, node long").join(removed.hint("merge"), "node").groupBy("page_id").agg(F.collect_set("node").alias("gone"))
-    return rows.join(lists.hint("merge"), "page_id", "left")
+    return rows.join(lists.withColumnRenamed("page_id", "_page").hint("merge"), F.col("page_id").eqNullSafe(F.col("_page")), "left").select("page_id", "url", "html", "gone")
 
 
 def op2_site_style_tree(spark, sf_dir):
