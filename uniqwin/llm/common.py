@@ -26,6 +26,15 @@ def doc_texts(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
 
 
+def fresh(docs: DataFrame, *names: str) -> list[str]:
+    """Column names that ``docs`` doesn't have, one for each of ``names``."""
+    taken = {c.lower() for c in docs.columns}
+    prefix = "_"
+    while any(f"{prefix}{name}" in taken for name in names):
+        prefix += "_"
+    return [f"{prefix}{name}" for name in names]
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share: spark.checkpoint.dir, or a folder of the warehouse, which they share too, where that is unset."""
     base = spark.conf.get("spark.checkpoint.dir", None) or f"{spark.conf.get('spark.sql.warehouse.dir').rstrip('/')}/_uniqwin"
@@ -78,6 +87,20 @@ def materialise(df: DataFrame, name: str, free: bool = False) -> DataFrame:
     return out
 
 
+def numbered(docs: DataFrame) -> tuple[DataFrame, str]:
+    """``docs`` and a column of it that names its rows in order of doc_id: doc_id itself, or if some are null or repeated a number.
+
+    Null doc_ids come last. Numbered rows are written as a table, so that the numbers hold.
+    """
+    id_ = F.col("doc_id").cast("long")
+    ids = docs.groupBy(id_.alias("doc_id")).agg(F.count(F.lit(1)).alias("n"))
+    if not ids.filter("doc_id IS NULL OR n > 1").limit(1).count():
+        return docs, "doc_id"
+    (row,) = fresh(docs, "row")
+    order = [id_.asc_nulls_last(), F.xxhash64(F.col("text"))]
+    return materialise(docs.repartitionByRange(*order).sortWithinPartitions(*order).withColumn(row, F.monotonically_increasing_id()), "numbered"), row
+
+
 def join_checked(left: DataFrame, right: DataFrame, on: list[str], how: str, limit: int = BROADCAST_ROWS) -> DataFrame:
     """Join with ``right`` broadcast only if it was counted and is small; otherwise a shuffled join.
 
