@@ -109,6 +109,34 @@ def test_repeated_rows_keep_one(spark):
     assert exact_dedup.exact_groups(docs.limit(0)).count() == 0
 
 
+def test_groups_cut_over_partitions(spark):
+    rng = random.Random(3)
+    texts = [("same " * 30 + " " * rng.randint(0, 3)) if rng.random() < 0.6 else f"other {rng.randrange(40)}" for _ in range(1500)]
+    docs = spark.createDataFrame(list(enumerate(texts)), DOCS)
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
+    spark.conf.set("spark.sql.shuffle.partitions", "40")
+    try:
+        sorted_ = exact_dedup.content_sorted(docs).select((F.shiftright("run", 40)).alias("part"), "run").distinct().collect()
+        rows = exact_dedup.exact_groups(docs).collect()
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+        spark.conf.unset("spark.sql.adaptive.coalescePartitions.enabled")
+    norm = [t.replace(" ", "") for t in texts]
+    assert len({r["run"] for r in sorted_}) > len(set(norm)) + 10  # the large group is many runs
+    for r in rows:
+        same = [j for j in range(len(texts)) if norm[j] == norm[r["doc_id"]]]
+        assert (r["keep_id"], r["group_size"]) == (min(same, key=lambda j: (-len(texts[j]), j)), len(same))
+
+
+def test_columns_of_clashing_names_stay(spark):
+    docs = spark.createDataFrame([(1, "a b", 7, "x", 1, 2), (2, "ab", 8, "y", 3, 4), (None, "c\nc", 9, "z", 5, 6)], "doc_id long, text string, _sha int, _gone string, _row int, _id int")
+    assert sorted(map(tuple, exact_dedup.drop_exact(docs).collect()), key=str) == sorted([(1, "a b", 7, "x", 1, 2), (None, "c\nc", 9, "z", 5, 6)], key=str)
+    assert len(jaccard_join.drop_linked(docs).collect()) == 3
+    lines = {r["_sha"]: tuple(r) for r in line_dedup.drop_lines(docs).collect()}
+    assert lines == {7: (1, "a b", 7, "x", 1, 2), 8: (2, "ab", 8, "y", 3, 4), 9: (None, "c", 9, "z", 5, 6)}
+
+
 # ---- Jaccard join ----
 
 

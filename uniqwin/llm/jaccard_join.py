@@ -35,7 +35,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from uniqwin.llm import rolling
-from uniqwin.llm.common import doc_texts, lean, materialise, table
+from uniqwin.llm.common import doc_texts, lean, materialise, numbered, table
 from uniqwin.llm.components import components
 from uniqwin.llm.groups import grouped_links
 
@@ -213,16 +213,10 @@ def drop_linked(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -> Da
     Rows without words are in no component and all stay. Where a doc_id is null or stands at several rows, the
     rows are numbered in a table of their own and linked by number.
     """
-    ids = docs.groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.count(F.lit(1)).alias("n"))
-    if not ids.filter("doc_id IS NULL OR n > 1").limit(1).count():
-        stays = jaccard_components(docs, k, percent).filter("doc_id = component_id").select("doc_id")
-        return docs.join(stays.hint("merge"), "doc_id", "left_semi").select(*docs.columns)
-    rows = materialise(docs.withColumn("_row", F.monotonically_increasing_id()), "numbered")  # a table, so that the numbers hold
-    linked = jaccard_components(rows.select(F.col("_row").alias("doc_id"), "text"), k, percent).select(F.col("doc_id").alias("_row"), "component_id")
-    named = linked.join(rows.select("_row", F.col("doc_id").cast("long").alias("doc_id")).hint("merge"), "_row")
-    order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "_row")
-    stays = named.groupBy("component_id").agg(F.min(order).alias("best")).select(F.col("best._row").alias("_row"))
-    return rows.join(stays.hint("merge"), "_row", "left_semi").select(*docs.columns)
+    rows, row = numbered(docs)
+    linked = jaccard_components(rows.select(F.col(row).cast("long").alias("doc_id"), "text"), k, percent)
+    stays = linked.filter("doc_id = component_id").select(F.col("doc_id").alias(row))
+    return rows.join(stays.hint("merge"), row, "left_semi").select(*docs.columns)
 
 
 def op7_token_groups(spark, sf_dir):

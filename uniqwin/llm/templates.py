@@ -243,7 +243,7 @@ def template_matches(docs: DataFrame, benchmark: DataFrame, cover: int = COVER,
     def side(index: Index) -> DataFrame:
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
-                ids = batch.column(0).to_numpy(zero_copy_only=False)
+                ids = batch.column(0).to_pylist()
                 found = [(ids[at + r], *rest) for at, buf, offsets in rolling.slices(batch.column(1)) for r, *rest in index.matches(buf, offsets)]
                 found = [x for x in found if x[2] >= min(cover, x[3])]
                 kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.bool_())
