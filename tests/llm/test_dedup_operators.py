@@ -249,8 +249,9 @@ def brute_bytes(texts, length):
     return out
 
 
-@pytest.mark.parametrize(("length", "trigger"), [(40, 10), (400, 100), (20, 20)])
-def test_repeated_bytes(spark, texts, length, trigger):
+@pytest.mark.parametrize(("length", "trigger", "group"), [(40, 10, 1024), (400, 100, 1024), (20, 20, 1024), (40, 10, 2)])
+def test_repeated_bytes(spark, texts, length, trigger, group, monkeypatch):
+    monkeypatch.setattr(repeats, "GROUP", group)
     rows = {r["doc_id"]: tuple(r)[1:] for r in suffix_dedup.drop_repeats(frame(spark, texts), length, trigger).select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256").collect()}
     assert rows == dict(enumerate(brute_bytes([*texts, ""], length)))
 
@@ -263,8 +264,27 @@ def test_repeated_rows_are_each_others_copies(spark):
     assert suffix_dedup.drop_repeats(docs.limit(0)).count() == 0
 
 
-@pytest.mark.parametrize(("length", "seed"), [(13, 5), (4, 2), (5, 5)])
-def test_repeated_passages(spark, texts, length, seed):
+def test_suffix_order_is_the_order_of_sorting():
+    rng = random.Random(4)
+    for length in (3, 8, 20, 41):
+        texts = [bytes(rng.choice(b"ab\xff\0") for _ in range(rng.randint(0, 90))) * rng.randint(1, 2) for _ in range(20)]
+        owner, at, rank = suffix_dedup.suffix_order(texts, length)
+        strings = [texts[o][a : a + length] for o, a in zip(owner, at)]
+        assert len(strings) == sum(max(0, len(t) - length + 1) for t in texts)
+        place = {s: i for i, s in enumerate(sorted(set(strings)))}
+        assert rank.tolist() == [place[s] for s in strings]
+
+
+def test_null_ids_of_repeats(spark):
+    text = " ".join(f"w{i % 90}" for i in range(120))
+    docs = spark.createDataFrame([(None, text), (None, text + " more"), (7, text), (3, None)], DOCS)
+    assert sorted((str(r["doc_id"]), r["n_removed"]) for r in suffix_dedup.drop_repeats(docs).collect()) == sorted([("None", len(text)), ("None", len(text)), ("7", len(text)), ("3", 0)])
+    assert sorted((str(r["doc_id"]), r["n_removed"]) for r in substring_dedup.drop_passages(docs).collect()) == sorted([("None", 120), ("None", 120), ("7", 0), ("3", 0)])
+
+
+@pytest.mark.parametrize(("length", "seed", "group"), [(13, 5, 1024), (4, 2, 1024), (5, 5, 1024), (4, 2, 2)])
+def test_repeated_passages(spark, texts, length, seed, group, monkeypatch):
+    monkeypatch.setattr(repeats, "GROUP", group)
     own = [re.findall(r"[^\x20\x09-\x0D]+", t) for t in [*texts, ""]]
     first = {}
     for i, words in enumerate(own):

@@ -1,21 +1,22 @@
 """Repeated windows of a fixed length over all documents, exactly and without pairs.
 
-Every window of L units (bytes or words) chooses one of the seeds (k-grams) inside of it:
-the one with the smallest rolling hash, the last of equals. Equal windows choose the same seed
-at the same place, so repeats can be found seed by seed. The windows that choose one
-occurrence of a seed are neighbours; together they make its *reach*, a text of at most
-2L - k units. Per document there is about one seed in (L - k) / 2 units.
-
-1. ``scan``: (seed, reach, doc_id, n) for each distinct reach of a document, as hashes.
-2. ``classify``: reaches that recur whole decide all of their windows. Where a seed recurs in
-   different reaches, the windows of one representative of each reach are to be compared.
-3. ``expand``: the texts of those representatives give their windows' hashes, which are
-   counted.
-4. ``finish``: the texts that have any such reach or window are read again and marked.
-
-Rows of a seed are as many as the documents that hold it, never their pairs. Equality is by
-two 64-bit hashes together. All decisions are by content, so repeated rows of a
-document agree.
+Every window of L units (bytes or words) chooses one of the anchors (k-grams) inside of it:
+the one with the smallest rolling hash, the last of equals. Equal windows choose the same anchor
+at the same place, so repeats can be found anchor by anchor. The windows that choose one
+occurrence of an anchor are neighbours; together they make its *phrase*, a text of at most
+2L - k units. Per document there is about one phrase in (L - k) / 2 units.
+
+1. ``scan``: the parse, (seed, reach, doc_id, n): how often each phrase is in each document.
+2. ``dictionary``: the distinct phrases with their frequency. Phrases that recur whole decide
+   all of their windows.
+3. Where an anchor has several phrases, their texts meet, one row per distinct phrase, and are compared in full: by a
+   suffix order (bytes) or by extension from the anchor (words), see ``suffix_dedup`` and ``substring_dedup``. A task takes
+   anchors of up to ``GROUP`` phrases; an anchor with more has its phrases cut into windows, whose hashes are
+   counted with partial sums, so that no anchor is ever one task.
+4. The texts that have any such phrase or window are read again and marked.
+
+Rows of an anchor are as many as its distinct phrases, never pairs. Whole phrases are equal by two hashes of 125 bits
+together. All decisions are by content, so repeated rows of a document agree. A null doc_id counts as the largest.
 """
 
 from __future__ import annotations
@@ -25,12 +26,17 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from uniqwin.llm import rolling
 from uniqwin.llm.common import doc_texts, lean, materialise
 
+#: Phrases of an anchor up to which one task compares them, and bytes of phrases that a task compares at once.
+GROUP, SLICE = 1024, 1 << 19
+#: The doc_id that stands for null.
+NULL_ID = (1 << 63) - 1
+
 LOW32 = rolling.U64(0xFFFF_FFFF)
 
 
@@ -61,15 +67,20 @@ class Reaches:
     row: np.ndarray
     first: np.ndarray  # first and last window start
     last: np.ndarray
-    seed: np.ndarray  # hash of the seed
-    key: np.ndarray  # hash of the whole reach
+    seed: np.ndarray  # hash of the anchor
+    key: np.ndarray  # hash of the whole phrase
+    place: np.ndarray  # of the anchor in the phrase
+
+
+def _no_reaches() -> Reaches:
+    none = np.zeros(0, dtype=np.int64)
+    return Reaches(none, none, none, none.view(rolling.U64), none.view(rolling.U64), none)
 
 
 def reaches(units: Units, length: int, k: int) -> Reaches:
     n = len(units.rows)
     if n < length:
-        none = np.zeros(0, dtype=np.int64)
-        return Reaches(none, none, none, none.view(rolling.U64), none.view(rolling.U64))
+        return _no_reaches()
     at = np.arange(n - k + 1)
     seeds = units.first.of(at, at + k)
     chosen = rolling.sliding_min((seeds & ~LOW32) | (LOW32 - at.astype(rolling.U64)), length - k + 1)
@@ -79,20 +90,35 @@ def reaches(units: Units, length: int, k: int) -> Reaches:
     new[1:] = seed_at[1:] != seed_at[:-1]
     begin = np.flatnonzero(new)
     if not len(begin):
-        none = np.zeros(0, dtype=np.int64)
-        return Reaches(none, none, none, none.view(rolling.U64), none.view(rolling.U64))
+        return _no_reaches()
     first, last = whole[begin], whole[np.append(begin[1:], len(whole)) - 1]
-    return Reaches(units.rows[first], first, last, seeds[seed_at[begin]], units.second.of(first, last + length))
+    return Reaches(units.rows[first], first, last, seeds[seed_at[begin]], units.second.of(first, last + length), seed_at[begin] - first)
+
+
+#: Texts of phrases, place of the anchor in each, anchor and document of each -> phrase, first and last + 1 of its windows that go.
+Compare = Callable[[list[bytes], np.ndarray, np.ndarray, np.ndarray], tuple[np.ndarray, np.ndarray, np.ndarray]]
 
 
 @dataclass(frozen=True)
 class Rule:
-    """What repeats: ``length`` units found by seeds of ``k``; ``earlier``: only in a smaller doc_id, else anywhere else."""
+    """What repeats: ``length`` units found by anchors of ``k``; ``earlier``: only in a smaller doc_id, else anywhere else."""
 
     units: Callable[[np.ndarray, np.ndarray], Units]
     length: int
     k: int
     earlier: bool
+    compare: Compare
+    text: Callable[[np.ndarray, Units, int, int], bytes]  # of units a..b-1
+
+
+def runs(goes: np.ndarray, owner: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(owner, first, last + 1) of the runs of neighbouring places that go, of places in order of owner."""
+    owner, at = owner[goes], at[goes]
+    if not len(owner):
+        return owner, at, at
+    new = np.append(True, (owner[1:] != owner[:-1]) | (at[1:] != at[:-1] + 1))
+    begin = np.flatnonzero(new)
+    return owner[begin], at[begin], at[np.append(begin[1:], len(at)) - 1] + 1
 
 
 def scan(texts: DataFrame, rule: Rule) -> DataFrame:
@@ -116,47 +142,93 @@ def scan(texts: DataFrame, rule: Rule) -> DataFrame:
     return texts.mapInArrow(lean(run), "seed long, reach long, doc_id long, n int")
 
 
-def classify(rows: DataFrame, rule: Rule) -> DataFrame:
-    """(doc_id, reach, whole, compare): reaches of which all windows go, and those whose windows must be compared."""
-    seed, reach = Window.partitionBy("seed"), Window.partitionBy("seed", "reach")
-    several = F.min("reach").over(seed) != F.max("reach").over(seed)
-    if rule.earlier:
-        recurs = F.min("doc_id").over(seed) != F.max("doc_id").over(seed)
-        marks = {"whole": F.min("doc_id").over(reach) < F.col("doc_id"), "compare": F.col("several") & (F.min("doc_id").over(reach) == F.col("doc_id"))}
-    else:
-        recurs = F.sum("n").over(seed) > 1
-        marks = {"whole": F.sum("n").over(reach) > 1, "compare": F.col("several") & (F.row_number().over(reach.orderBy("doc_id")) == 1)}
-    kept = rows.withColumns({"recurs": recurs, "several": several}).filter("recurs")
-    return kept.withColumns(marks).filter("whole OR compare").select("doc_id", "reach", "whole", "compare")
+def dictionary(rows: DataFrame, rule: Rule) -> DataFrame:
+    """(seed, reach, rep, goes, compare, hot): distinct phrases whose anchor recurs.
 
+    rep: smallest document; goes: all windows of the other documents go (or of all, if not ``earlier``); compare:
+    the anchor has other phrases too; hot: more of them than one task takes.
+    """
+    phrases = materialise(rows.groupBy("seed", "reach").agg(F.sum("n").alias("freq"), F.min("doc_id").alias("rep"), F.max("doc_id").alias("last")), "phrases")
+    recurs = F.min("rep") != F.max("last") if rule.earlier else F.sum("freq") > 1
+    seeds = phrases.groupBy("seed").agg(F.count(F.lit(1)).alias("kinds"), recurs.alias("recurs")).filter("recurs")
+    goes = F.col("last") > F.col("rep") if rule.earlier else F.col("freq") > 1
+    return phrases.join(seeds.hint("merge"), "seed").select("seed", "reach", "rep", goes.alias("goes"), (F.col("kinds") > 1).alias("compare"), (F.col("kinds") > GROUP).alias("hot"))
 
-def expand(touched: DataFrame, rule: Rule) -> DataFrame:
-    """(window, window2, doc_id, n): the windows of the reaches to compare, as two hashes."""
+
+def phrase_texts(touched: DataFrame, rule: Rule) -> DataFrame:
+    """(seed, reach, doc_id, place, hot, content) of the phrases to compare."""
+    schema = "seed long, reach long, doc_id long, place int, hot boolean, content binary"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ids = batch.column(0).to_numpy(zero_copy_only=False)
-            lists = batch.column(2)
             for at, buf, offsets in rolling.slices(batch.column(1)):
                 units = rule.units(buf, offsets)
                 r = reaches(units, rule.length, rule.k)
-                wanted = listed(r.row, r.key, lists, at)
-                first, last = r.first[wanted], r.last[wanted]
-                size = last - first + 1
-                start = np.repeat(first - np.append(0, np.cumsum(size)[:-1]), size) + np.arange(size.sum())
-                one, two = units.first.of(start, start + rule.length), units.second.of(start, start + rule.length)
+                which = np.flatnonzero(listed(r.row, r.key, batch.column(2), at))
+                hot = listed(r.row, r.key, batch.column(3), at)
+                which = which[np.unique(np.stack([r.row[which], rolling.signed(r.key[which])]), axis=1, return_index=True)[1]] if len(which) else which
+                text = [rule.text(buf, units, int(a), int(b)) for a, b in zip(r.first[which], r.last[which] + rule.length, strict=True)]
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(rolling.signed(r.seed[which])), pa.array(rolling.signed(r.key[which])), pa.array(ids[at + r.row[which]]), pa.array(r.place[which].astype(np.int32)), pa.array(hot[which]), pa.array(text, pa.binary())],
+                    [c.split()[0] for c in schema.split(", ")],
+                )
+
+    return touched.filter("size(compare) > 0").select("doc_id", "text", "compare", "hot").mapInArrow(lean(run), schema)
+
+
+MARKS = "doc_id long, reach long, first int, stop int"
+
+
+def compared(contents: DataFrame, rule: Rule) -> DataFrame:
+    """(doc_id, reach, first, stop): windows that go, of phrases whose anchors fit a task."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, size, last = [], 0, None
+
+        def marks() -> pa.RecordBatch:
+            seed, reach, ids, place = (np.array([h[i] for h in held], dtype=np.int64) for i in range(4))
+            which, first, stop = rule.compare([h[4] for h in held], place, seed, ids)
+            return pa.RecordBatch.from_arrays([pa.array(ids[which]), pa.array(reach[which]), pa.array(first.astype(np.int32)), pa.array(stop.astype(np.int32))], ["doc_id", "reach", "first", "stop"])
+
+        for batch in batches:
+            for row in zip(*(batch.column(i).to_pylist() for i in range(5)), strict=True):
+                if size > SLICE and row[0] != last:
+                    yield marks()
+                    held, size = [], 0
+                held.append(row)
+                size += len(row[4])
+                last = row[0]
+        if held:
+            yield marks()
+
+    return contents.filter("NOT hot").select("seed", "reach", "doc_id", "place", "content").repartition("seed").sortWithinPartitions("seed").mapInArrow(lean(run), MARKS)
+
+
+def counted(contents: DataFrame, rule: Rule) -> DataFrame:
+    """The same of anchors with more phrases: windows by hash, counted by partial sums."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            reach, ids = (batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1))
+            for at, buf, offsets in rolling.slices(batch.column(2)):
+                units = rule.units(buf, offsets)
+                start = np.flatnonzero(units.rows[: max(0, len(units.rows) - rule.length + 1)] == units.rows[rule.length - 1 :])
                 row = units.rows[start]
-                order = np.lexsort((one, row))
-                one, two, row = one[order], two[order], row[order]
-                new = np.ones(len(row), dtype=bool)
-                new[1:] = (row[1:] != row[:-1]) | (one[1:] != one[:-1]) | (two[1:] != two[:-1])
-                begin = np.flatnonzero(new)
-                count = np.diff(np.append(begin, len(row))).astype(np.int32)
+                one, two = units.first.of(start, start + rule.length), units.second.of(start, start + rule.length)
+                place = start - np.searchsorted(units.rows, row)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(rolling.signed(one[begin])), pa.array(rolling.signed(two[begin])), pa.array(ids[at + row[begin]]), pa.array(count)], ["window", "window2", "doc_id", "n"]
+                    [pa.array(rolling.signed(one)), pa.array(rolling.signed(two)), pa.array(ids[at + row]), pa.array(reach[at + row]), pa.array(place.astype(np.int32))], ["window", "window2", "doc_id", "reach", "first"]
                 )
 
-    return touched.filter("size(compare) > 0").select("doc_id", "text", "compare").mapInArrow(lean(run), "window long, window2 long, doc_id long, n int")
+    schema = "window long, window2 long, doc_id long, reach long, first int"
+    windows = contents.filter("hot").select("reach", "doc_id", "content").mapInArrow(lean(run), schema)
+    windows = materialise(windows, "hot-windows")
+    same = windows.groupBy("window", "window2").agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("least")).filter("n > 1")
+    found = windows.join(same.hint("merge"), ["window", "window2"])
+    if rule.earlier:
+        found = found.filter("least < doc_id")
+    return found.select("doc_id", "reach", "first", (F.col("first") + 1).alias("stop"))
 
 
 def listed(row: np.ndarray, key: np.ndarray, lists: pa.Array, at: int) -> np.ndarray:
@@ -171,14 +243,7 @@ def listed(row: np.ndarray, key: np.ndarray, lists: pa.Array, at: int) -> np.nda
     return out
 
 
-def repeated(windows: DataFrame, rule: Rule) -> DataFrame:
-    """(doc_id, window): windows that go because they are elsewhere too."""
-    same = Window.partitionBy("window", "window2")
-    goes = F.min("doc_id").over(same) < F.col("doc_id") if rule.earlier else F.sum("n").over(same) > 1
-    return windows.withColumn("goes", goes).filter("goes").select("doc_id", "window")
-
-
-def covered(units: Units, rule: Rule, whole: pa.Array, windows: pa.Array, at: int) -> np.ndarray:
+def covered(units: Units, rule: Rule, whole: pa.Array, marks: pa.Array, at: int) -> np.ndarray:
     """Whether each unit of the slice is in a window that goes."""
     n = len(units.rows)
     change = np.zeros(n + 1, dtype=np.int64)
@@ -186,11 +251,19 @@ def covered(units: Units, rule: Rule, whole: pa.Array, windows: pa.Array, at: in
     hit = listed(r.row, r.key, whole, at)
     np.add.at(change, r.first[hit], 1)
     np.add.at(change, r.last[hit] + rule.length, -1)
-    if n >= rule.length:
-        start = np.flatnonzero(units.rows[: n - rule.length + 1] == units.rows[rule.length - 1 :])
-        start = start[listed(units.rows[start], units.first.of(start, start + rule.length), windows, at)]
-        np.add.at(change, start, 1)
-        np.add.at(change, start + rule.length, -1)
+    cut = np.flatnonzero(np.append(True, r.row[1:] != r.row[:-1])) if len(r.row) else np.zeros(0, dtype=np.int64)
+    for a, b in zip(cut, np.append(cut[1:], len(r.row)), strict=True):
+        cell = marks[int(at + r.row[a])]
+        if not cell.is_valid or not len(cell.values):
+            continue
+        reach, first, stop = (cell.values.field(i).to_numpy(zero_copy_only=False) for i in range(3))
+        order = np.argsort(reach, kind="stable")
+        key = rolling.signed(r.key[a:b])
+        low, high = np.searchsorted(reach[order], key, "left"), np.searchsorted(reach[order], key, "right")
+        which = np.repeat(np.arange(a, b), high - low)
+        mark = order[np.repeat(low - np.append(0, np.cumsum(high - low)[:-1]), high - low) + np.arange(int((high - low).sum()))]
+        np.add.at(change, r.first[which] + first[mark], 1)
+        np.add.at(change, r.first[which] + stop[mark] - 1 + rule.length, -1)
     return np.cumsum(change[:-1]) > 0
 
 
@@ -200,12 +273,19 @@ def marked(docs: DataFrame, rule: Rule, write: Callable[[bytes, np.ndarray, Unit
     ``write`` gets the bytes of the text, the marks of its units, the slice's units and the
     text's first unit and byte in it, and returns the values of ``schema`` after doc_id.
     """
-    texts = doc_texts(docs)
-    found = materialise(classify(scan(texts, rule), rule), "reaches")
-    lists = found.groupBy("doc_id").agg(F.collect_list(F.when(F.col("whole"), F.col("reach"))).alias("whole"), F.collect_list(F.when(F.col("compare"), F.col("reach"))).alias("compare"))
+    texts = doc_texts(docs).withColumn("doc_id", F.coalesce("doc_id", F.lit(NULL_ID)))
+    rows = materialise(scan(texts, rule), "parse")
+    found = materialise(dictionary(rows, rule), "dictionary")
+    whole = rows.join(found.filter("goes").select("seed", "reach", "rep").hint("merge"), ["seed", "reach"])
+    whole = whole.filter("doc_id > rep") if rule.earlier else whole
+    ask = found.filter("compare").select(F.col("rep").alias("doc_id"), "reach", F.lit(False).alias("whole"), "hot")
+    lists = whole.select("doc_id", "reach", F.lit(True).alias("whole"), F.lit(False).alias("hot")).unionByName(ask).groupBy("doc_id").agg(
+        *(F.collect_list(F.when(c, F.col("reach"))).alias(n) for n, c in (("whole", F.col("whole")), ("compare", ~F.col("whole")), ("hot", F.col("hot"))))
+    )
     touched = materialise(texts.join(lists.hint("merge"), "doc_id"), "touched")
-    windows = repeated(expand(touched, rule), rule).groupBy("doc_id").agg(F.collect_set("window").alias("windows"))
-    ready = touched.join(windows.hint("merge"), "doc_id", "left").filter("size(whole) > 0 OR windows IS NOT NULL").select("doc_id", "text", "whole", "windows")
+    contents = materialise(phrase_texts(touched, rule), "phrase-texts")
+    marks = compared(contents, rule).unionByName(counted(contents, rule)).groupBy("doc_id").agg(F.collect_list(F.struct("reach", "first", "stop")).alias("marks"))
+    ready = touched.join(marks.hint("merge"), "doc_id", "left").filter("size(whole) > 0 OR marks IS NOT NULL").select("doc_id", "text", "whole", "marks")
     names = [c.split()[0] for c in schema.split(",")]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

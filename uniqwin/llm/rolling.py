@@ -143,7 +143,7 @@ def slices(column: pa.Array, limit: int = SLICE) -> Iterator[tuple[int, np.ndarr
     """(first row, bytes, offsets of the rows in them) for runs of whole rows; nulls are empty."""
     if column.null_count:
         column = column.fill_null("")
-    wide = pa.types.is_large_string(column.type)
+    wide = pa.types.is_large_string(column.type) or pa.types.is_large_binary(column.type)
     n = len(column)
     if not n:
         return

@@ -1,15 +1,16 @@
 """Removal of repeated word passages by seed and extend.
 
-Seeds are winnowed anchors: of the 5-word seeds inside each 13-word window the one with
-the smallest hash. Documents meet at equal seeds. An occurrence is extended both ways
-as far as windows choose it; equal extents are one match with as many documents as have it,
-and where extents differ, every window of the extent is compared by itself, so that a
-match ends exactly where the texts part. Adjacent windows join to maximal repeats.
-No pair of documents is ever formed: a seed in m documents costs m rows.
+Anchors are winnowed: of the 5-word anchors inside each 13-word window the one with
+the smallest hash. Documents meet at equal anchors, each distinct text around an anchor once, with its smallest document. From
+the anchor, matches are extended word by word both ways: texts that agree on i words to the left are one class
+of the i-th left extension, and likewise to the right, so that a class of i words to the left and 13 - 5 - i to the
+right is a match of 13 words (``extended``). Neighbouring matches join to maximal repeats. No pair of documents
+is ever formed: an anchor with m different texts around it costs m rows and 9 classes of each.
 
 A word goes if a window of 13 words that covers it also starts in a document with a smaller doc_id.
 Words are runs of anything but space and \\x09-\\x0D, unchanged. Null texts have none; a
-document of fewer words than a window loses nothing; rows with one doc_id are one document.
+document of fewer words than a window loses nothing; rows with one doc_id are one document, null being one and the largest.
+An empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -23,9 +24,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from uniqwin.llm.common import doc_texts, lean, table
-from uniqwin.llm.repeats import Rule, marked, word_units
+from uniqwin.llm.repeats import NULL_ID, Rule, marked, runs, word_units
 
 LENGTH, SEED = 13, 5
+#: Bytes of a word beyond which its digest stands for it where texts are compared.
+LONG = 100
 
 
 def _write(raw: bytes, marks: np.ndarray, units, at: int, byte: int) -> tuple:
@@ -35,10 +38,65 @@ def _write(raw: bytes, marks: np.ndarray, units, at: int, byte: int) -> tuple:
     return hashlib.sha256(b" ".join(words)).hexdigest(), int(marks.sum()), hashlib.sha256(b" ".join(left)).hexdigest(), list(zip(edge[::2].tolist(), edge[1::2].tolist(), strict=True))
 
 
+def _phrase(buf: np.ndarray, units, a: int, b: int) -> bytes:
+    """Words a..b-1, each on a line; a very long word is named by its digest, marked by a tab, which no word holds."""
+    words = [buf[x:y].tobytes() for x, y in zip(units.starts[a:b].tolist(), units.stops[a:b].tolist(), strict=True)]
+    return b"\n".join([w if len(w) <= LONG else b"\t" + hashlib.sha256(w).hexdigest().encode() for w in words])
+
+
+def _classes(*columns: np.ndarray) -> np.ndarray:
+    """Numbers of the distinct combinations; -1 where a column has -1."""
+    out = columns[0]
+    for c in columns[1:]:
+        valid = (out >= 0) & (c >= 0)
+        new = np.full(len(out), -1, dtype=np.int64)
+        new[valid] = np.unique(out[valid] * (int(c.max(initial=0)) + 1) + c[valid], return_inverse=True)[1]
+        out = new
+    return out
+
+
+def extended(texts: list[bytes], place: np.ndarray, seed: np.ndarray, ids: np.ndarray, length: int, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(text, first, last + 1) of the windows that a text of a smaller document has too, by extension from the anchors."""
+    number: dict[bytes, int] = {}
+    lines = [[number.setdefault(w, len(number)) for w in t.split(b"\n")] for t in texts]
+    size = np.array([len(x) for x in lines], dtype=np.int64)
+    words = np.array([w for x in lines for w in x], dtype=np.int64)
+    begin = np.cumsum(size) - size
+
+    def word(j: int) -> np.ndarray:
+        """The j-th word from the anchor's first on, -1 outside of the text."""
+        at = place + j
+        ok = (at >= 0) & (at < size)
+        return np.where(ok, words[np.where(ok, begin + at, 0)], -1)
+
+    reach = length - k
+    left = [_classes(np.unique(seed, return_inverse=True)[1], *(word(j) for j in range(k)))]
+    right = [left[0]]
+    for i in range(1, reach + 1):
+        left.append(_classes(left[-1], word(-i)))
+        right.append(_classes(right[-1], word(k - 1 + i)))
+    which, first = [], []
+    for i in range(reach + 1):
+        match = _classes(left[i], right[reach - i])
+        at = np.flatnonzero(match >= 0)
+        least = np.full(int(match.max(initial=-1)) + 1, np.iinfo(np.int64).max)
+        np.minimum.at(least, match[at], ids[at])
+        goes = at[least[match[at]] < ids[at]]
+        which.append(goes)
+        first.append(place[goes] - i)
+    which, first = np.concatenate(which), np.concatenate(first)
+    order = np.lexsort((first, which))
+    return runs(np.ones(len(which), dtype=bool), which[order], first[order])
+
+
 def removed_passages(docs: DataFrame, length: int = LENGTH, seed: int = SEED) -> DataFrame:
     """(doc_id, base_sha256, n_removed, kept_sha256, spans) of the documents that lose words; spans: [start, stop) in words."""
     schema = "doc_id long, base_sha256 string, n_removed long, kept_sha256 string, spans array<array<long>>"
-    return marked(docs, Rule(word_units, length, seed, True), _write, schema)
+
+    def compare(texts: list[bytes], place: np.ndarray, anchors: np.ndarray, ids: np.ndarray):
+        return extended(texts, place, anchors, ids, length, seed)
+
+    return marked(docs, Rule(word_units, length, seed, True, compare, _phrase), _write, schema)
 
 
 def _words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -52,10 +110,10 @@ def _words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def drop_passages(docs: DataFrame, length: int = LENGTH, seed: int = SEED) -> DataFrame:
     """One row per row of ``docs``: doc_id, n_words, n_removed, kept_sha256."""
-    base = doc_texts(docs).mapInArrow(lean(_words), "doc_id long, n_words long, base_sha256 string")
+    base = doc_texts(docs).withColumn("doc_id", F.coalesce("doc_id", F.lit(NULL_ID))).mapInArrow(lean(_words), "doc_id long, n_words long, base_sha256 string")
     changed = removed_passages(docs, length, seed).drop("spans").dropDuplicates(["doc_id", "base_sha256"])
     return base.join(changed.withColumnRenamed("kept_sha256", "left_sha256").hint("merge"), ["doc_id", "base_sha256"], "left").select(
-        "doc_id", "n_words", F.coalesce("n_removed", F.lit(0)).alias("n_removed"), F.coalesce("left_sha256", "base_sha256").alias("kept_sha256")
+        F.nullif("doc_id", F.lit(NULL_ID)).alias("doc_id"), "n_words", F.coalesce("n_removed", F.lit(0)).alias("n_removed"), F.coalesce("left_sha256", "base_sha256").alias("kept_sha256")
     )
 
 

@@ -2,17 +2,20 @@
 
 Triggers: a 100-byte string of smallest rolling hash among the 301 inside of a 400-byte
 window ends a phrase's choice (see ``repeats``), so that equal windows are cut alike
-wherever they stand; phrases overlap by the trigger, which makes them prefix-free. The
-dictionary is the set of distinct phrases with their occurrences, the parse is each document's sequence of
-them. Only suffixes that start inside of a repeated phrase or beside a repeated trigger can
-share 400 bytes with another, so only these get a place in the corpus order, and only
-as far as 400 bytes: first whole phrases (dictionary), then the windows of phrases that share a trigger but not
-all of their text. ``order`` builds the complete suffix array from the suffix arrays of dictionary and
-parse for texts that fit one task, and is what the tests hold the distributed form against.
+wherever they stand; phrases overlap so far that each 400-byte string lies inside of one, which makes them prefix-free for
+strings of that length. The parse is each document's phrases, the dictionary is the set of distinct phrases with their
+frequency in the parse. A phrase that the parse has twice repeats whole. For the rest, the suffixes of the dictionary's
+phrases are sorted as far as 400 bytes (``suffix_order``, by doubling of ranks): equal neighbours in that order are
+strings of 400 bytes that the corpus has twice, as the frequency of a string is the sum of those of the phrases it stands in. Only
+suffixes of phrases that share a trigger can be equal so far, so the order is made trigger by trigger, in tasks of bounded size, of
+distinct phrases only: copies cost nothing. Triggers with more phrases than a task takes are counted by window (see
+``repeats``). ``order`` builds the complete suffix array from the suffix arrays of dictionary and parse, for texts that
+fit one task; tests hold it against sorting.
 
 Every byte covered by a 400-byte string that also starts anywhere else, in the same document or
 another, goes; matches never cross documents. Null texts are empty. A text shorter than
-400 bytes loses nothing. Repeated rows are each other's copies.
+400 bytes loses nothing. Repeated rows are each other's copies, also those of null doc_id. An empty table gives an empty
+result; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -25,7 +28,7 @@ from pyspark.sql import functions as F
 
 from uniqwin.llm import rolling
 from uniqwin.llm.common import doc_texts, table
-from uniqwin.llm.repeats import Rule, byte_units, marked
+from uniqwin.llm.repeats import NULL_ID, Rule, byte_units, marked, runs
 
 LENGTH, TRIGGER = 400, 100
 
@@ -37,19 +40,57 @@ def _write(raw: bytes, marks: np.ndarray, units, at: int, byte: int) -> tuple:
     return hashlib.sha256(raw).hexdigest(), int(marks.sum()), len(starts), hashlib.sha256(left).hexdigest(), list(zip(starts.tolist(), stops.tolist(), strict=True))
 
 
+def _phrase(buf: np.ndarray, units, a: int, b: int) -> bytes:
+    return buf[a:b].tobytes()
+
+
+def suffix_order(texts: list[bytes], length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(text, place, rank) of every suffix of at least ``length`` bytes: its rank by its first ``length`` bytes, equals having one rank.
+
+    Ranks of the first h bytes give those of the first 2h, as pairs of the rank here and h bytes on.
+    """
+    size = np.array([len(t) for t in texts], dtype=np.int64)
+    stop = np.cumsum(size)
+    buf = np.frombuffer(b"".join(texts), dtype=np.uint8)
+    owner = np.repeat(np.arange(len(texts)), size)
+    left = stop[owner] - np.arange(len(buf))  # bytes from here to the end of the text
+    have = min(8, length)
+    rank = rolling.eights(buf)[: len(buf)].byteswap() >> rolling.U64(64 - 8 * have)
+    at = np.flatnonzero(left >= have)
+    full = np.full(len(buf), -1, dtype=np.int64)
+    full[at] = np.unique(rank[at], return_inverse=True)[1]
+    while have < length:
+        step = min(have, length - have)
+        at = at[left[at] >= have + step]
+        pair = (full[at].astype(rolling.U64) << rolling.U64(32)) | full[at + step].astype(rolling.U64)
+        new = np.full(len(buf), -1, dtype=np.int64)
+        new[at] = np.unique(pair, return_inverse=True)[1]
+        full, have = new, have + step
+    return owner[at], at - (stop - size)[owner[at]], full[at]
+
+
+def _compare(length: int):
+    def compare(texts: list[bytes], place: np.ndarray, seed: np.ndarray, ids: np.ndarray):
+        owner, at, rank = suffix_order(texts, length)
+        several = np.bincount(rank) > 1 if len(rank) else np.zeros(0, dtype=bool)
+        return runs(several[rank], owner, at)
+
+    return compare
+
+
 def removed_spans(docs: DataFrame, length: int = LENGTH, trigger: int = TRIGGER) -> DataFrame:
     """(doc_id, base_sha256, n_removed, n_spans, kept_sha256, spans) of the documents that lose bytes; spans: [start, stop) in bytes."""
     schema = "doc_id long, base_sha256 string, n_removed long, n_spans long, kept_sha256 string, spans array<array<long>>"
-    return marked(docs, Rule(byte_units, length, trigger, False), _write, schema)
+    return marked(docs, Rule(byte_units, length, trigger, False, _compare(length), _phrase), _write, schema)
 
 
 def drop_repeats(docs: DataFrame, length: int = LENGTH, trigger: int = TRIGGER) -> DataFrame:
     """One row per row of ``docs``: doc_id, n_bytes, n_removed, n_spans, kept_sha256."""
     raw = F.col("text").cast("binary")
-    base = doc_texts(docs).select("doc_id", F.octet_length("text").cast("long").alias("n_bytes"), F.sha2(raw, 256).alias("base_sha256"))
+    base = doc_texts(docs).withColumn("doc_id", F.coalesce("doc_id", F.lit(NULL_ID))).select("doc_id", F.octet_length("text").cast("long").alias("n_bytes"), F.sha2(raw, 256).alias("base_sha256"))
     changed = removed_spans(docs, length, trigger).drop("spans").dropDuplicates(["doc_id", "base_sha256"])
     return base.join(changed.withColumnRenamed("kept_sha256", "left_sha256").hint("merge"), ["doc_id", "base_sha256"], "left").select(
-        "doc_id", "n_bytes", F.coalesce("n_removed", F.lit(0)).alias("n_removed"), F.coalesce("n_spans", F.lit(0)).alias("n_spans"), F.coalesce("left_sha256", "base_sha256").alias("kept_sha256")
+        F.nullif("doc_id", F.lit(NULL_ID)).alias("doc_id"), "n_bytes", F.coalesce("n_removed", F.lit(0)).alias("n_removed"), F.coalesce("n_spans", F.lit(0)).alias("n_spans"), F.coalesce("left_sha256", "base_sha256").alias("kept_sha256")
     )
 
 
