@@ -6,7 +6,8 @@ at the same place, so repeats can be found anchor by anchor. The windows that ch
 occurrence of an anchor are neighbours; together they make its *phrase*, a text of at most
 2L - k units. Per document there is about one phrase in (L - k) / 2 units.
 
-1. ``scan``: the parse, (seed, reach, doc_id, n): how often each phrase is in each document.
+1. ``scan``: the parse, (seed, reach, doc_id, n): how often each phrase is in each document. Only anchors that the
+   corpus has twice go on.
 2. ``dictionary``: the distinct phrases with their frequency. Phrases that recur whole decide
    all of their windows.
 3. Where an anchor has several phrases, their texts meet, one row per distinct phrase, and are compared in full: by a
@@ -15,8 +16,8 @@ occurrence of an anchor are neighbours; together they make its *phrase*, a text
    counted with partial sums, so that no anchor is ever one task.
 4. The texts that have any such phrase or window are read again and marked.
 
-Rows of an anchor are as many as its distinct phrases, never pairs. Whole phrases are equal by two hashes of 125 bits
-together. All decisions are by content, so repeated rows of a document agree. A null doc_id counts as the largest.
+Rows of an anchor are as many as its distinct phrases, never pairs. Whole phrases are equal by the hashes of
+anchor and phrase, of 61 bits each, modulo a prime; parts of phrases by their text. All decisions are by content, so repeated rows of a document agree. A null doc_id counts as the largest.
 """
 
 from __future__ import annotations
@@ -42,24 +43,25 @@ LOW32 = rolling.U64(0xFFFF_FFFF)
 
 @dataclass
 class Units:
-    """The units of the texts of a slice: row of each, and two hashes of ranges. span(a, b): bytes of units a..b-1."""
+    """The units of the texts of a slice: row and symbol of each, hashes of ranges, and a maker of independent ones."""
 
     rows: np.ndarray
+    symbols: np.ndarray
     first: rolling.Prefix
-    second: rolling.Prefix
+    second: Callable[[], rolling.Prefix]
     starts: np.ndarray | None = None
     stops: np.ndarray | None = None
 
 
 def byte_units(buf: np.ndarray, offsets: np.ndarray) -> Units:
     rows = np.repeat(np.arange(len(offsets) - 1), np.diff(offsets))
-    return Units(rows, rolling.byte_prefix(buf, 0), rolling.byte_prefix(buf, 1))
+    return Units(rows, rolling.BYTE_SYMBOLS[buf], rolling.byte_prefix(buf, 0), lambda: rolling.byte_prefix(buf, 1))
 
 
 def word_units(buf: np.ndarray, offsets: np.ndarray) -> Units:
     starts, stops, rows = rolling.words(buf, offsets)
-    symbols = rolling.names(buf, starts, stops, 0), rolling.names(buf, starts, stops, 1)
-    return Units(rows, rolling.Prefix(symbols[0], 0), rolling.Prefix(symbols[1], 1), starts, stops)
+    symbols = rolling.names(buf, starts, stops, 0)
+    return Units(rows, symbols, rolling.Prefix(symbols, 0), lambda: rolling.Prefix(rolling.names(buf, starts, stops, 1), 1), starts, stops)
 
 
 @dataclass
@@ -82,7 +84,7 @@ def reaches(units: Units, length: int, k: int) -> Reaches:
     if n < length:
         return _no_reaches()
     at = np.arange(n - k + 1)
-    seeds = units.first.of(at, at + k)
+    seeds = rolling.choice(units.symbols, k)
     chosen = rolling.sliding_min((seeds & ~LOW32) | (LOW32 - at.astype(rolling.U64)), length - k + 1)
     whole = np.flatnonzero(units.rows[: n - length + 1] == units.rows[length - 1 :])
     seed_at = (LOW32 - (chosen[whole] & LOW32)).astype(np.int64)
@@ -92,7 +94,8 @@ def reaches(units: Units, length: int, k: int) -> Reaches:
     if not len(begin):
         return _no_reaches()
     first, last = whole[begin], whole[np.append(begin[1:], len(whole)) - 1]
-    return Reaches(units.rows[first], first, last, seeds[seed_at[begin]], units.second.of(first, last + length), seed_at[begin] - first)
+    seed_at = seed_at[begin]
+    return Reaches(units.rows[first], first, last, units.first.of(seed_at, seed_at + k), units.first.of(first, last + length), seed_at - first)
 
 
 #: Texts of phrases, place of the anchor in each, anchor and document of each -> phrase, first and last + 1 of its windows that go.
@@ -109,6 +112,7 @@ class Rule:
     earlier: bool
     compare: Compare
     text: Callable[[np.ndarray, Units, int, int], bytes]  # of units a..b-1
+    keep: bool  # whether the parse is small enough to be written; else it is made twice
 
 
 def runs(goes: np.ndarray, owner: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -215,7 +219,7 @@ def counted(contents: DataFrame, rule: Rule) -> DataFrame:
                 units = rule.units(buf, offsets)
                 start = np.flatnonzero(units.rows[: max(0, len(units.rows) - rule.length + 1)] == units.rows[rule.length - 1 :])
                 row = units.rows[start]
-                one, two = units.first.of(start, start + rule.length), units.second.of(start, start + rule.length)
+                one, two = units.first.of(start, start + rule.length), units.second().of(start, start + rule.length)
                 place = start - np.searchsorted(units.rows, row)
                 yield pa.RecordBatch.from_arrays(
                     [pa.array(rolling.signed(one)), pa.array(rolling.signed(two)), pa.array(ids[at + row]), pa.array(reach[at + row]), pa.array(place.astype(np.int32))], ["window", "window2", "doc_id", "reach", "first"]
@@ -274,7 +278,11 @@ def marked(docs: DataFrame, rule: Rule, write: Callable[[bytes, np.ndarray, Unit
     text's first unit and byte in it, and returns the values of ``schema`` after doc_id.
     """
     texts = doc_texts(docs).withColumn("doc_id", F.coalesce("doc_id", F.lit(NULL_ID)))
-    rows = materialise(scan(texts, rule), "parse")
+    rows = scan(texts, rule)
+    if rule.keep:
+        rows = materialise(rows, "parse")
+    again = rows.groupBy("seed").agg(F.sum("n").alias("times")).filter("times > 1").select("seed")
+    rows = materialise(rows.join(again.hint("merge"), "seed"), "recurring", free=True)
     found = materialise(dictionary(rows, rule), "dictionary")
     whole = rows.join(found.filter("goes").select("seed", "reach", "rep").hint("merge"), ["seed", "reach"])
     whole = whole.filter("doc_id > rep") if rule.earlier else whole

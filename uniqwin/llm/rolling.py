@@ -6,6 +6,7 @@ bytes (a longer text is a run of its own), so that memory follows the slice, not
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -14,6 +15,12 @@ import pyarrow as pa
 SLICE = 1 << 18
 U64 = np.uint64
 
+# Arrays of a slice come from the heap and go back to it; fresh pages for each of them would take most of the time.
+# (glibc's M_MMAP_THRESHOLD and M_TRIM_THRESHOLD; a worker trims its heap after each partition, see common.lean.)
+if _mallopt := getattr(ctypes.CDLL(None), "mallopt", None):
+    _mallopt(-3, 32 << 20)
+    _mallopt(-1, 128 << 20)
+
 #: Modulus of the prefix hashes, a prime of 61 bits, and their two bases (fixed values).
 PRIME = (1 << 61) - 1
 BASES = (0x1E3779B97F4A7C15, 0x16E8FEB86659FD93)
@@ -55,7 +62,9 @@ def times(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return reduced(ah)
 
 
-_BYTES = [reduced(mix(np.arange(1 + 1000 * k, 257 + 1000 * k, dtype=U64))) for k in range(2)]
+#: Symbols of bytes: 29 bits, so that a product has fewer parts.
+_BYTES = [mix(np.arange(1 + 1000 * k, 257 + 1000 * k, dtype=U64)) >> U64(35) for k in range(2)]
+BYTE_SYMBOLS = mix(np.arange(1, 257, dtype=U64))
 _POWERS: dict[tuple[int, bool], np.ndarray] = {}
 
 
@@ -81,10 +90,17 @@ class Prefix:
     (Modulo a power of two, whole families of strings collide for every base.)
     """
 
-    def __init__(self, symbols: np.ndarray, which: int = 0):
+    def __init__(self, symbols: np.ndarray, which: int = 0, small: bool = False):
+        """``small``: the symbols are below 2**29."""
         n = len(symbols)
         self.which = which
-        terms = times(reduced(symbols), powers(n, which))
+        if small:
+            weight = powers(n, which)
+            middle, terms = (weight >> U64(32)) * symbols, (weight & _LOW32) * symbols
+            terms += middle >> U64(29)
+            terms += (middle & _LOW29) << U64(32)
+        else:
+            terms = times(reduced(symbols), powers(n, which))
         high, low = np.cumsum(terms >> U64(32), dtype=U64), np.cumsum(terms & _LOW32, dtype=U64)
         self.sums = np.zeros(n + 1, dtype=U64)
         self.sums[1:] = reduced((high >> U64(29)) + ((high & _LOW29) << U64(32)) + reduced(low))
@@ -96,7 +112,30 @@ class Prefix:
 
 
 def byte_prefix(buf: np.ndarray, which: int = 0) -> Prefix:
-    return Prefix(_BYTES[which][buf], which)
+    return Prefix(_BYTES[which][buf], which, True)
+
+
+_CHOICE = 0x9E3779B97F4A7C15
+_WEIGHTS: list[np.ndarray] = []
+
+
+def choice(symbols: np.ndarray, k: int) -> np.ndarray:
+    """A value of every k-gram to choose one by. Equal k-grams have equal values; it is no name, as unlike ones can have them too."""
+    n = len(symbols)
+    if not _WEIGHTS or len(_WEIGHTS[0]) < n:
+        size = max(n, SLICE + 4096)
+        made = []
+        for base in (_CHOICE, pow(_CHOICE, -1, 1 << 64)):
+            w = np.full(size, base, dtype=U64)
+            w[0] = 1
+            made.append(np.multiply.accumulate(w))
+        if n <= SLICE + 4096:
+            _WEIGHTS[:] = made
+    else:
+        made = _WEIGHTS
+    sums = np.zeros(n + 1, dtype=U64)
+    np.cumsum(symbols * made[0][:n], out=sums[1:])
+    return mix((sums[k:] - sums[:-k]) * made[1][: n - k + 1])
 
 
 _MASKS = np.array([(1 << (8 * i)) - 1 for i in range(9)], dtype=U64)

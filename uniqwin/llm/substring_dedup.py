@@ -96,7 +96,7 @@ def removed_passages(docs: DataFrame, length: int = LENGTH, seed: int = SEED) ->
     def compare(texts: list[bytes], place: np.ndarray, anchors: np.ndarray, ids: np.ndarray):
         return extended(texts, place, anchors, ids, length, seed)
 
-    return marked(docs, Rule(word_units, length, seed, True, compare, _phrase), _write, schema)
+    return marked(docs, Rule(word_units, length, seed, True, compare, _phrase, False), _write, schema)
 
 
 def _words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

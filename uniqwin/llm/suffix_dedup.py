@@ -81,7 +81,7 @@ def _compare(length: int):
 def removed_spans(docs: DataFrame, length: int = LENGTH, trigger: int = TRIGGER) -> DataFrame:
     """(doc_id, base_sha256, n_removed, n_spans, kept_sha256, spans) of the documents that lose bytes; spans: [start, stop) in bytes."""
     schema = "doc_id long, base_sha256 string, n_removed long, n_spans long, kept_sha256 string, spans array<array<long>>"
-    return marked(docs, Rule(byte_units, length, trigger, False, _compare(length), _phrase), _write, schema)
+    return marked(docs, Rule(byte_units, length, trigger, False, _compare(length), _phrase, True), _write, schema)
 
 
 def drop_repeats(docs: DataFrame, length: int = LENGTH, trigger: int = TRIGGER) -> DataFrame:
