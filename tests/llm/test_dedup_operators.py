@@ -249,6 +249,20 @@ def brute_bytes(texts, length):
     return out
 
 
+def test_order_and_extension_agree(texts, monkeypatch):
+    raw = [t.encode() for t in texts if len(t) >= 40]
+    buf = np.frombuffer(b"".join(raw), dtype=np.uint8)
+    r = repeats.reaches(repeats.byte_units(buf, np.append(0, np.cumsum([len(t) for t in raw]))), 40, 10)
+    parts = [buf[a : b + 40].tobytes() for a, b in zip(r.first, r.last)]
+    arrays = parts, r.place, rolling.signed(r.seed), np.zeros(len(parts), dtype=np.int64)
+    compare = suffix_dedup._compare(40, 10)
+    found = []
+    for limit in (1 << 40, 0):
+        monkeypatch.setattr(suffix_dedup, "ORDERED", limit)
+        found.append(sorted(zip(*(x.tolist() for x in compare(*arrays)))))
+    assert found[0] == found[1] and found[0]
+
+
 @pytest.mark.parametrize(("length", "trigger", "group"), [(40, 10, 1024), (400, 100, 1024), (20, 20, 1024), (40, 10, 2)])
 def test_repeated_bytes(spark, texts, length, trigger, group, monkeypatch):
     monkeypatch.setattr(repeats, "GROUP", group)

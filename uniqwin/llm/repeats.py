@@ -33,8 +33,8 @@ from pyspark.sql import functions as F
 from uniqwin.llm import rolling
 from uniqwin.llm.common import doc_texts, lean, materialise
 
-#: Phrases of an anchor up to which one task compares them, and bytes of phrases that a task compares at once.
-GROUP, SLICE = 1024, 1 << 19
+#: Phrases of an anchor up to which one task compares them (some 20 MB of bytes), and bytes of phrases that a task compares at once.
+GROUP, SLICE = 1 << 15, 1 << 19
 #: The doc_id that stands for null.
 NULL_ID = (1 << 63) - 1
 
@@ -125,6 +125,42 @@ def runs(goes: np.ndarray, owner: np.ndarray, at: np.ndarray) -> tuple[np.ndarra
     return owner[begin], at[begin], at[np.append(begin[1:], len(at)) - 1] + 1
 
 
+def _classes(*columns: np.ndarray) -> np.ndarray:
+    """Numbers of the distinct combinations; -1 where a column has -1."""
+    out = columns[0]
+    for c in columns[1:]:
+        valid = (out >= 0) & (c >= 0)
+        new = np.full(len(out), -1, dtype=np.int32)
+        new[valid] = np.unique(out[valid].astype(np.int64) * (int(c.max(initial=0)) + 1) + c[valid], return_inverse=True)[1]
+        out = new
+    return out
+
+
+def extended(unit: Callable[[int], np.ndarray], place: np.ndarray, seed: np.ndarray, length: int, k: int, goes: Callable[[np.ndarray, np.ndarray], np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(phrase, first, last + 1) of the windows that go, by extension from the anchors.
+
+    ``unit(j)``: the j-th unit of each phrase from its anchor's first on, as a small number, -1 outside of the phrase. Phrases that agree on i
+    units to the left are one class of the i-th left extension, likewise to the right; i to the left and the rest to the right
+    are a window. ``goes(class, phrase)`` says which of the phrases of such classes lose the window.
+    """
+    reach = length - k
+    left = [_classes(np.unique(seed, return_inverse=True)[1], *(unit(j) for j in range(k)))]
+    right = [left[0]]
+    for i in range(1, reach + 1):
+        left.append(_classes(left[-1], unit(-i)))
+        right.append(_classes(right[-1], unit(k - 1 + i)))
+    which, first = [], []
+    for i in range(reach + 1):
+        match = _classes(left[i], right[reach - i])
+        at = np.flatnonzero(match >= 0)
+        at = at[goes(match[at], at)]
+        which.append(at)
+        first.append(place[at] - i)
+    which, first = np.concatenate(which), np.concatenate(first)
+    order = np.lexsort((first, which))
+    return runs(np.ones(len(which), dtype=bool), which[order], first[order])
+
+
 def scan(texts: DataFrame, rule: Rule) -> DataFrame:
     """(seed, reach, doc_id, n): how often each reach is in each document row."""
 
@@ -290,8 +326,8 @@ def marked(docs: DataFrame, rule: Rule, write: Callable[[bytes, np.ndarray, Unit
     lists = whole.select("doc_id", "reach", F.lit(True).alias("whole"), F.lit(False).alias("hot")).unionByName(ask).groupBy("doc_id").agg(
         *(F.collect_list(F.when(c, F.col("reach"))).alias(n) for n, c in (("whole", F.col("whole")), ("compare", ~F.col("whole")), ("hot", F.col("hot"))))
     )
-    touched = materialise(texts.join(lists.hint("merge"), "doc_id"), "touched")
-    contents = materialise(phrase_texts(touched, rule), "phrase-texts")
+    touched = materialise(texts.join(lists.hint("merge"), "doc_id"), "touched", free=True)
+    contents = materialise(phrase_texts(touched, rule), "phrase-texts", free=True)
     marks = compared(contents, rule).unionByName(counted(contents, rule)).groupBy("doc_id").agg(F.collect_list(F.struct("reach", "first", "stop")).alias("marks"))
     ready = touched.join(marks.hint("merge"), "doc_id", "left").filter("size(whole) > 0 OR marks IS NOT NULL").select("doc_id", "text", "whole", "marks")
     names = [c.split()[0] for c in schema.split(",")]

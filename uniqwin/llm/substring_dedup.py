@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from uniqwin.llm.common import doc_texts, lean, table
-from uniqwin.llm.repeats import NULL_ID, Rule, marked, runs, word_units
+from uniqwin.llm.repeats import NULL_ID, Rule, extended, marked, word_units
 
 LENGTH, SEED = 13, 5
 #: Bytes of a word beyond which its digest stands for it where texts are compared.
@@ -44,59 +44,33 @@ def _phrase(buf: np.ndarray, units, a: int, b: int) -> bytes:
     return b"\n".join([w if len(w) <= LONG else b"\t" + hashlib.sha256(w).hexdigest().encode() for w in words])
 
 
-def _classes(*columns: np.ndarray) -> np.ndarray:
-    """Numbers of the distinct combinations; -1 where a column has -1."""
-    out = columns[0]
-    for c in columns[1:]:
-        valid = (out >= 0) & (c >= 0)
-        new = np.full(len(out), -1, dtype=np.int64)
-        new[valid] = np.unique(out[valid] * (int(c.max(initial=0)) + 1) + c[valid], return_inverse=True)[1]
-        out = new
-    return out
-
-
-def extended(texts: list[bytes], place: np.ndarray, seed: np.ndarray, ids: np.ndarray, length: int, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(text, first, last + 1) of the windows that a text of a smaller document has too, by extension from the anchors."""
-    number: dict[bytes, int] = {}
-    lines = [[number.setdefault(w, len(number)) for w in t.split(b"\n")] for t in texts]
-    size = np.array([len(x) for x in lines], dtype=np.int64)
-    words = np.array([w for x in lines for w in x], dtype=np.int64)
-    begin = np.cumsum(size) - size
-
-    def word(j: int) -> np.ndarray:
-        """The j-th word from the anchor's first on, -1 outside of the text."""
-        at = place + j
-        ok = (at >= 0) & (at < size)
-        return np.where(ok, words[np.where(ok, begin + at, 0)], -1)
-
-    reach = length - k
-    left = [_classes(np.unique(seed, return_inverse=True)[1], *(word(j) for j in range(k)))]
-    right = [left[0]]
-    for i in range(1, reach + 1):
-        left.append(_classes(left[-1], word(-i)))
-        right.append(_classes(right[-1], word(k - 1 + i)))
-    which, first = [], []
-    for i in range(reach + 1):
-        match = _classes(left[i], right[reach - i])
-        at = np.flatnonzero(match >= 0)
-        least = np.full(int(match.max(initial=-1)) + 1, np.iinfo(np.int64).max)
-        np.minimum.at(least, match[at], ids[at])
-        goes = at[least[match[at]] < ids[at]]
-        which.append(goes)
-        first.append(place[goes] - i)
-    which, first = np.concatenate(which), np.concatenate(first)
-    order = np.lexsort((first, which))
-    return runs(np.ones(len(which), dtype=bool), which[order], first[order])
+def _compare(length: int, k: int):
+    def compare(texts: list[bytes], place: np.ndarray, seed: np.ndarray, ids: np.ndarray):
+        number: dict[bytes, int] = {}
+        lines = [[number.setdefault(w, len(number)) for w in t.split(b"\n")] for t in texts]
+        size = np.array([len(x) for x in lines], dtype=np.int64)
+        words = np.array([w for x in lines for w in x], dtype=np.int64)
+        begin = np.cumsum(size) - size
+
+        def word(j: int) -> np.ndarray:
+            at = place + j
+            ok = (at >= 0) & (at < size)
+            return np.where(ok, words[np.where(ok, begin + at, 0)], -1)
+
+        def earlier(match: np.ndarray, at: np.ndarray) -> np.ndarray:
+            least = np.full(int(match.max(initial=-1)) + 1, np.iinfo(np.int64).max)
+            np.minimum.at(least, match, ids[at])
+            return least[match] < ids[at]
+
+        return extended(word, place, seed, length, k, earlier)
+
+    return compare
 
 
 def removed_passages(docs: DataFrame, length: int = LENGTH, seed: int = SEED) -> DataFrame:
     """(doc_id, base_sha256, n_removed, kept_sha256, spans) of the documents that lose words; spans: [start, stop) in words."""
     schema = "doc_id long, base_sha256 string, n_removed long, kept_sha256 string, spans array<array<long>>"
-
-    def compare(texts: list[bytes], place: np.ndarray, anchors: np.ndarray, ids: np.ndarray):
-        return extended(texts, place, anchors, ids, length, seed)
-
-    return marked(docs, Rule(word_units, length, seed, True, compare, _phrase, False), _write, schema)
+    return marked(docs, Rule(word_units, length, seed, True, _compare(length, seed), _phrase, False), _write, schema)
 
 
 def _words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

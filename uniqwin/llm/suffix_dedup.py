@@ -8,8 +8,8 @@ frequency in the parse. A phrase that the parse has twice repeats whole. For the
 phrases are sorted as far as 400 bytes (``suffix_order``, by doubling of ranks): equal neighbours in that order are
 strings of 400 bytes that the corpus has twice, as the frequency of a string is the sum of those of the phrases it stands in. Only
 suffixes of phrases that share a trigger can be equal so far, so the order is made trigger by trigger, in tasks of bounded size, of
-distinct phrases only: copies cost nothing. Triggers with more phrases than a task takes are counted by window (see
-``repeats``). ``order`` builds the complete suffix array from the suffix arrays of dictionary and parse, for texts that
+distinct phrases only: copies cost nothing. Where a trigger has over ``ORDERED`` phrases, they are extended from it byte by byte, and
+triggers with more phrases than a task takes are counted by window (see ``repeats``). ``order`` builds the complete suffix array from the suffix arrays of dictionary and parse, for texts that
 fit one task; tests hold it against sorting.
 
 Every byte covered by a 400-byte string that also starts anywhere else, in the same document or
@@ -28,9 +28,11 @@ from pyspark.sql import functions as F
 
 from uniqwin.llm import rolling
 from uniqwin.llm.common import doc_texts, table
-from uniqwin.llm.repeats import NULL_ID, Rule, byte_units, marked, runs
+from uniqwin.llm.repeats import NULL_ID, Rule, byte_units, extended, marked, runs
 
 LENGTH, TRIGGER = 400, 100
+#: Phrases of a trigger up to which their suffixes are ordered. More are extended from the trigger byte by byte, in less memory: 300 numbers a phrase each way.
+ORDERED = 1024
 
 
 def _write(raw: bytes, marks: np.ndarray, units, at: int, byte: int) -> tuple:
@@ -69,19 +71,41 @@ def suffix_order(texts: list[bytes], length: int) -> tuple[np.ndarray, np.ndarra
     return owner[at], at - (stop - size)[owner[at]], full[at]
 
 
-def _compare(length: int):
-    def compare(texts: list[bytes], place: np.ndarray, seed: np.ndarray, ids: np.ndarray):
+def _compare(length: int, k: int):
+    def by_order(texts: list[bytes]):
         owner, at, rank = suffix_order(texts, length)
         several = np.bincount(rank) > 1 if len(rank) else np.zeros(0, dtype=bool)
         return runs(several[rank], owner, at)
 
+    def by_extension(texts: list[bytes], place: np.ndarray, seed: np.ndarray):
+        size = np.array([len(t) for t in texts], dtype=np.int64)
+        begin, buf = np.cumsum(size) - size, np.frombuffer(b"".join(texts), dtype=np.uint8)
+
+        def byte(j: int) -> np.ndarray:
+            at = place + j
+            ok = (at >= 0) & (at < size)
+            return np.where(ok, buf[np.where(ok, begin + at, 0)].astype(np.int64), -1)
+
+        return extended(byte, place, seed, length, k, lambda match, at: (np.bincount(match) > 1)[match] if len(match) else match > 0)
+
+    def compare(texts: list[bytes], place: np.ndarray, seed: np.ndarray, ids: np.ndarray):
+        _, kind, count = np.unique(seed, return_inverse=True, return_counts=True)
+        out = []
+        for large in (False, True):
+            at = np.flatnonzero((count[kind] > ORDERED) == large)
+            if len(at):
+                own = [texts[i] for i in at.tolist()]
+                which, first, stop = by_extension(own, place[at], seed[at]) if large else by_order(own)
+                out.append((at[which], first, stop))
+        return tuple(np.concatenate(x) for x in zip(*out, strict=True))
+
     return compare
 
 
 def removed_spans(docs: DataFrame, length: int = LENGTH, trigger: int = TRIGGER) -> DataFrame:
     """(doc_id, base_sha256, n_removed, n_spans, kept_sha256, spans) of the documents that lose bytes; spans: [start, stop) in bytes."""
     schema = "doc_id long, base_sha256 string, n_removed long, n_spans long, kept_sha256 string, spans array<array<long>>"
-    return marked(docs, Rule(byte_units, length, trigger, False, _compare(length), _phrase, True), _write, schema)
+    return marked(docs, Rule(byte_units, length, trigger, False, _compare(length, trigger), _phrase, True), _write, schema)
 
 
 def drop_repeats(docs: DataFrame, length: int = LENGTH, trigger: int = TRIGGER) -> DataFrame:
