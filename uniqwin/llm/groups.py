@@ -1,21 +1,28 @@
 """Exact Jaccard links inside of groups of candidates, by blocks and matrix products.
 
-A group is a component of the candidate graph. Its members are put into blocks of bounded
-numbers of sets and tokens, in order of size, so that a group of any size is many tasks of
-bounded memory; pairs of blocks whose sizes can't be linked are left out. A task returns a
-spanning forest of its links, never its pairs.
+A group is a component of the candidate graph. All members are sorted by (group, size) over the cluster and the
+sorted rows are cut into blocks of bounded numbers of sets and tokens; a block holds many small groups, a large group
+has many blocks. Every group inside of a block is compared by the token-group matrix (``links``), whatever its size.
+Of a group with several blocks, one set of each class linked so far is compared next; pairs of blocks follow only where
+their members are still in different classes and their sizes allow a link, so that a large group of near copies costs
+its blocks, not their pairs. A task returns a spanning forest of its links, never its pairs.
 """
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+import pyarrow as pa
+from pyspark import TaskContext
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-BLOCK_SETS, BLOCK_TOKENS, SUBGROUP, COLUMNS, FEW, SHARE_SETS = 1024, 400_000, 64, 2048, 24, 500
+from uniqwin.llm.common import lean, materialise
+from uniqwin.llm.components import components
+
+BLOCK_SETS, BLOCK_TOKENS, SUBGROUP, COLUMNS = 1024, 400_000, 64, 2048
 
 
 def links(tokens: list[np.ndarray], side: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
@@ -81,59 +88,71 @@ def forest(n: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
         label = new
 
 
-def few_links(tokens: list[np.ndarray], percent: int) -> np.ndarray:
-    """Smallest member of each set's component, for a handful of sets: pair by pair, but for pairs that are connected already."""
-    label = np.arange(len(tokens))
-    for j in range(1, len(tokens)):
-        for i in range(j):
-            x, y = tokens[i], tokens[j]
-            if label[i] != label[j] and 100 * min(len(x), len(y)) >= percent * max(len(x), len(y)):
-                at = np.searchsorted(x, y)
-                both = int((x[np.minimum(at, len(x) - 1)] == y).sum())
-                if 100 * both >= percent * (len(x) + len(y) - both):
-                    low, high = sorted((label[i], label[j]))
-                    label[label == high] = low
-    return label
+def blocks(members: DataFrame) -> DataFrame:
+    """(component, id, n, block): members in order of component and size, cut into blocks; a group that fits is not cut but at the edge of a partition."""
+    most_sets, most_tokens = BLOCK_SETS, BLOCK_TOKENS
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        block, sets, tokens, last = TaskContext.get().partitionId() << 40, 0, 0, None
+        for batch in batches:
+            out = []
+            for component, n in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), strict=True):
+                half = component != last and (2 * sets >= most_sets or 2 * tokens >= most_tokens)
+                if sets and (half or sets >= most_sets or tokens + n > most_tokens):
+                    block, sets, tokens = block + 1, 0, 0
+                sets, tokens, last = sets + 1, tokens + n, component
+                out.append(block)
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(out, pa.int64())], ["component", "id", "n", "block"])
+
+    keys = ["component", "n", "id"]
+    return members.select("component", "id", "n").repartitionByRange(*keys).sortWithinPartitions(*keys).mapInArrow(lean(run), "component long, id long, n long, block long")
 
 
 def grouped_links(members: DataFrame, data: DataFrame, decode: Callable[[list[bytes]], list[np.ndarray]], percent: int) -> DataFrame:
     """(a, b): links that connect all linked members of each group.
 
     ``members``: (component, id, n) with the exact set size n; ``data``: (id, data), from which
-    ``decode`` makes the sorted distinct tokens. Groups of up to ``FEW`` members share tasks;
-    larger ones have tasks of their own, one per pair of blocks.
+    ``decode`` makes the sorted distinct tokens.
     """
-    order = Window.partitionBy("component").orderBy("n", "id")
-    along = order.rowsBetween(Window.unboundedPreceding, 0)
-    block = (F.floor(F.sum("n").over(along) / BLOCK_TOKENS) + F.floor((F.row_number().over(order) - 1) / BLOCK_SETS)).cast("long")
-    placed = members.select("component", "id", "n", block.alias("block"), F.count(F.lit(1)).over(Window.partitionBy("component")).alias("size"), F.max("n").over(Window.partitionBy("component")).alias("most"))
-    placed = placed.withColumn("few", (F.col("size") <= FEW) & (F.col("size") * F.col("most") <= BLOCK_TOKENS))
-    large = placed.filter("NOT few")
-    blocks = large.groupBy("component", "block").agg(F.min("n").alias("low"), F.max("n").alias("high"))
-    other = blocks.select("component", F.col("block").alias("block2"), F.col("low").alias("low2"))
-    pairs = blocks.join(other, "component").filter((F.col("block") <= F.col("block2")) & (100 * F.col("high") >= percent * F.col("low2"))).select("component", "block", "block2")
-    roles = pairs.select("component", "block", "block2", F.explode(F.array_distinct(F.array("block", "block2"))).alias("side"))
-    roles = roles.join(large.select("component", F.col("block").alias("side"), "id"), ["component", "side"]).select("component", "block", "block2", "side", "id", F.lit(-1).cast("long").alias("share"))
-    shares = max(16, members.count() // SHARE_SETS)
-    shared = placed.filter("few").select("component", F.lit(0).cast("long").alias("block"), F.lit(0).cast("long").alias("block2"), F.lit(0).cast("long").alias("side"), "id", F.pmod(F.xxhash64("component"), F.lit(shares)).alias("share"))
-    task = F.when(F.col("share") < 0, F.col("component")).otherwise(F.lit(0))
 
     def compare(frame: pd.DataFrame) -> pd.DataFrame:
         order = np.argsort(frame["component"].to_numpy(), kind="stable")
         component, keys, side = (frame[c].to_numpy()[order] for c in ("component", "id", "side"))
         tokens = decode(list(frame["data"].to_numpy()[order]))
+        first = np.array([t[0] for t in tokens])
         cuts = np.flatnonzero(np.append(True, component[1:] != component[:-1]))
         out = []
         for a, b in zip(cuts, np.append(cuts[1:], len(component)), strict=True):
-            if frame["share"].iat[0] >= 0:
-                label = few_links(tokens[a:b], percent)
-                at = np.arange(a, b)
-            else:
-                at = a + np.argsort(np.array([t[0] for t in tokens[a:b]]), kind="stable")  # near copies mostly share their smallest token
-                label = forest(b - a, *links([tokens[i] for i in at], side[at], percent))
+            at = a + np.argsort(first[a:b], kind="stable")  # near copies mostly share their smallest token
+            label = forest(b - a, *links([tokens[i] for i in at], side[at], percent))
             tied = np.flatnonzero(label != np.arange(len(label)))
             out.append((keys[at[tied]], keys[at[label[tied]]]))
         return pd.DataFrame({"a": np.concatenate([x for x, _ in out]), "b": np.concatenate([y for _, y in out])})
 
-    rows = roles.unionByName(shared).join(data.hint("merge"), "id").withColumn("task", task)
-    return rows.groupBy("share", "task", "block", "block2").applyInPandas(compare, "a long, b long")
+    def linked(roles: DataFrame, *task: str) -> DataFrame:
+        return roles.join(data.hint("merge"), "id").groupBy(*task).applyInPandas(compare, "a long, b long")
+
+    placed = materialise(blocks(members), "blocks")
+    one_side = F.lit(0).cast("long").alias("side")
+    inside = materialise(linked(placed.select("component", "block", "id", one_side), "block"), "links-inside", free=True)
+    spans = placed.groupBy("component", "block").agg(F.min("n").alias("low"), F.max("n").alias("high"))
+    several = spans.groupBy("component").agg(F.count(F.lit(1)).alias("blocks")).filter("blocks > 1").select("component")
+    large = materialise(placed.join(several.hint("merge"), "component"), "large-groups")
+    if not large.limit(1).count():
+        return inside
+
+    def classes(edges: DataFrame) -> DataFrame:
+        found = components(edges).select(F.col("node").alias("id"), F.col("component").alias("class"))
+        return large.join(found.hint("merge"), "id", "left").withColumn("class", F.coalesce("class", "id"))
+
+    leaders = materialise(classes(inside).groupBy("component", "class").agg(F.min("id").alias("id"), F.min(F.struct("id", "n"))["n"].alias("n")), "leaders")
+    led = materialise(blocks(leaders), "leader-blocks")
+    between = materialise(linked(led.select("component", "block", "id", one_side), "block"), "links-leaders")
+    known = classes(inside.unionByName(between))
+    ends = materialise(known.groupBy("component", "block").agg(F.min("n").alias("low"), F.max("n").alias("high"), F.min("class").alias("least"), F.max("class").alias("most")), "block-ends")
+    other = ends.select("component", *(F.col(c).alias(f"{c}2") for c in ("block", "low", "least", "most")))
+    open_ = (F.col("least") != F.col("most")) | (F.col("least2") != F.col("most2")) | (F.col("least") != F.col("least2"))
+    pairs = ends.join(other, "component").filter((F.col("block") < F.col("block2")) & (100 * F.col("high") >= percent * F.col("low2")) & open_).select("component", "block", "block2")
+    roles = pairs.select("component", "block", "block2", F.explode(F.array("block", "block2")).alias("side"))
+    roles = roles.join(large.select("component", F.col("block").alias("side"), "id"), ["component", "side"])
+    return inside.unionByName(between).unionByName(linked(roles.select("component", "block", "block2", "side", "id"), "component", "block", "block2"))
