@@ -332,7 +332,7 @@ def test_ids_and_decoding_equal_the_library(spark):
 
 
 def test_a_full_table_of_words_changes_nothing():
-    small, large = bpe.Bpe(bpe.vocabulary_path(), keep=3), bpe.Bpe(bpe.vocabulary_path())
+    small, large = bpe.Bpe(bpe.vocabulary_path(), keep=600), bpe.Bpe(bpe.vocabulary_path())
     text = "the cat, the dog. other words' that fill it, the cat " * 3
     assert small.encode(text) == large.encode(text)
 

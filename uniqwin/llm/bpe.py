@@ -7,9 +7,10 @@ says (with none: by one space).
 
 The file's pipeline is followed exactly: special tokens are cut out of the raw text, the
 rest is brought to NFC, white space collapsed, lower-cased, split into words, mapped to the
-byte alphabet and merged. Words recur, so a task keeps tables of the words and pieces it has
-seen, of at most ``KEEP`` bytes each; a full table is emptied, which costs time, never results,
-and both are emptied at the end of a partition. A worker that Spark keeps holds the vocabulary alone.
+byte alphabet and merged. Words recur, so a task keeps the ids of the words and pieces it has
+seen in two tables of at most ``KEEP`` bytes each: when the young one is full it becomes the old one, and what is
+found in the old one moves to the young one, so frequent words stay. This costs time, never results.
+Both are emptied at the end of a partition. A worker that Spark keeps holds the vocabulary alone.
 
 Null texts count as empty; empty texts have no tokens. Nothing is truncated.
 """
@@ -34,8 +35,8 @@ SPACE = "\t-\r \x85\xa0  -     　"
 #: What str.split() takes for white space although the property doesn't hold.
 SEPARATORS = "\x1c\x1d\x1e\x1f"
 
-#: Bytes of a table of words, and what an entry takes beside its strings (measured: dict slot, tuple, int, three objects).
-KEEP, ENTRY = 16_000_000, 330
+#: Bytes of a table of words, and what an entry takes beside its characters and ids (measured: dict slot, string, bytes).
+KEEP, ENTRY = 32_000_000, 190
 
 SCHEMA = "doc_id long, n_tokens long, ids binary, ids_sha256 string, decoded string, decoded_sha256 string"
 
@@ -98,67 +99,61 @@ class Bpe:
         pattern = next(p["pattern"]["Regex"] for p in spec["pre_tokenizer"]["pretokenizers"] if p["type"] == "Split")
         self.words = regex.compile(pattern)
         self.spaces = regex.compile(f"[{SPACE}]+")
-        self.known: dict[str, tuple[bytes, str, int]] = {}  # words
-        self.seen: dict[str, tuple[bytes, str, int]] = {}  # pieces of several words
-        self.keep, self.held = keep, {id(self.known): 0, id(self.seen): 0}
-
-    def remember(self, table: dict[str, tuple[bytes, str, int]], key: str, out: tuple[bytes, str, int]) -> None:
-        size = ENTRY + len(key) + len(out[0]) + 2 * len(out[1])
-        if self.held[id(table)] + size > self.keep:
-            table.clear()
-            self.held[id(table)] = 0
-        table[key] = out
-        self.held[id(table)] += size
+        self.young: dict[str, bytes] = {}  # ids of words and of pieces of several words
+        self.old: dict[str, bytes] = {}
+        self.keep, self.held = keep, 0
+
+    def remember(self, key: str, ids: bytes) -> bytes:
+        if len(key) < 100:
+            size = ENTRY + len(key) + len(ids)
+            if self.held + size > self.keep:
+                self.old, self.young, self.held = self.young, {}, 0
+            self.young[key] = ids
+            self.held += size
+        return ids
 
     def forget(self) -> None:
-        for table in (self.known, self.seen):
-            table.clear()
-            self.held[id(table)] = 0
+        self.old, self.young, self.held = {}, {}, 0
 
-    def word(self, word: str) -> tuple[bytes, str, int]:
-        """Ids, joined strings and number of tokens of one word."""
+    def word(self, word: str) -> bytes:
+        """Ids of one word as little-endian unsigned 32-bit integers."""
+        if (out := self.young.get(word)) is not None:
+            return out
+        if (out := self.old.get(word)) is not None:
+            return self.remember(word, out)
         symbols = [self.alphabet[b] for b in word.encode()]
         symbols[-1] += self.end
         ids = [self.vocab[s] for s in merge_word(symbols, self.ranks) if s in self.vocab]
-        out = struct.pack(f"<{len(ids)}I", *ids), self.decode(ids), len(ids)
-        if len(word) < 100:
-            self.remember(self.known, word, out)
-        return out
+        return self.remember(word, struct.pack(f"<{len(ids)}I", *ids))
 
-    def chunk(self, chunk: str) -> tuple[bytes, str, int]:
+    def chunk(self, chunk: str) -> bytes:
         """The same of a piece without white space, which holds one word or more."""
-        if (out := self.known.get(chunk)) is not None:
-            return out
+        if (out := self.old.get(chunk)) is not None:
+            return self.remember(chunk, out)
         words = self.words.findall(chunk)
         if len(words) == 1:
             return self.word(words[0])
-        parts = [p for w in words if (p := self.known.get(w) or self.word(w))[2]]
-        out = b"".join([p[0] for p in parts]), " ".join([p[1] for p in parts]), sum([p[2] for p in parts])
-        if len(chunk) < 100:
-            self.remember(self.seen, chunk, out)
-        return out
+        return self.remember(chunk, b"".join([self.word(w) for w in words]))
 
-    def decode(self, ids) -> str:
-        return " ".join([self.strings[i] for i in ids if i in self.strings])
+    def decode(self, ids: bytes) -> str:
+        return " ".join([self.strings[i] for i in struct.unpack(f"<{len(ids) // 4}I", ids) ])
 
-    def plain(self, text: str) -> list[tuple[bytes, str, int]]:
-        """The pieces of a text without special tokens."""
+    def plain(self, text: str) -> list[bytes]:
+        """The ids of the pieces of a text without special tokens."""
         text = unicodedata.normalize("NFC", text).replace("Σ", "σ").lower()  # each character by itself: no final sigma
         odd = any(c in text for c in SEPARATORS)
-        known, get, chunk = self.known.get, self.seen.get, self.chunk
-        return [known(c) or get(c) or chunk(c) for c in (self.spaces.split(text) if odd else text.split()) if c]
+        chunk = self.chunk
+        return [self.young.get(c) or chunk(c) for c in (self.spaces.split(text) if odd else text.split()) if c]
 
     def encode(self, text: str) -> tuple[bytes, str, int]:
         """Ids as little-endian unsigned 32-bit integers, decoded text, number of ids."""
-        pieces: list[tuple[bytes, str, int]] = []
+        pieces: list[bytes] = []
         at = 0
         for m in self.cut.finditer(text) if self.cut and "<|" in text else ():
-            i = self.special[m[0]]
-            pieces += [*self.plain(text[at : m.start()]), (struct.pack("<I", i), self.strings[i], 1)]
+            pieces += [*self.plain(text[at : m.start()]), struct.pack("<I", self.special[m[0]])]
             at = m.end()
-        pieces += self.plain(text[at:] if at else text)
-        pieces = [p for p in pieces if p[2]]
-        return b"".join([p[0] for p in pieces]), " ".join([p[1] for p in pieces]), sum([p[2] for p in pieces])
+        ids = b"".join(pieces + self.plain(text[at:] if at else text))
+        return ids, self.decode(ids), len(ids) // 4
 
 
 _LOADED: dict[str, Bpe] = {}
