@@ -12,6 +12,8 @@ CHOSEN = [
     "forward_events", "backward_events", "kernels_native_events", "answers_all_events", "answers_sweep_events", "answers_walk_events", "at_most_2_events", "answer_kind_events", "coverage_events",
     "lookup_runs_events", "depth_stats_events", "word_span_benchmark", "word_answers_benchmark", "signatures_benchmark", "tree_size_events", "orders_status_hist", "lineitem_flag_depth",
     "stream_newest_answer", "stream_session", "sequence_stats_docs", "kernels_sql_events", "rel_join_asof", "rel_join_range", "rel_cube", "rel_win_range", "rel_except", "rel_json",
+    "forward_at_events", "lookup_store_events", "at_most_5_events", "depth_kernel_events", "word_context_joined", "lineitem_flag_hist_distributed", "rel_agg_more", "rel_win_more", "rel_unpivot", "rel_intersect_all",
+    "rel_string_more", "rel_array_more", "rel_json_out", "rel_date_more", "rel_hash", "rel_sample",
 ]
 
 pytestmark = pytest.mark.skipif(not os.path.isdir(SF), reason="needs the given tables")

@@ -9,6 +9,10 @@ from functools import cached_property
 import numpy as np
 import pyarrow as pa
 
+from uniqwin.functions import heap
+
+heap.reuse()
+
 #: Symbols that a kernel call takes at once, but for longer single sequences; so few that its arrays stay in the CPU's caches.
 SLICE_SYMBOLS = 60_000
 

@@ -21,15 +21,11 @@ def stats_words(seqs: DataFrame) -> DataFrame:
 
 
 def concordance(seqs: DataFrame, keywords: list[str]) -> DataFrame:
-    """(seq_id, pos, word, start, stop, len, n_words, snippet): the shortest unique context of each occurrence, widened to whole words."""
-    points = keyword_points(seqs, keywords)
-    found = W.answers_at(seqs, points).join(points, ["seq_id", "pos"])
-    text = found.join(seqs.select("seq_id", "text"), "seq_id")
-    snippet = F.col("text").substr(F.col("start").cast("int"), F.col("len").cast("int"))
-    cut = text.withColumn("snippet", snippet)
-    # every piece between spaces is a part of another word
-    n_words = F.size(F.filter(F.split("snippet", " "), lambda w: w != "")).cast("long")
-    return cut.select("seq_id", "pos", "word", "start", "stop", "len", n_words.alias("n_words"), "snippet")
+    """(seq_id, pos, word, start, stop, len, n_words, snippet): the shortest unique context of each whole-word occurrence.
+
+    n_words: the words that the context touches, as widened to whole words.
+    """
+    return W.word_contexts(seqs, keywords)
 
 
 def keyword_profile(found: DataFrame) -> DataFrame:

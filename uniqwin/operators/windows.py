@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 from uniqwin import model
 from uniqwin.functions import automaton, matches, scans, suffix_tree
 from uniqwin.functions.matches import NONE
-from uniqwin.functions.sequences import Batch, slices
+from uniqwin.functions.sequences import Batch, code_points, slices
 
 #: Rows of a record batch that goes back to the JVM.
 OUT_ROWS = 200_000
@@ -173,6 +173,69 @@ def depth(seqs: DataFrame, engine: str = "array") -> DataFrame:
     return per_sequence(seqs, kernel, model.DEPTHS)
 
 
+def depth_stats(seqs: DataFrame, engine: str = "array") -> DataFrame:
+    """``stats.depth_stats`` of whole sequences, summed up inside of the kernel: one row per sequence, and no row of an empty one."""
+
+    def kernel(batch: Batch) -> dict:
+        full = np.flatnonzero(np.diff(batch.offsets))
+        at = batch.offsets[full]
+        d = matches.depths(batch, *_kernels(batch, engine, 1)).astype(np.int64)
+        if not len(full):
+            none = np.zeros(0, dtype=np.int64)
+            return {"row": none, "h_max": none, "total": none, "n": none, "covered": none}
+        return {"row": full, "h_max": np.maximum.reduceat(d, at), "total": np.add.reduceat(d, at), "n": np.diff(batch.offsets)[full], "covered": np.add.reduceat((d > 0).astype(np.int64), at)}
+
+    sums = per_sequence(seqs, kernel, "seq_id long, h_max long, total long, n long, covered long")
+    mean = lambda n: F.round(F.col("total") / F.nullif(F.col(n), F.lit(0)), 6)
+    return sums.select("seq_id", "h_max", mean("n").alias("h_mean"), (F.col("h_max") - 1).alias("h_less_one_max"), mean("covered").alias("h_mean_covered"))
+
+
+def forward_at(seqs: DataFrame, queries: DataFrame, engine: str = "array") -> DataFrame:
+    """(seq_id, pos, stop, len): the forward window of each asked position, stop and len null where there is none."""
+    rows = forward_windows(seqs, engine, keep_missing=True).select("seq_id", F.col("start").alias("pos"), "stop", "len")
+    return rows.join(queries.select("seq_id", "pos").distinct(), ["seq_id", "pos"])
+
+
+SPACE = 32
+CONTEXTS = "seq_id long, pos long, word string, start long, stop long, len long, n_words long, snippet string"
+
+
+def word_contexts(seqs: DataFrame, keywords: list[str], engine: str = "array") -> DataFrame:
+    """``CONTEXTS``: the leftmost answer at the first character of each whole-word occurrence, and the words it touches.
+
+    ``seqs`` (seq_id, text), words between single spaces. All of it is made inside of the kernel, so no text is joined to its hits.
+    """
+
+    def kernel(batch: Batch) -> dict:
+        letter = batch.codes != SPACE
+        begins = letter.copy()
+        begins[1:] &= ~letter[:-1] | (batch.rows[1:] != batch.rows[:-1])
+        starts = np.flatnonzero(begins)
+        gap = np.append(np.flatnonzero(~letter), batch.n)
+        stops = np.minimum(gap[np.searchsorted(gap, starts)], batch.ends[starts]) if len(starts) else starts
+        places, words = [np.zeros(0, dtype=np.int64)], [np.zeros(0, dtype=np.int64)]
+        for k, keyword in enumerate(keywords):
+            codes = code_points(keyword)
+            at = starts[stops - starts == len(codes)]
+            for j, c in enumerate(codes):
+                at = at[batch.codes[at + j] == c]
+            places.append(at)
+            words.append(np.full(len(at), k))
+        p, word = np.concatenate(places), np.concatenate(words)
+        first, last = _kernels(batch, engine, 1)
+        start, stop, _ = matches.Answers(first, last, p, batch.begins[p], batch.ends[p]).leftmost()
+        before = np.append(0, np.cumsum(begins))
+        n_words = before[stop + 1] - before[start + 1] + letter[start]
+        snippet = ["".join(map(chr, batch.codes[a : b + 1])) for a, b in zip(start.tolist(), stop.tolist(), strict=True)]
+        begin = batch.begins[p]
+        return {
+            "row": batch.rows[p], "pos": p - begin + 1, "word": pa.array(keywords, pa.string()).take(pa.array(word)), "start": start - begin + 1, "stop": stop - begin + 1, "len": stop - start + 1,
+            "n_words": n_words, "snippet": pa.array(snippet, pa.string()),
+        }
+
+    return per_sequence(seqs, kernel, CONTEXTS)
+
+
 def covering_kernels(seqs: DataFrame) -> DataFrame:
     """(seq_id, pos, start, stop, len): every kernel with every position it covers."""
     return kernels(seqs).select("seq_id", F.explode(F.sequence("start", "stop")).alias("pos"), "start", "stop", "len")

@@ -8,12 +8,14 @@ shorter; no query takes a subset of its table.
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import functions as F
 
-from uniqwin import relational, sql
+from uniqwin import relational, scratch, sql
 from uniqwin.operators import apps, encode, native, stats
 from uniqwin.operators import windows as W
-from uniqwin.plans import distributed
+from uniqwin.plans import auto, distributed
 from uniqwin.sources import generated, store, tables
 from uniqwin.streaming import prefix
 
@@ -65,6 +67,9 @@ _LINES = "row_number() OVER (ORDER BY l_orderkey, l_linenumber, l_partkey, l_sup
 FLAG_ROWS = f"SELECT {_LINES} AS pos, CASE l_returnflag || l_linestatus WHEN 'AF' THEN 'A' WHEN 'AO' THEN 'B' WHEN 'NF' THEN 'C' WHEN 'NO' THEN 'D' WHEN 'RF' THEN 'E' ELSE 'F' END AS sym FROM lineitem"
 
 
+ITEM_SYMBOLS = rf"SELECT pos, substring(text, pos, 1) AS sym FROM (SELECT string_agg(text, ' ' ORDER BY seq_id) AS text FROM ({NORMAL_ITEMS}) WHERE text <> ''), LATERAL (SELECT unnest(range(1, length(text) + 1)) AS pos)"
+
+
 def quantity_rows(sigma: int) -> str:
     return f"SELECT {_LINES} AS pos, chr(97 + CAST(l_quantity AS INTEGER) % {sigma}) AS sym FROM lineitem"
 
@@ -76,13 +81,44 @@ SIGMAS = (3, 5, 8, 10)
 
 
 def _long_hist(blocks):
-    kernels = distributed.kernels(distributed.forward_windows(blocks), BLOCK)
-    return stats.length_histogram(distributed.answers(kernels, blocks, BLOCK)).select("len", "positions")
+    return auto.length_histogram(blocks, BLOCK).select("len", "positions")
 
 
 def _long_depth(blocks):
+    return auto.depth_stats(blocks, BLOCK).select("h_max", "h_mean")
+
+
+def _distributed_hist(blocks):
     kernels = distributed.kernels(distributed.forward_windows(blocks), BLOCK)
-    return distributed.depth(kernels, blocks, BLOCK).agg(F.max("depth").alias("h_max"), F.round(F.avg("depth"), 6).alias("h_mean"))
+    return stats.length_histogram(distributed.answers(kernels, blocks, BLOCK)).select("len", "positions")
+
+
+#: Symbols of the longest joined text that one task takes (some 3 GB of arrays); the distributed plan has no keywords.
+TEXT_SYMBOLS = 32_000_000
+KEYWORDS = ["that", "is", "to", "of"]
+
+
+def _long_concordance(spark, d):
+    """Contexts in the one string of all documents of a language."""
+    texts, large = auto.split(tables.language_blocks(spark, d), TEXT_SYMBOLS)
+    if large is not None:
+        raise ValueError(f"a joined text is longer than {TEXT_SYMBOLS} symbols")
+    return apps.concordance(texts, KEYWORDS)
+
+
+def _joined_items(spark, d):
+    rows = tables.benchmark(spark, d).select("seq_id", encode.normalise(F.coalesce("text", F.lit(""))).alias("t")).filter("t <> ''")
+    return rows.agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("seq_id", "t"))), lambda x: x["t"]), " ").alias("text")).select(F.lit(0).cast("long").alias("seq_id"), "text")
+
+
+def _word_context(spark, d):
+    return apps.concordance(_joined_items(spark, d), ["the"]).select("pos", "len", F.col("n_words").alias("words"))
+
+
+def _lookup_store(spark, d):
+    path = f"{scratch.shared_dir(spark)}/uniqwin/store-{uuid.uuid4().hex}"
+    store.write(W.runs(EV(spark, d)), path)
+    return _sel(store.lookup(store.read(spark, path), _errors(EV(spark, d))))
 
 
 def _quantity_depth(spark, d):
@@ -152,12 +188,12 @@ def _is_kernel(spark, d):
 
 def _concordance(spark, d):
     docs = tables.documents(spark, d).withColumn("text", encode.normalise(F.col("text")))
-    return apps.concordance(docs, ["that", "is", "to", "of"]).drop("snippet")
+    return apps.concordance(docs, KEYWORDS).drop("snippet")
 
 
 def _profile(spark, d):
     docs = tables.documents(spark, d).withColumn("text", encode.normalise(F.col("text")))
-    return apps.keyword_profile(apps.concordance(docs, ["that", "is", "to", "of"]))
+    return apps.keyword_profile(apps.concordance(docs, KEYWORDS))
 
 
 def _tree_size(spark, d):
@@ -204,6 +240,17 @@ QUERIES = {
     "event_context_users": (lambda s, d: apps.event_context(EV(s, d), "E"), enumerated(EVENTS) + "SELECT lft.seq_id, lft.pos, lft.start, lft.stop, lft.len, substring(st.text, lft.start, lft.len) AS context FROM lft JOIN st ON st.seq_id = lft.seq_id AND st.start = lft.pos WHERE substring(st.text, st.start, 1) = 'E'"),
     "fixed_snippets_events": (_snippets, f"WITH s AS ({EVENTS}), p AS (SELECT seq_id, text, unnest(range(1, length(text) + 1)) AS pos FROM s), c AS (SELECT seq_id, pos, substring(text, greatest(pos - 2, 1), 5) AS snippet FROM p WHERE substring(text, pos, 1) = 'E'), n AS (SELECT *, count(*) OVER (PARTITION BY snippet) AS n FROM c) SELECT count(*) AS queries, count(*) FILTER (n > 1) AS ambiguous FROM n"),
     "sweep_counters_events": (lambda s, d: W.sweep_counters(EV(s, d)).select("seq_id", "kernels", "max_depth"), enumerated(EVENTS) + "SELECT dep.seq_id, (SELECT count(*) FROM ker WHERE ker.seq_id = dep.seq_id) AS kernels, max(depth) AS max_depth FROM dep GROUP BY dep.seq_id"),
+    "forward_at_events": (
+        lambda s, d: W.forward_at(EV(s, d), _errors(EV(s, d))),
+        enumerated(EVENTS) + "SELECT p.seq_id, p.start AS pos, f.stop, f.len FROM st p LEFT JOIN fwd f ON f.seq_id = p.seq_id AND f.start = p.start WHERE substring(p.text, p.start, 1) = 'E'",
+    ),
+    "lookup_store_events": (_lookup_store, enumerated(EVENTS) + "SELECT lft.seq_id, lft.pos, lft.start, lft.stop, lft.len FROM lft JOIN st ON st.seq_id = lft.seq_id AND st.start = lft.pos WHERE substring(st.text, st.start, 1) = 'E'"),
+    "at_most_5_events": (lambda s, d: _sel(W.answers(EV(s, d), "all", 5)), enumerated(EVENTS, 5) + f"{_A} ans"),
+    "depth_kernel_events": (lambda s, d: W.depth_stats(EV(s, d)), enumerated(EVENTS) + "SELECT seq_id, max(depth) AS h_max, round(avg(depth), 6) AS h_mean, max(depth) - 1 AS h_less_one_max, round(avg(CASE WHEN depth > 0 THEN depth END), 6) AS h_mean_covered FROM dep GROUP BY seq_id"),
+    "word_context_joined": (_word_context, capped(ITEM_SYMBOLS, 48) + "SELECT lft.pos, lft.len, w.words FROM lft JOIN whole ON substring(' ' || text || ' ', lft.pos, 5) = ' the ', LATERAL (SELECT min(len(list_filter(string_split(substring(text, r.start, r.stop - r.start + 1), ' '), lambda x: x <> ''))) FILTER (r.start = (SELECT min(q.start) FROM reach q WHERE q.pos = lft.pos AND q.stop - q.start + 1 = lft.len)) AS words FROM reach r WHERE r.pos = lft.pos AND r.stop - r.start + 1 = lft.len) w"),
+    "keyword_long": (lambda s, d: apps.keyword_profile(_long_concordance(s, d)), None),
+    "keyword_longest": (lambda s, d: apps.longest_examples(_long_concordance(s, d), 3), None),
+    "lineitem_flag_hist_distributed": (lambda s, d: _distributed_hist(tables.flag_blocks(s, d)), capped(FLAG_ROWS) + HIST),
     "forward_benchmark": (lambda s, d: W.forward_windows(BM(s, d)), enumerated(ITEMS) + f"{_W} fwd"),
     "kernels_benchmark": (lambda s, d: W.kernels(BM(s, d)), enumerated(ITEMS) + f"{_W} ker"),
     "answers_leftmost_benchmark": (lambda s, d: _sel(W.answers(BM(s, d))), enumerated(ITEMS) + f"{_A} lft"),
@@ -215,7 +262,7 @@ QUERIES = {
     "kernels_docs": (lambda s, d: W.kernels(DOC(s, d)), None),
     "answers_runs_docs": (lambda s, d: W.runs(DOC(s, d)), None),
     "length_hist_docs": (lambda s, d: stats.run_histogram(W.runs(DOC(s, d))), None),
-    "depth_stats_docs": (lambda s, d: stats.depth_stats(W.depth(DOC(s, d))), None),
+    "depth_stats_docs": (lambda s, d: W.depth_stats(DOC(s, d)), None),
     "sequence_stats_docs": (lambda s, d: stats.sequence_stats(DOC(s, d)), "SELECT doc_id AS seq_id, length(text) AS n, (SELECT count(DISTINCT c) FROM (SELECT unnest(string_split(text, '')) AS c) WHERE c <> '') AS alphabet, len(list_filter(string_split(text, ' '), lambda w: w <> '')) AS n_words FROM documents"),
     "concordance_docs": (_concordance, None),
     "keyword_profile_docs": (_profile, None),

@@ -194,6 +194,64 @@ def math(s, d):
     return table(s, d, "part").select("p_partkey", F.round(F.log("p_retailprice"), 6).alias("ln"), F.round(F.sqrt(F.col("p_size").cast("double")), 6).alias("root"), F.ceil(F.col("p_retailprice") / 100).cast("long").alias("up"), F.pmod(F.col("p_partkey"), F.lit(7)).cast("long").alias("m"))
 
 
+def agg_more(s, d):
+    o = table(s, d, "orders")
+    return o.groupBy("o_orderstatus").agg(
+        _r2(F.stddev_samp("o_totalprice")).alias("spread"), _r2(F.percentile("o_totalprice", 0.5)).alias("median"), F.min_by("o_custkey", "o_orderkey").alias("first_customer"),
+        F.max_by("o_custkey", "o_orderkey").alias("last_customer"), F.count_if(F.col("o_totalprice") > 100_000).alias("dear"),
+    )
+
+
+def win_more(s, d):
+    w = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+    whole = w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return table(s, d, "orders").select("o_orderkey", F.round(F.percent_rank().over(w), 6).alias("place"), F.round(F.cume_dist().over(w), 6).alias("share"), F.nth_value("o_orderkey", 2).over(whole).alias("second"), F.first("o_orderkey").over(whole).alias("first"))
+
+
+def unpivot(s, d):
+    p = table(s, d, "part").select("p_partkey", F.col("p_size").cast("double").alias("size"), F.col("p_retailprice").cast("double").alias("price"))
+    return p.unpivot("p_partkey", ["size", "price"], "measure", "value")
+
+
+def intersect_all(s, d):
+    p = table(s, d, "part")
+    return p.filter("p_size <= 25").select("p_brand").intersectAll(p.filter("p_size > 20").select("p_brand")).groupBy("p_brand").agg(F.count(F.lit(1)).alias("n"))
+
+
+def string_more(s, d):
+    return table(s, d, "part").select("p_partkey", F.levenshtein("p_brand", "p_type").cast("long").alias("edits"), F.concat_ws("/", "p_brand", "p_type").alias("joined"), F.repeat(F.substring("p_type", 1, 2), 3).alias("thrice"), F.overlay("p_type", F.lit("##"), 2, 2).alias("masked"))
+
+
+def array_more(s, d):
+    t = F.split("p_type", " ")
+    n = F.transform(t, lambda w: F.length(w).cast("long"))
+    named = F.map_from_entries(F.arrays_zip(F.array_distinct(t), F.sequence(F.lit(1), F.size(F.array_distinct(t)))))
+    return table(s, d, "part").select(
+        "p_partkey", F.array_join(F.zip_with(t, n, lambda w, k: F.concat(w, k.cast("string"))), ",").alias("zipped"), F.array_join(F.slice(t, 1, 2), " ").alias("two"), F.size(F.flatten(F.array(t, t))).cast("long").alias("doubled"),
+        F.size(F.map_keys(named)).cast("long").alias("kinds"), F.exists(n, lambda k: k > 6).alias("long_word"),
+    )
+
+
+def json_out(s, d):
+    return table(s, d, "events").select("event_id", F.to_json(F.struct("user_id", "event_type")).alias("line"), F.schema_of_json(F.lit('{"k": 1}')).alias("kind"))
+
+
+def date_more(s, d):
+    o = table(s, d, "orders")
+    return o.groupBy(F.date_trunc("quarter", F.col("o_orderdate")).cast("date").alias("quarter")).agg(F.count(F.lit(1)).alias("n"), F.max(F.datediff("o_orderdate", F.lit("1992-01-01").cast("date"))).cast("long").alias("days"))
+
+
+def hashed(s, d):
+    key = F.col("p_partkey").cast("string")
+    return table(s, d, "part").select("p_partkey", F.md5(key).alias("m"), F.sha2(key, 256).alias("s"))
+
+
+def sampled(s, d):
+    """A tenth of the customers' orders, drawn by the hash of the customer, so that the same ones come at every size."""
+    drawn = F.conv(F.substring(F.md5(F.col("o_custkey").cast("string")), 1, 8), 16, 10).cast("long")
+    return table(s, d, "orders").filter(drawn % 10 == 0).groupBy("o_custkey").agg(F.count(F.lit(1)).alias("n"))
+
+
 def engines_equal(s, d):
     """Rows in which the closed form and the sweep differ: none."""
     seqs = tables.user_events(s, d)
@@ -244,6 +302,16 @@ QUERIES = {
     "rel_json": (json, "SELECT event_id, CAST(props->>'$.k' AS BIGINT) AS k, 2 * CAST(props->>'$.k' AS BIGINT) AS k2 FROM events"),
     "rel_date": (date, "SELECT year(o_orderdate) AS y, month(o_orderdate) AS m, count(*) AS n FROM orders GROUP BY ALL"),
     "rel_math": (math, "SELECT p_partkey, round(ln(p_retailprice), 6) AS ln, round(sqrt(p_size), 6) AS root, CAST(ceil(p_retailprice / 100) AS BIGINT) AS up, p_partkey % 7 AS m FROM part"),
+    "rel_agg_more": (agg_more, "SELECT o_orderstatus, round(stddev_samp(o_totalprice), 2) AS spread, round(quantile_cont(o_totalprice, 0.5), 2) AS median, arg_min(o_custkey, o_orderkey) AS first_customer, arg_max(o_custkey, o_orderkey) AS last_customer, count(*) FILTER (o_totalprice > 100000) AS dear FROM orders GROUP BY ALL"),
+    "rel_win_more": (win_more, "SELECT o_orderkey, round(percent_rank() OVER w, 6) AS place, round(cume_dist() OVER w, 6) AS share, nth_value(o_orderkey, 2) OVER a AS second, first_value(o_orderkey) OVER a AS first FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey), a AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)"),
+    "rel_unpivot": (unpivot, "SELECT p_partkey, 'size' AS measure, CAST(p_size AS DOUBLE) AS value FROM part UNION ALL SELECT p_partkey, 'price', CAST(p_retailprice AS DOUBLE) FROM part"),
+    "rel_intersect_all": (intersect_all, "SELECT p_brand, count(*) AS n FROM (SELECT p_brand FROM part WHERE p_size <= 25 INTERSECT ALL SELECT p_brand FROM part WHERE p_size > 20) GROUP BY ALL"),
+    "rel_string_more": (string_more, "SELECT p_partkey, levenshtein(p_brand, p_type) AS edits, concat_ws('/', p_brand, p_type) AS joined, repeat(substring(p_type, 1, 2), 3) AS thrice, substring(p_type, 1, 1) || '##' || substring(p_type, 4) AS masked FROM part"),
+    "rel_array_more": (array_more, "WITH t AS (SELECT p_partkey, string_split(p_type, ' ') AS t FROM part) SELECT p_partkey, array_to_string(list_transform(t, lambda w: w || length(w)), ',') AS zipped, array_to_string(t[1:2], ' ') AS two, 2 * len(t) AS doubled, len(list_distinct(t)) AS kinds, list_max(list_transform(t, lambda w: length(w))) > 6 AS long_word FROM t"),
+    "rel_json_out": (json_out, "SELECT event_id, '{\"user_id\":' || user_id || ',\"event_type\":\"' || event_type || '\"}' AS line, 'STRUCT<k: BIGINT>' AS kind FROM events"),
+    "rel_date_more": (date_more, "SELECT CAST(date_trunc('quarter', o_orderdate) AS DATE) AS quarter, count(*) AS n, max(date_diff('day', DATE '1992-01-01', CAST(o_orderdate AS DATE))) AS days FROM orders GROUP BY ALL"),
+    "rel_hash": (hashed, "SELECT p_partkey, md5(CAST(p_partkey AS VARCHAR)) AS m, sha256(CAST(p_partkey AS VARCHAR)) AS s FROM part"),
+    "rel_sample": (sampled, "SELECT o_custkey, count(*) AS n FROM orders WHERE CAST('0x' || substr(md5(CAST(o_custkey AS VARCHAR)), 1, 8) AS BIGINT) % 10 = 0 GROUP BY ALL"),
     "engines_equal_events": (engines_equal, "SELECT user_id AS seq_id, user_id AS pos, user_id AS start, user_id AS stop, user_id AS len FROM events WHERE false"),
     "profile_cube_docs": (profile_cube, None),
 }
