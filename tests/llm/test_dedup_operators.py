@@ -191,8 +191,10 @@ def test_links_by_matrix(monkeypatch):
     assert set(zip(i.tolist(), j.tolist())) == {(a, b) for a, b in want if side[a] != side[b]}
 
 
-def test_large_groups_are_cut_into_blocks(spark, monkeypatch):
+@pytest.mark.parametrize("few", [0, 16])
+def test_large_groups_are_cut_into_blocks(spark, monkeypatch, few):
     monkeypatch.setattr(groups, "BLOCK_SETS", 5)
+    monkeypatch.setattr(groups, "FEW_BLOCKS", few)
     rng = random.Random(8)
     base = [f"w{i}" for i in range(60)]
     texts = []

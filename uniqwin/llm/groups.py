@@ -23,6 +23,8 @@ from uniqwin.llm.common import lean, materialise
 from uniqwin.llm.components import components
 
 BLOCK_SETS, BLOCK_TOKENS, SUBGROUP, COLUMNS = 1024, 400_000, 64, 2048
+#: Blocks of a group up to which all of their pairs are compared at once, without looking for classes first.
+FEW_BLOCKS = 16
 
 
 def links(tokens: list[np.ndarray], side: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
@@ -104,8 +106,11 @@ def blocks(members: DataFrame) -> DataFrame:
                 out.append(block)
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(out, pa.int64())], ["component", "id", "n", "block"])
 
-    keys = ["component", "n", "id"]
-    return members.select("component", "id", "n").repartitionByRange(*keys).sortWithinPartitions(*keys).mapInArrow(lean(run), "component long, id long, n long, block long")
+    size = members.groupBy("component").agg(F.count(F.lit(1)).alias("sets"), F.sum("n").alias("tokens"))
+    large = size.filter((F.col("sets") > most_sets // 2) | (F.col("tokens") > most_tokens // 2)).select("component", F.lit(True).alias("large"))
+    rows = members.select("component", "id", "n").join(large.hint("merge"), "component", "left")
+    parts = ["component", *(F.when(F.col("large"), F.col(c)) for c in ("n", "id"))]  # a small group is not cut at the edge of a partition
+    return rows.repartitionByRange(*parts).sortWithinPartitions("component", "n", "id").drop("large").mapInArrow(lean(run), "component long, id long, n long, block long")
 
 
 def grouped_links(members: DataFrame, data: DataFrame, decode: Callable[[list[bytes]], list[np.ndarray]], percent: int) -> DataFrame:
@@ -136,23 +141,32 @@ def grouped_links(members: DataFrame, data: DataFrame, decode: Callable[[list[by
     one_side = F.lit(0).cast("long").alias("side")
     inside = materialise(linked(placed.select("component", "block", "id", one_side), "block"), "links-inside", free=True)
     spans = placed.groupBy("component", "block").agg(F.min("n").alias("low"), F.max("n").alias("high"))
-    several = spans.groupBy("component").agg(F.count(F.lit(1)).alias("blocks")).filter("blocks > 1").select("component")
-    large = materialise(placed.join(several.hint("merge"), "component"), "large-groups")
-    if not large.limit(1).count():
+    several = spans.groupBy("component").agg(F.count(F.lit(1)).alias("blocks")).filter("blocks > 1")
+    most = several.agg(F.max("blocks")).first()[0]
+    if most is None:
         return inside
+    large = materialise(placed.join(several.select("component").hint("merge"), "component"), "large-groups")
+
+    def crossing(ends: DataFrame, open_) -> DataFrame:
+        other = ends.select("component", *(F.col(c).alias(f"{c}2") for c in ("block", "low", "least", "most")))
+        pairs = ends.join(other, "component").filter((F.col("block") < F.col("block2")) & (100 * F.col("high") >= percent * F.col("low2")) & open_).select("component", "block", "block2")
+        roles = pairs.select("component", "block", "block2", F.explode(F.array("block", "block2")).alias("side"))
+        roles = roles.join(large.select("component", F.col("block").alias("side"), "id"), ["component", "side"])
+        return linked(roles.select("component", "block", "block2", "side", "id"), "component", "block", "block2")
+
+    if most <= FEW_BLOCKS:
+        ends = large.groupBy("component", "block").agg(F.min("n").alias("low"), F.max("n").alias("high"), F.lit(0).alias("least"), F.lit(0).alias("most"))
+        return inside.unionByName(crossing(ends, F.lit(True)))
+    inside_large = inside.join(large.select(F.col("id").alias("a")).hint("merge"), "a", "left_semi")
 
     def classes(edges: DataFrame) -> DataFrame:
         found = components(edges).select(F.col("node").alias("id"), F.col("component").alias("class"))
         return large.join(found.hint("merge"), "id", "left").withColumn("class", F.coalesce("class", "id"))
 
-    leaders = materialise(classes(inside).groupBy("component", "class").agg(F.min("id").alias("id"), F.min(F.struct("id", "n"))["n"].alias("n")), "leaders")
+    leaders = materialise(classes(inside_large).groupBy("component", "class").agg(F.min("id").alias("id"), F.min(F.struct("id", "n"))["n"].alias("n")), "leaders")
     led = materialise(blocks(leaders), "leader-blocks")
     between = materialise(linked(led.select("component", "block", "id", one_side), "block"), "links-leaders")
-    known = classes(inside.unionByName(between))
+    known = classes(inside_large.unionByName(between))
     ends = materialise(known.groupBy("component", "block").agg(F.min("n").alias("low"), F.max("n").alias("high"), F.min("class").alias("least"), F.max("class").alias("most")), "block-ends")
-    other = ends.select("component", *(F.col(c).alias(f"{c}2") for c in ("block", "low", "least", "most")))
     open_ = (F.col("least") != F.col("most")) | (F.col("least2") != F.col("most2")) | (F.col("least") != F.col("least2"))
-    pairs = ends.join(other, "component").filter((F.col("block") < F.col("block2")) & (100 * F.col("high") >= percent * F.col("low2")) & open_).select("component", "block", "block2")
-    roles = pairs.select("component", "block", "block2", F.explode(F.array("block", "block2")).alias("side"))
-    roles = roles.join(large.select("component", F.col("block").alias("side"), "id"), ["component", "side"])
-    return inside.unionByName(between).unionByName(linked(roles.select("component", "block", "block2", "side", "id"), "component", "block", "block2"))
+    return inside.unionByName(between).unionByName(crossing(ends, open_))
