@@ -71,7 +71,7 @@ def _remove(spark: SparkSession, path: str) -> None:
 def materialise(df: DataFrame, name: str, free: bool = False) -> DataFrame:
     """Write ``df`` to the shared folder and read it back: cuts the lineage and survives lost executors.
 
-    Tables stay until the session's process ends, as lazily evaluated results read them. With
+    Tables stay until ``discard`` or the end of the session's process, as lazily evaluated results read them. With
     ``free``, the driver collects its garbage, upon which Spark deletes the shuffle files that
     made the table; else they stay until the driver happens to do so.
     """
@@ -80,6 +80,7 @@ def materialise(df: DataFrame, name: str, free: bool = False) -> DataFrame:
     df.write.option("compression", "zstd").parquet(path)
     atexit.register(_remove, spark, path)
     out = spark.read.schema(df.schema).parquet(path)
+    out.__dict__["_scratch"] = path
     if free:
         del df
         gc.collect()
@@ -87,6 +88,14 @@ def materialise(df: DataFrame, name: str, free: bool = False) -> DataFrame:
     return out
 
 
+def discard(*tables: DataFrame) -> None:
+    """Delete tables of ``materialise`` that no later step reads; other tables stay."""
+    for df in tables:
+        path = df.__dict__.get("_scratch")
+        if path:
+            _remove(df.sparkSession, path)
+
+
 def numbered(docs: DataFrame) -> tuple[DataFrame, str]:
     """``docs`` and a column of it that names its rows in order of doc_id: doc_id itself, or if some are null or repeated a number.
 

@@ -14,7 +14,8 @@ occurrence of an anchor are neighbours; together they make its *phrase*, a text
    suffix order (bytes) or by extension from the anchor (words), see ``suffix_dedup`` and ``substring_dedup``. A task takes
    anchors of up to ``GROUP`` phrases; an anchor with more has its phrases cut into windows, whose hashes are
    counted with partial sums, so that no anchor is ever one task.
-4. The texts that have any such phrase or window are read again and marked.
+4. The texts that have any such phrase or window are read again and marked. Texts are joined twice with what is asked of
+   them instead of being written in between, and each table goes once its last reader is done.
 
 Rows of an anchor are as many as its distinct phrases, never pairs. Whole phrases are equal by the hashes of
 anchor and phrase, of 61 bits each, modulo a prime; parts of phrases by their text. All decisions are by content, so repeated rows of a document agree. A null doc_id counts as the largest.
@@ -31,7 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from uniqwin.llm import rolling
-from uniqwin.llm.common import doc_texts, lean, materialise
+from uniqwin.llm.common import discard, doc_texts, lean, materialise
 
 #: Phrases of an anchor up to which one task compares them (some 20 MB of bytes), and bytes of phrases that a task compares at once.
 GROUP, SLICE = 1 << 15, 1 << 19
@@ -182,21 +183,25 @@ def scan(texts: DataFrame, rule: Rule) -> DataFrame:
     return texts.mapInArrow(lean(run), "seed long, reach long, doc_id long, n int")
 
 
-def dictionary(rows: DataFrame, rule: Rule) -> DataFrame:
+def kinds(rows: DataFrame) -> DataFrame:
+    """(seed, reach, freq, rep, last): the distinct phrases, how often, and in which first and last document."""
+    return rows.groupBy("seed", "reach").agg(F.sum("n").alias("freq"), F.min("doc_id").alias("rep"), F.max("doc_id").alias("last"))
+
+
+def dictionary(phrases: DataFrame, rule: Rule) -> DataFrame:
     """(seed, reach, rep, goes, compare, hot): distinct phrases whose anchor recurs.
 
     rep: smallest document; goes: all windows of the other documents go (or of all, if not ``earlier``); compare:
     the anchor has other phrases too; hot: more of them than one task takes.
     """
-    phrases = materialise(rows.groupBy("seed", "reach").agg(F.sum("n").alias("freq"), F.min("doc_id").alias("rep"), F.max("doc_id").alias("last")), "phrases")
     recurs = F.min("rep") != F.max("last") if rule.earlier else F.sum("freq") > 1
     seeds = phrases.groupBy("seed").agg(F.count(F.lit(1)).alias("kinds"), recurs.alias("recurs")).filter("recurs")
     goes = F.col("last") > F.col("rep") if rule.earlier else F.col("freq") > 1
     return phrases.join(seeds.hint("merge"), "seed").select("seed", "reach", "rep", goes.alias("goes"), (F.col("kinds") > 1).alias("compare"), (F.col("kinds") > GROUP).alias("hot"))
 
 
-def phrase_texts(touched: DataFrame, rule: Rule) -> DataFrame:
-    """(seed, reach, doc_id, place, hot, content) of the phrases to compare."""
+def phrase_texts(asked: DataFrame, rule: Rule) -> DataFrame:
+    """(seed, reach, doc_id, place, hot, content) of the phrases to compare; ``asked``: (doc_id, text, compare, hot)."""
     schema = "seed long, reach long, doc_id long, place int, hot boolean, content binary"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -214,7 +219,7 @@ def phrase_texts(touched: DataFrame, rule: Rule) -> DataFrame:
                     [c.split()[0] for c in schema.split(", ")],
                 )
 
-    return touched.filter("size(compare) > 0").select("doc_id", "text", "compare", "hot").mapInArrow(lean(run), schema)
+    return asked.select("doc_id", "text", "compare", "hot").mapInArrow(lean(run), schema)
 
 
 MARKS = "doc_id long, reach long, first int, stop int"
@@ -314,22 +319,29 @@ def marked(docs: DataFrame, rule: Rule, write: Callable[[bytes, np.ndarray, Unit
     text's first unit and byte in it, and returns the values of ``schema`` after doc_id.
     """
     texts = doc_texts(docs).withColumn("doc_id", F.coalesce("doc_id", F.lit(NULL_ID)))
-    rows = scan(texts, rule)
+    parse = scan(texts, rule)
     if rule.keep:
-        rows = materialise(rows, "parse")
-    again = rows.groupBy("seed").agg(F.sum("n").alias("times")).filter("times > 1").select("seed")
-    rows = materialise(rows.join(again.hint("merge"), "seed"), "recurring", free=True)
-    found = materialise(dictionary(rows, rule), "dictionary")
+        parse = materialise(parse, "parse")
+    again = parse.groupBy("seed").agg(F.sum("n").alias("times")).filter("times > 1").select("seed")
+    rows = materialise(parse.join(again.hint("merge"), "seed"), "recurring", free=True)
+    discard(parse)
+    phrases = materialise(kinds(rows), "phrases", free=True)
+    found = materialise(dictionary(phrases, rule), "dictionary", free=True)
+    discard(phrases)
     whole = rows.join(found.filter("goes").select("seed", "reach", "rep").hint("merge"), ["seed", "reach"])
     whole = whole.filter("doc_id > rep") if rule.earlier else whole
     ask = found.filter("compare").select(F.col("rep").alias("doc_id"), "reach", F.lit(False).alias("whole"), "hot")
     lists = whole.select("doc_id", "reach", F.lit(True).alias("whole"), F.lit(False).alias("hot")).unionByName(ask).groupBy("doc_id").agg(
         *(F.collect_list(F.when(c, F.col("reach"))).alias(n) for n, c in (("whole", F.col("whole")), ("compare", ~F.col("whole")), ("hot", F.col("hot"))))
     )
-    touched = materialise(texts.join(lists.hint("merge"), "doc_id"), "touched", free=True)
-    contents = materialise(phrase_texts(touched, rule), "phrase-texts", free=True)
+    lists = materialise(lists, "lists", free=True)
+    discard(rows, found)
+    asked = texts.join(lists.filter("size(compare) > 0").select("doc_id", "compare", "hot").hint("merge"), "doc_id")
+    contents = materialise(phrase_texts(asked, rule), "phrase-texts", free=True)
     marks = compared(contents, rule).unionByName(counted(contents, rule)).groupBy("doc_id").agg(F.collect_list(F.struct("reach", "first", "stop")).alias("marks"))
-    ready = touched.join(marks.hint("merge"), "doc_id", "left").filter("size(whole) > 0 OR marks IS NOT NULL").select("doc_id", "text", "whole", "marks")
+    found = materialise(lists.filter("size(whole) > 0").select("doc_id", "whole").join(marks.hint("merge"), "doc_id", "full"), "marks", free=True)
+    discard(lists, contents)
+    ready = texts.join(found.hint("merge"), "doc_id").select("doc_id", "text", "whole", "marks")
     names = [c.split()[0] for c in schema.split(",")]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
