@@ -409,7 +409,9 @@ def test_repeated_words_of_very_different_lengths(spark):
 # ---- components ----
 
 
-def test_components(spark):
+@pytest.mark.parametrize("chunk", [50, 500_000])
+def test_components(spark, chunk, monkeypatch):
+    monkeypatch.setattr(components, "CHUNK", chunk)
     rng = random.Random(1)
     edges = [(rng.randrange(300), rng.randrange(300)) for _ in range(140)] + [(i, i + 1) for i in range(1000, 1040)] + [(5, 5)]
     parent = list(range(1100))

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from uniqwin.llm.common import lean, materialise
-from uniqwin.llm.components import components
+from uniqwin.llm.components import components, forest
 
 BLOCK_SETS, BLOCK_TOKENS, SUBGROUP, COLUMNS = 1024, 400_000, 64, 2048
 #: Blocks of a group up to which all of their pairs are compared at once, without looking for classes first.
@@ -76,20 +76,6 @@ def links(tokens: list[np.ndarray], side: np.ndarray, percent: int) -> tuple[np.
     return i, j
 
 
-def forest(n: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
-    """Smallest member of each node's component."""
-    label = np.arange(n)
-    while True:
-        low = np.minimum(label[i], label[j])
-        new = label.copy()
-        np.minimum.at(new, i, low)
-        np.minimum.at(new, j, low)
-        new = new[new]
-        if np.array_equal(new, label):
-            return label
-        label = new
-
-
 def blocks(members: DataFrame) -> DataFrame:
     """(component, id, n, block): members in order of component and size, cut into blocks; a group that fits is not cut but at the edge of a partition."""
     most_sets, most_tokens = BLOCK_SETS, BLOCK_TOKENS
