@@ -89,27 +89,30 @@ def answer_points(points: DataFrame, store: DataFrame) -> DataFrame:
 
 
 def run_to_end(stream: DataFrame, mode: str, name: str) -> DataFrame:
-    """Process what is there (availableNow) and read what came out: the last state in complete mode, else all rows."""
+    """Process what is there (availableNow) and read what came out: the last state in complete mode, else all rows.
+
+    A batch overwrites its own folder, so that one that is tried again leaves its rows once.
+    """
     import uuid
 
     spark = stream.sparkSession
     base = f"{shared_dir(spark)}/uniqwin/stream-{name}-{uuid.uuid4().hex}"
 
-    def put(batch: DataFrame, _: int) -> None:
-        batch.write.mode("overwrite" if mode == "complete" else "append").parquet(f"{base}/out")
+    def put(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{base}/out/{'last' if mode == 'complete' else number}")
 
     query = stream.writeStream.outputMode(mode).foreachBatch(put).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
     query.awaitTermination()
-    return spark.read.schema(stream.schema).parquet(f"{base}/out")
+    return spark.read.schema(stream.schema).option("recursiveFileLookup", True).parquet(f"{base}/out")
 
 
 def incremental_concordance(stream: DataFrame, keywords: list[str], path: str) -> DataFrame:
-    """Append the keyword contexts of every batch of new sequences (seq_id, text) to ``path``; only new sequences are answered."""
+    """Add the keyword contexts of every batch of new sequences (seq_id, text) to ``path``, a folder for each batch; only new sequences are answered."""
     from uniqwin.operators.apps import concordance
 
-    def put(batch: DataFrame, _: int) -> None:
-        concordance(batch, keywords).write.mode("append").parquet(f"{path}/out")
+    def put(batch: DataFrame, number: int) -> None:
+        concordance(batch, keywords).write.mode("overwrite").parquet(f"{path}/out/{number}")
 
     query = stream.writeStream.foreachBatch(put).option("checkpointLocation", f"{path}/state").trigger(availableNow=True).start()
     query.awaitTermination()
-    return stream.sparkSession.read.parquet(f"{path}/out")
+    return stream.sparkSession.read.option("recursiveFileLookup", True).parquet(f"{path}/out")
