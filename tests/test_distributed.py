@@ -40,3 +40,31 @@ def test_layout_of_rows_and_joined_texts(spark):
     for r in blocks.from_texts(docs, F.col("l"), "o", F.col("t"), 4).orderBy("seq_id", "block_id").collect():
         got[r["seq_id"]] = got.get(r["seq_id"], "") + r["text"]
     assert got == {1: "aaaaaaaaa ccc", 2: "zz"}
+
+
+@pytest.mark.parametrize("few", [255, 0])
+def test_word_contexts_of_blocks_equal_local(spark, monkeypatch, few):
+    monkeypatch.setattr(distributed, "FEW_SYMBOLS", few)
+    rng = random.Random(few)
+    words = ["of", "to", "that", "is", "often", "than", "ito", "é"]
+    line = " ".join(rng.choice(words) for _ in range(60))
+    texts = [(0, f"of {line} {line} to"), (1, " ".join(rng.choice(words) for _ in range(80))), (2, "of"), (3, "often")]
+    seqs = spark.createDataFrame(texts, "seq_id long, text string")
+    laid = blocks.from_texts(seqs.withColumn("o", F.lit(1)), F.col("seq_id"), "o", F.col("text"), 17)
+    keywords = ["that", "is", "to", "of"]
+    want = W.word_contexts(seqs, keywords)
+    found = distributed.word_contexts(laid, keywords, 17, 4).localCheckpoint()
+    same(found, want.drop("snippet"))
+    same(distributed.with_snippets(found, laid, 17), want)
+
+
+def test_keywords_of_texts_longer_than_a_task(spark, monkeypatch):
+    from uniqwin import queries
+    from uniqwin.plans import auto
+
+    sf = "/root/testdata/sf0.001"
+    want = {name: sorted(map(tuple, queries.QUERIES[name][0](spark, sf).collect())) for name in ("keyword_long", "keyword_longest")}
+    whole = auto.parted
+    monkeypatch.setattr(auto, "parted", lambda kept, limit: whole(kept, 50_000))
+    for name, rows in want.items():
+        assert sorted(map(tuple, queries.QUERIES[name][0](spark, sf).collect())) == rows
