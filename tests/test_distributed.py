@@ -58,13 +58,13 @@ def test_word_contexts_of_blocks_equal_local(spark, monkeypatch, few):
     same(distributed.with_snippets(found, laid, 17), want)
 
 
-def test_keywords_of_texts_longer_than_a_task(spark, monkeypatch):
+def test_keywords_of_texts_longer_than_a_task(spark, monkeypatch, tmp_path):
     from uniqwin import queries
     from uniqwin.plans import auto
 
-    sf = "/root/testdata/sf0.001"
-    want = {name: sorted(map(tuple, queries.QUERIES[name][0](spark, sf).collect())) for name in ("keyword_long", "keyword_longest")}
-    whole = auto.parted
-    monkeypatch.setattr(auto, "parted", lambda kept, limit: whole(kept, 50_000))
-    for name, rows in want.items():
-        assert sorted(map(tuple, queries.QUERIES[name][0](spark, sf).collect())) == rows
+    rows = [(1, "To be, or not to be: that is of use", "en"), (2, "of that; to which it is", "en"), (3, "is", "de")]
+    spark.createDataFrame(rows, "doc_id long, text string, lang string").write.parquet(f"{tmp_path}/documents.parquet")
+    query, whole = queries.QUERIES["keyword_longest"][0], auto.parted
+    want = sorted(map(tuple, query(spark, str(tmp_path)).collect()))
+    monkeypatch.setattr(auto, "parted", lambda kept, limit: whole(kept, 20))
+    assert len(want) > 4 and sorted(map(tuple, query(spark, str(tmp_path)).collect())) == want
